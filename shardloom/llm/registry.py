@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from . import packing, sharding, topk, warc
+from . import decontaminate, packing, sharding, topk, warc
 
 QUERIES = {
     "op1_packing": packing.op1_packing,
     "op3_warc": warc.op3_warc,
     "op4_sharding": sharding.op4_sharding,
     "op7_topk": topk.op7_topk,
+    "op8_decontamination": decontaminate.op8_decontamination,
 }
 SQL = {
     "op3_warc": warc.OP3_SQL,
     "op7_topk": topk.OP7_SQL,
+    "op8_decontamination": decontaminate.OP8_SQL,
 }
