@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, packing, sharding, topk, warc
+from . import decontaminate, html, packing, sharding, topk, warc
 
 QUERIES = {
     "op1_packing": packing.op1_packing,
@@ -10,9 +10,11 @@ QUERIES = {
     "op4_sharding": sharding.op4_sharding,
     "op7_topk": topk.op7_topk,
     "op8_decontamination": decontaminate.op8_decontamination,
+    "op10_html": html.op10_html,
 }
 SQL = {
     "op3_warc": warc.OP3_SQL,
     "op7_topk": topk.OP7_SQL,
     "op8_decontamination": decontaminate.OP8_SQL,
+    "op10_html": html.OP10_SQL,
 }
