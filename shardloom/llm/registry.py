@@ -2,13 +2,14 @@
 
 from __future__ import annotations
 
-from . import decontaminate, html, packing, sharding, topk, toxicity, warc
+from . import decontaminate, html, packing, pii, sharding, topk, toxicity, warc
 
 QUERIES = {
     "op1_packing": packing.op1_packing,
     "op3_warc": warc.op3_warc,
     "op4_sharding": sharding.op4_sharding,
     "op5_toxicity": toxicity.op5_toxicity,
+    "op6_pii": pii.op6_pii,
     "op7_topk": topk.op7_topk,
     "op8_decontamination": decontaminate.op8_decontamination,
     "op10_html": html.op10_html,
