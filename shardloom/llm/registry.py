@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import decontaminate, html, packing, pii, sharding, topk, toxicity, warc
+from . import decontaminate, html, neardup, packing, pii, sharding, topk, toxicity, warc
 
 QUERIES = {
     "op1_packing": packing.op1_packing,
+    "op2_neardup": neardup.op2_neardup,
     "op3_warc": warc.op3_warc,
     "op4_sharding": sharding.op4_sharding,
     "op5_toxicity": toxicity.op5_toxicity,
