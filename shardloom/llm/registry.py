@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import decontaminate, html, neardup, packing, pii, sharding, topk, toxicity, warc
+from . import decontaminate, html, neardup, packing, pii, sharding, substrings, topk, toxicity, warc
 
 QUERIES = {
     "op1_packing": packing.op1_packing,
@@ -13,6 +13,7 @@ QUERIES = {
     "op6_pii": pii.op6_pii,
     "op7_topk": topk.op7_topk,
     "op8_decontamination": decontaminate.op8_decontamination,
+    "op9_substrings": substrings.op9_substrings,
     "op10_html": html.op10_html,
 }
 SQL = {
