@@ -1,5 +1,68 @@
-"""A corpus pipeline of five stages."""
+"""The corpus pipeline: toxic documents go, one of each group of near duplicates stays, benchmark passages are cut
+out, personal data gets surrogates, and what is left is packed for training.
+
+Each stage takes (spark, docs, sf_dir), with docs as its predecessor left them, and returns rows;
+all but the last return the columns of documents.  Edge cases (nulls, empty and very long
+texts, ties, repeated rows, empty tables, extra columns) are those of the operators: rows that
+a stage doesn't reject stay, with all their columns.
+"""
+
+from __future__ import annotations
+
+from collections.abc import Callable
+
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from shardloom.llm import decontaminate, neardup, packing, pii, toxicity
+from shardloom.llm.common import fresh_path, table
+
+
+def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that the severity model rejects go.  The model learns from the labelled rows that docs still has."""
+    return toxicity.reject(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
+def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class stays, that with the smallest id."""
+    return neardup.keep_one(docs)
+
+
+def cut_benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Words of benchmark windows are cut out of the texts; every document stays."""
+    return decontaminate.clean(docs, table(spark, sf_dir, "benchmark"))
+
+
+def hide_private(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Personal data and secrets get surrogates; every document stays."""
+    replaced = pii.replace(docs, pii.choose_key(docs))
+    if "n_chars" in docs.columns:
+        replaced = replaced.withColumn("n_chars", F.when(F.col("text").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
+    return replaced.select(*docs.columns)
+
+
+def pack(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Pieces of the documents' token sequences with their place in windows of 2048."""
+    return packing.pack(docs, with_ids=False)
+
+
+STAGES: list[tuple[str, Callable[[SparkSession, DataFrame, str], DataFrame]]] = [
+    ("toxicity", drop_toxic),
+    ("near_duplicates", drop_near_duplicates),
+    ("decontamination", cut_benchmark),
+    ("private_data", hide_private),
+    ("packing", pack),
+]
+
+#: Trained weights, hashes and token ids are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
-STAGES = []
-def run(spark, sf_dir):
-    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """All stages over documents; each is written as Parquet and read again by the next."""
+    docs = table(spark, sf_dir, "documents")
+    for name, stage in STAGES[:-1]:
+        path = fresh_path(spark, name)
+        stage(spark, docs, sf_dir).write.parquet(path)
+        docs = spark.read.parquet(path)
+    return STAGES[-1][1](spark, docs, sf_dir)

@@ -247,10 +247,10 @@ def classes(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
 
 
 def keep_one(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
-    """docs with one row of each class: that with the class's own id (its first, if rows repeat)."""
+    """docs with one row of each class: that with the class's own id (one of them, if rows repeat).  Rows with a null id all stay."""
     kept = classes(docs, least).where("doc_id = class_id").select(F.col("doc_id").alias("_id")).distinct()
-    rows = docs.join(kept, docs["doc_id"] == F.col("_id"), "left_semi")
-    return rows.dropDuplicates(["doc_id"])
+    one = docs.join(kept, docs["doc_id"] == F.col("_id"), "left_semi").dropDuplicates(["doc_id"])
+    return one.unionByName(docs.where(F.col("doc_id").isNull()))
 
 
 def op2_neardup(spark: SparkSession, sf_dir: str) -> DataFrame:
