@@ -10,19 +10,16 @@ from .geo.fill import City, fill
 from .serve.occupancy import law
 
 
-@pandas_udf("int")
 def shard_of(node: pd.Series, n: pd.Series) -> pd.Series:
     """The shard of an id under modulus sharding."""
     return (node % n).astype("int32")
 
 
-@pandas_udf("double")
 def occupancy_mean(m: pd.Series, d: pd.Series) -> pd.Series:
     """Mean number of m machines that d draws hit."""
     return m * (1 - (1 - 1 / m) ** d)
 
 
-@pandas_udf("double")
 def ladder_utility(gain: pd.Series, cnt: pd.Series, x: pd.Series) -> float:
     """Utility of the first x members of the queue made of the grouped rows."""
     left, total = float(x.iloc[0]) if len(x) else 0.0, 0.0
@@ -32,7 +29,6 @@ def ladder_utility(gain: pd.Series, cnt: pd.Series, x: pd.Series) -> float:
     return total
 
 
-@udtf(returnType="city int, shard int, frac double, cum_lo double, cum_hi double")
 class RadialFillRows:
     """radial_fill_rows(TABLE(cities) WITH SINGLE PARTITION, n): city rows are few, and the fill needs them all."""
 
@@ -49,7 +45,6 @@ class RadialFillRows:
             yield p.city, p.shard, p.frac, p.cum_lo, p.cum_hi
 
 
-@udtf(returnType="slope double, intercept double, x_to long")
 class LadderLines:
     """ladder_lines(TABLE(hist) PARTITION BY (i, j)): the lines of each queue."""
 
@@ -66,7 +61,6 @@ class LadderLines:
             x, u = x + count, u + gain * count
 
 
-@udtf(returnType="k int, p double")
 class OccupancyLaw:
     """occupancy_law(m, d)"""
 
@@ -77,12 +71,15 @@ class OccupancyLaw:
 
 
 def register(spark: SparkSession) -> None:
-    spark.udf.register("shard_of", shard_of)
-    spark.udf.register("occupancy_mean", occupancy_mean)
-    spark.udf.register("ladder_utility", ladder_utility)
-    spark.udtf.register("radial_fill_rows", RadialFillRows)
-    spark.udtf.register("ladder_lines", LadderLines)
-    spark.udtf.register("occupancy_law", OccupancyLaw)
+    """Makes all functions known to the session's SQL."""
+    for f, kind in ((shard_of, "int"), (occupancy_mean, "double"), (ladder_utility, "double")):
+        spark.udf.register(f.__name__, pandas_udf(f, kind))
+    for name, c, kind in (
+        ("radial_fill_rows", RadialFillRows, "city int, shard int, frac double, cum_lo double, cum_hi double"),
+        ("ladder_lines", LadderLines, "slope double, intercept double, x_to long"),
+        ("occupancy_law", OccupancyLaw, "k int, p double"),
+    ):
+        spark.udtf.register(name, udtf(c, returnType=kind))
 
 
 def views(edges: DataFrame, shard_map: DataFrame) -> None:
