@@ -108,22 +108,41 @@ def cumulative_link(doc: np.ndarray, feature: np.ndarray, n_features: int, grade
     return p[:n_features], np.cumsum(np.append(t[0], np.exp(t[1:])))
 
 
+def _parts(which: np.ndarray, size: int = 128):
+    return np.split(which, range(size, len(which), size))
+
+
+def _found(keys: np.ndarray, hashes: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the hashes among sorted keys, and whether they are there."""
+    if not len(keys):
+        return np.zeros(len(hashes), np.int64), np.zeros(len(hashes), bool)
+    spot = np.minimum(np.searchsorted(keys, hashes), len(keys) - 1)
+    return spot, keys[spot] == hashes
+
+
+def _distinct(texts: list[str | None], part: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(feature, text) once for each text of the part that has the feature."""
+    found = words(pa.array([texts[i] for i in part], pa.string()))
+    listed = features(found)
+    hashes, doc = np.concatenate([h for h, _ in listed]), np.concatenate([found.doc[w] for _, w in listed])
+    order = np.lexsort((hashes, doc))
+    hashes, doc = hashes[order], doc[order]
+    new = np.append(True, (hashes[1:] != hashes[:-1]) | (doc[1:] != doc[:-1])) if len(doc) else np.zeros(0, bool)
+    return hashes[new], part[doc[new]]
+
+
 def fit(texts: list[str | None], labels: list[int], mild: int = MILD, most: int = FEATURES) -> Model:
     label = np.array(labels, np.int64)
     nothing = Model(np.zeros(0, np.uint64), np.zeros(0), np.full(1, np.inf))
     if len(set(labels)) < 2:
         return nothing
-    found = words(pa.array(texts, pa.string()))
-    listed = features(found)
-    hashes = np.concatenate([h for h, _ in listed])
-    word = np.concatenate([w for _, w in listed])
-    keys, feature = np.unique(hashes, return_inverse=True)
-    doc = found.doc[word]
-    # in how many texts of either kind each feature is
-    pair = np.unique(feature * len(label) + doc)
-    f, d = np.divmod(pair, len(label))
-    toxic = np.bincount(f, label[d] > 0, minlength=len(keys))
-    clean = np.bincount(f, label[d] == 0, minlength=len(keys))
+    # features of the toxic texts, and in how many texts of either kind each of them is
+    toxic_keys, toxic = np.unique(np.concatenate([_distinct(texts, part)[0] for part in _parts(np.flatnonzero(label > 0))]), return_counts=True)
+    toxic_keys, toxic = toxic_keys[toxic > 1], toxic[toxic > 1]
+    clean = np.zeros(len(toxic_keys), np.int64)
+    for part in _parts(np.flatnonzero(label == 0)):
+        spot, hit = _found(toxic_keys, _distinct(texts, part)[0])
+        clean += np.bincount(spot[hit], minlength=len(clean))
     n1, n0 = (label > 0).sum(), (label == 0).sum()
     odds = np.log((toxic + 0.5) / (n1 - toxic + 0.5)) - np.log((clean + 0.5) / (n0 - clean + 0.5))
     error = np.sqrt(1 / (toxic + 0.5) + 1 / (n1 - toxic + 0.5) + 1 / (clean + 0.5) + 1 / (n0 - clean + 0.5))
@@ -132,22 +151,26 @@ def fit(texts: list[str | None], labels: list[int], mild: int = MILD, most: int
     chosen = np.sort(fit_for[np.argsort(-z[fit_for], kind="stable")[:most]])
     if not len(chosen):
         return nothing
-    number = np.full(len(keys), -1)
-    number[chosen] = np.arange(len(chosen))
-    kept = number[feature] >= 0
-    # of the features of one word the strongest counts
-    best = np.full(len(found.start), -np.inf)
-    np.maximum.at(best, word[kept], z[feature[kept]])
-    kept &= z[feature] == best[word]
-    once = np.unique(word[kept], return_index=True)[1]
-    doc, column = doc[kept][once], number[feature[kept]][once]
+    keys, z = toxic_keys[chosen], z[chosen]
+    docs, columns = [], []
+    for part in _parts(np.arange(len(label))):
+        found = words(pa.array([texts[i] for i in part], pa.string()))
+        best, column = np.full(len(found.start), -np.inf), np.full(len(found.start), -1)
+        for hashes, word in features(found):  # of the features of one word the strongest counts
+            spot, hit = _found(keys, hashes)
+            spot, word = spot[hit], word[hit]
+            better = z[spot] > best[word]
+            best[word[better]], column[word[better]] = z[spot[better]], spot[better]
+        docs.append(part[found.doc[column >= 0]])
+        columns.append(column[column >= 0])
+    doc, column = np.concatenate(docs), np.concatenate(columns)
     grade = label
     if label.max() == 1:
         count = np.bincount(doc, minlength=len(label))
         grade = np.where(label > 0, np.where(count > mild, 2, 1), 0)
         grade = np.unique(grade, return_inverse=True)[1]
     weights, thresholds = cumulative_link(doc, column, len(chosen), grade, int(grade.max()) + 1)
-    return Model(keys[chosen], weights, thresholds)
+    return Model(keys, weights, thresholds)
 
 
 def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", sample: int = SAMPLE) -> Model:
