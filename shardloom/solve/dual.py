@@ -30,7 +30,10 @@ def certificate(flows: dict[tuple[int, int], int], steps: Steps, sizes: dict[int
 
 
 def least_bound(steps: Steps, sizes: dict[int, int], bounds: Bounds) -> float:
-    """The smallest bound over whole prices up to the largest gain; equals the optimum for whole gains.  For a few shards."""
-    top = int(max([s[2] for s in steps], default=0))
+    """The smallest bound over whole prices; equals the optimum for whole gains.  For a few shards.
+
+    A price difference is at most the gains along a chain of shards.
+    """
+    top = int(max([s[2] for s in steps], default=0)) * (len(bounds) - 1)
     shards = [s for s, _, _ in bounds]
     return min(bound(steps, sizes, bounds, dict(zip(shards, p))) for p in product(range(-top, top + 1), repeat=len(shards)))
