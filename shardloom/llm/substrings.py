@@ -44,7 +44,7 @@ from .scan import mix, prefix_sums, slices, span_hash, text_buffers
 
 LENGTH = 100
 GRAM = 32
-SLICE = 4 << 20
+SLICE = 1 << 20
 HOT = 4096
 HELD = 4_000_000
 SORTED = 1_200_000
