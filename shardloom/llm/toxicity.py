@@ -11,7 +11,8 @@ text with up to MILD occurrences of strongly associated features is of grade 1,
 of grade 2.  A label column with more grades is used as it is.
 
 Scoring runs once over all rows.  expected_severity is the sum of P(grade > k); a text is
-rejected if P(grade > 0) is at least a half.
+rejected if P(grade > 0) is at least REJECT, which lies below a half because one or two toxic words in
+a text are evidence enough, while a text without any scores near 0.
 
 Edge cases: null and empty texts have no features, so they get what the thresholds alone say;
 null labels and labels of unknown documents are not learnt from; without labelled rows of two
@@ -36,6 +37,7 @@ PREFIXES = (4, 5, 6)  # bytes
 FEATURES = 4096
 LEAST_TEXTS = 3
 MILD = 2
+REJECT = 0.3
 
 
 def _prefix_hashes(found: Words, size: int) -> tuple[np.ndarray, np.ndarray]:
@@ -192,7 +194,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
             above = sent.value.above(part.column(1))
             mass = np.concatenate([np.ones((len(above), 1)), above], 1) - np.concatenate([above, np.zeros((len(above), 1))], 1)
             yield pa.RecordBatch.from_arrays(
-                [part.column(0), pa.array(above[:, 0]), pa.array(above.sum(1)), pa.array(mass.argmax(1).astype(np.int32)), pa.array(above[:, 0] >= 0.5)],
+                [part.column(0), pa.array(above[:, 0]), pa.array(above.sum(1)), pa.array(mass.argmax(1).astype(np.int32)), pa.array(above[:, 0] >= REJECT)],
                 ["doc_id", "p_toxic", "expected_severity", "grade", "toxic"],
             )
 
@@ -206,7 +208,7 @@ def reject(docs: DataFrame, model: Model) -> DataFrame:
     def run(batches):
         for part in slices(batches, "text", 4 << 20):
             column = part.column(part.schema.get_field_index("text"))
-            yield part.filter(pa.array(sent.value.above(column)[:, 0] < 0.5))
+            yield part.filter(pa.array(sent.value.above(column)[:, 0] < REJECT))
 
     return docs.mapInArrow(run, docs.schema)
 
