@@ -16,10 +16,9 @@ Steps, none of which needs a group in one task:
   1. texts with the same words are one class from the start and go on as one row;
   2. each text is compared with the smallest id of the buckets it lies in, namely with the one
      it shares most buckets with; that settles groups of copies of any size in linear work;
-  3. what remains are texts that share at least two buckets but are not connected yet.  Buckets
-     with more than one component are cut into blocks of bounded size, larger buckets are first
-     cut up by a second sketch; pairs of blocks are compared by their sketches and the pairs
-     found are verified.
+  3. what remains are texts in buckets with more than one component.  Their k-mers are joined
+     with prefix and position filters, which finds every pair that can reach the similarity,
+     and the pairs found are verified.
 
 Edge cases: texts of one to four words have no k-mers and are only linked to equal ones; texts
 without words (null, empty, signs only) are linked if their bytes are equal, null being empty;
@@ -37,6 +36,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from ..session import commit
 from .common import cut, table
 from .scan import Words, mix, slices, span_hash, words
 
@@ -44,8 +44,6 @@ K = 5
 SIMILARITY = 0.8
 SKETCHES = 16
 SHARED = 2  # buckets that a pair must share
-BLOCK = 64
-BUCKET = 4096
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -192,37 +190,43 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def _remaining(bands: DataFrame, labels: DataFrame, reps: DataFrame) -> DataFrame:
-    """Pairs (a, b) of different components that share SHARED buckets or more."""
+def _remaining(bands: DataFrame, labels: DataFrame, docs: DataFrame) -> DataFrame:
+    """Pairs (a, b) of different components that may reach 0.8 among texts that lie in SHARED mixed buckets or more.
+
+    A join of sets with prefix and position filters, which loses no pair.  A k-mer that no other
+    component has can't be matched, so it only counts against its text.  The others are ordered
+    from rare to common; of two similar texts the smaller one's first ninth and the larger
+    one's first fifth have a k-mer in common.  Copies with changes of their own fill those
+    parts with k-mers that nobody shares, so a group of them meets in no join.
+    """
     named = bands.join(labels, bands["id"] == labels["node"], "left").select("key", "id", F.coalesce("label", "id").alias("part"))
-    mixed = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q"), F.count(F.lit(1)).alias("n")).where("p <> q")
-    # only what lies in the buckets of two components is looked at again
-    open_rows = named.join(mixed.select("key", "n"), "key")
-    with_keys = cut(open_rows.join(reps.select(F.col("rep").alias("id"), "keys"), "id"))
-    small = with_keys.where(F.col("n") <= BUCKET).select("key", "id", "part", "keys")
-    finer = with_keys.where(F.col("n") > BUCKET).select(F.posexplode("keys").alias("j", "other"), "key", "id", "part", "keys").select(F.xxhash64("key", "j", "other").alias("key"), "id", "part", "keys").where(F.col("key").isNotNull())
-    rows = small.unionByName(finer)
-    sized = rows.withColumn("_block", F.floor((F.row_number().over(Window.partitionBy("key").orderBy("id")) - 1) / BLOCK).cast("int"))
-    blocks = cut(sized.groupBy("key", "_block").agg(F.collect_list("id").alias("ids"), F.collect_list("part").alias("parts"), F.flatten(F.collect_list("keys")).alias("flat"), F.min("part").alias("p"), F.max("part").alias("q")))
-    x, y = blocks.alias("x"), blocks.alias("y")
-    met = x.join(y, (F.col("x.key") == F.col("y.key")) & (F.col("x._block") <= F.col("y._block")) & ~((F.col("x.p") == F.col("y.q")) & (F.col("x.q") == F.col("y.p")))).select(F.col("x.ids").alias("xi"), F.col("x.parts").alias("xp"), F.col("x.flat").alias("xk"), F.col("y.ids").alias("yi"), F.col("y.parts").alias("yp"), F.col("y.flat").alias("yk"))
+    mixed = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("key")
+    open_ids = cut(named.join(mixed, "key").groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.min("part").alias("part")).where(F.col("n") >= SHARED).select("id", "part"))
+    rows = docs.join(open_ids, docs["doc_id"] == open_ids["id"]).where(F.col("text").isNotNull()).dropDuplicates(["doc_id"]).select("id", "part", "text")
 
     def run(batches):
-        for batch in batches:
-            a, b = [], []
-            for row in zip(*(batch.column(c) for c in range(6))):
-                xi, xp, xk, yi, yp, yk = (v.values.to_numpy(zero_copy_only=False) for v in row)
-                xs, ys = xk.reshape(len(xi), -1), yk.reshape(len(yi), -1)
-                shared = np.zeros((len(xi), len(yi)), np.int32)
-                for j in range(xs.shape[1]):
-                    shared += xs[:, j][:, None] == ys[:, j][None]
-                i, k = np.nonzero((shared >= SHARED) & (xp[:, None] != yp[None]))
-                a.append(np.minimum(xi[i], yi[k]))
-                b.append(np.maximum(xi[i], yi[k]))
-            if a:
-                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(a)), pa.array(np.concatenate(b))], ["a", "b"])
-
-    return met.mapInArrow(run, "a long, b long").distinct()
+        for part in slices(batches, "text", 2 << 20):
+            labelled, doc = kmers(words(part.column(2)))
+            n = np.bincount(doc, minlength=part.num_rows)
+            at = pa.array(doc)
+            yield pa.RecordBatch.from_arrays([part.column(0).take(at), part.column(1).take(at), pa.array(n[doc]), pa.array(labelled.view(np.int64))], ["id", "part", "n", "kmer"])
+
+    each = commit(rows.mapInArrow(run, "id long, part long, n long, kmer long"), name="kmers")
+    useful = each.groupBy("kmer").agg(F.count(F.lit(1)).alias("df"), F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("kmer", "df")
+    own = Window.partitionBy("id")
+    met = each.join(useful, "kmer")
+    placed = met.withColumns({"c": F.count(F.lit(1)).over(own), "r": F.row_number().over(own.orderBy("df", "kmer"))})
+    placed = placed.where(F.col("c") * 5 >= F.col("n") * 4).withColumn("pos", F.col("n") - F.col("c") + F.col("r"))
+    first = cut(placed.where(F.col("pos") <= F.col("n") - F.floor((4 * F.col("n") + 4) / 5) + 1).select("id", "part", "n", "kmer", "pos"))
+    x, y = first.alias("x"), first.where(F.col("pos") <= F.col("n") - F.floor((8 * F.col("n") + 8) / 9) + 1).alias("y")
+    fits = (
+        (F.col("x.part") != F.col("y.part"))
+        & ((F.col("x.n") > F.col("y.n")) | (F.col("x.n") == F.col("y.n")) & (F.col("x.id") != F.col("y.id")))
+        & (F.col("y.n") * 5 >= F.col("x.n") * 4)
+        & (9 * (1 + F.least(F.col("x.n") - F.col("x.pos"), F.col("y.n") - F.col("y.pos"))) >= 4 * (F.col("x.n") + F.col("y.n")))
+    )
+    found = x.join(y, (F.col("x.kmer") == F.col("y.kmer")) & fits)
+    return found.select(F.least("x.id", "y.id").alias("a"), F.greatest("x.id", "y.id").alias("b")).distinct()
 
 
 def classes(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
@@ -238,7 +242,7 @@ def classes(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
     best = shared.groupBy("id").agg(F.min(F.struct((-F.col("n")).alias("n"), "lead")).alias("best"))
     first = cut(verify(best.select(F.col("best.lead").alias("a"), F.col("id").alias("b")), docs, least))
     labels = components(first)
-    rest = cut(_remaining(bands.select("key", "id"), labels, known))
+    rest = cut(_remaining(bands.select("key", "id"), labels, docs))
     second = cut(verify(rest, docs, least))
     if second.limit(1).count():
         labels = components(first.union(second))
