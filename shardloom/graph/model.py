@@ -102,3 +102,11 @@ def filter_edges(edges: DataFrame, shard_map: DataFrame, kind: str = "local") ->
 def sample_nodes(df: DataFrame, permille: int, seed: int = 0, col: str = "node") -> DataFrame:
     """The rows whose id falls in a hashed share; the same ids on every run."""
     return df.where(F.pmod(F.xxhash64(F.lit(seed), F.col(col)), F.lit(1000)) < permille)
+
+
+def sample_strata(df: DataFrame, col: str, permille: dict, seed: int = 0, node: str = "node") -> DataFrame:
+    """A hashed share of the rows of each stratum; strata that are not named are left out."""
+    share = F.lit(0)
+    for value, p in permille.items():
+        share = F.when(F.col(col) == F.lit(value), F.lit(p)).otherwise(share)
+    return df.where(F.pmod(F.xxhash64(F.lit(seed), F.col(node)), F.lit(1000)) < share)

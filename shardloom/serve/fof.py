@@ -40,6 +40,16 @@ def rank(featured: DataFrame, weights: dict[str, float] | None = None) -> DataFr
     return featured.withColumn("score", sum((F.col(k) * F.lit(v) for k, v in used.items()), F.lit(0.0)))
 
 
+def learn_weights(featured: DataFrame, names: tuple[str, ...] = ("common", "adamic_adar", "jaccard"), label: str = "label") -> dict[str, float]:
+    """Weights of a logistic regression on featured pairs with a label of 0 or 1, for `rank`."""
+    from pyspark.ml.classification import LogisticRegression
+    from pyspark.ml.feature import VectorAssembler
+
+    rows = VectorAssembler(inputCols=list(names), outputCol="_x").transform(featured.select(*names, F.col(label).cast("double").alias("_y")))
+    fitted = LogisticRegression(featuresCol="_x", labelCol="_y", regParam=1e-3).fit(rows)
+    return dict(zip(names, map(float, fitted.coefficients)))
+
+
 def top_k(ranked: DataFrame, k: int = 100) -> DataFrame:
     """The k best of each user; the limit is applied before the exchange too."""
     place = F.row_number().over(Window.partitionBy("u").orderBy(F.desc("score"), "w"))

@@ -32,6 +32,19 @@ def exact(spark: SparkSession, m: int, d_max: int, nonlocal_only: bool = False)
     return spark.createDataFrame(list(zip(d.tolist(), k.tolist(), p[d, k].tolist())), "d int, k int, p double")
 
 
+def recursive(spark: SparkSession, m: int, d_max: int) -> DataFrame:
+    """The same law as `exact`, by recursion in SQL; for d_max below the recursion limit of 100."""
+    return spark.sql(
+        """WITH RECURSIVE step(d, k, p) AS (
+             SELECT 0, array(0), array(CAST(1 AS DOUBLE))
+             UNION ALL
+             SELECT d + 1, sequence(0, d + 1), transform(sequence(0, d + 1), k -> coalesce(try_element_at(p, k + 1) * k / :m, 0D) + IF(k > 0, coalesce(try_element_at(p, k) * greatest(:m - k + 1, 0) / :m, 0D), 0D))
+             FROM step WHERE d < :top)
+           SELECT d, e.k, e.p FROM step LATERAL VIEW explode(arrays_zip(k, p)) AS e WHERE e.p > 0""",
+        args={"m": m, "top": d_max},
+    )
+
+
 def simulate(spark: SparkSession, m: int, degrees: list[int], trials: int, seed: int = 0) -> DataFrame:
     """(d, k, share) by trials: draws are hashes of trial, degree and number."""
     base = spark.range(trials).select(F.col("id").alias("trial"), F.explode(F.array(*[F.lit(d) for d in degrees])).alias("d"))

@@ -58,3 +58,8 @@ def asof_map(queries: DataFrame, versions: DataFrame) -> DataFrame:
     """The shard of each query under the map version in force at its time; versions: (node, shard, valid_from)."""
     met = queries.join(versions, "node", "left").where(F.col("valid_from").isNull() | (F.col("valid_from") <= F.col("ts")))
     return met.groupBy("query_id", "node", "ts").agg(F.max(F.struct("valid_from", "shard")).alias("v")).select("query_id", "node", "ts", F.col("v.shard").alias("shard"))
+
+
+def quantiles(fan: DataFrame, col: str = "nonlocal", points: tuple[float, ...] = (0.25, 0.5, 0.75, 0.95)) -> DataFrame:
+    """Approximate quantiles in one pass, for logs whose histogram is wide."""
+    return fan.agg(*[F.percentile_approx(col, p).alias(f"p{round(100 * p)}") for p in points])

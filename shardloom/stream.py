@@ -74,6 +74,20 @@ def ballots(edge_stream: DataFrame, shard_map: DataFrame) -> DataFrame:
     return sym.join(far, "far").groupBy("node", "shard").agg(F.count(F.lit(1)).alias("votes"))
 
 
+def merge_ballots(path: str):
+    """A foreachBatch sink for `ballots`: totals of a batch replace stored ones; each batch is a new version, so a retry changes nothing."""
+
+    def merge(batch: DataFrame, batch_id: int) -> None:
+        spark = batch.sparkSession
+        rows = batch.select("node", "shard", "votes")
+        if batch_id > 0:
+            old = spark.read.schema("node long, shard int, votes long").parquet(f"{path}/version={batch_id - 1}")
+            rows = rows.union(old.join(rows, ["node", "shard"], "left_anti"))
+        rows.write.mode("overwrite").parquet(f"{path}/version={batch_id}")
+
+    return merge
+
+
 def audit(path: str):
     """A foreachBatch sink that keeps every row, with its batch, so late rows that windows drop can be counted."""
 
