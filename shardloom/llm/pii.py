@@ -40,7 +40,8 @@ _OCTET = r"(?:25[0-5]|2[0-4]\d|1\d\d|[1-9]?\d)"
 IPV4 = rf"(?<![\d.]){_OCTET}(?:\.{_OCTET}){{3}}(?!\.?\d)"
 IBAN = r"(?<![0-9A-Za-z])[A-Z]{2}\d{2}(?: ?[0-9A-Z]{4}){2,7}(?: ?[0-9A-Z]{1,3})?(?![0-9A-Za-z])"
 SSN = r"(?<![\d-])\d{3}-\d{2}-\d{4}(?![\d-])"
-CARD = r"(?<![\d+.-])\d(?:[ -]?\d){12,18}(?![\d]|[.-]\d)"
+_GROUPED = "|".join(sep.join([r"\d{4}", r"\d{4}", r"\d{4}", r"\d{1,7}"]) + "|" + sep.join([r"\d{4}", r"\d{6}", r"\d{5}"]) for sep in " -")
+CARD = rf"(?<![\d+.-])(?:\d{{13,19}}|{_GROUPED})(?![\d]|[.-]\d)"
 PHONE = r"(?<![\d+])\+\d{1,3}[ .-]?\(?\d{1,4}\)?(?:[ .-]?\d{2,4}){2,4}(?!\d)|(?<!\d)(?:\(\d{3}\) ?|\d{3}[ .-])\d{3}[ .-]\d{4}(?!\d)"
 _MALE = r"Mr|Herr|Monsieur|Señor|Sr|Mister|господин"
 _FEMALE = r"Mrs|Ms|Miss|Frau|Madame|Mme|Mlle|Señora|Señorita|Sra|Srta|госпожа"
