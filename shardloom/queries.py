@@ -12,7 +12,7 @@ import uuid
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import analysis, ballots, baselines, geo, init, metrics, preference, propagate, queues, rank, relocate, session, sizing, solve, sqlapi, stream, utility
+from . import analysis, ballots, baselines, geo, init, metrics, operators, preference, propagate, queues, rank, relocate, session, sizing, solve, sqlapi, stream, utility
 from .bench import workloads as W
 from .graph import derive, model
 from .io.sources import read_events, stream_events, table
@@ -958,6 +958,112 @@ def sql_locality_between(spark, d):
     return sqlapi.locality_between(spark, 0, 50).withColumn("locality", r6("locality"))
 
 
+# ---------------------------------------------------------------- operators
+
+
+@query(f"WITH {LOC}, c AS (SELECT DISTINCT city, lat, lon FROM loc WHERE city < 20) SELECT a.city AS a, b.city AS b, round({KM.format(a='a', b='b')}, 4) AS km FROM c a, c b")
+def rel_distance_matrix(spark, d):
+    c = geo.locate(table(spark, d, "customer")).where("city < 20").select("city", "lat", "lon").distinct()
+    return operators.distance_matrix(c).withColumn("km", F.round("km", 4))
+
+
+@query(WF + ", r AS (SELECT u, w, common, row_number() OVER (PARTITION BY u ORDER BY common DESC, w) AS p FROM fof) SELECT u AS node, w, common AS score FROM r WHERE p <= 3")
+def rel_lateral_best(spark, d):
+    scored = session.commit(fof9(spark, d)[0].select("u", "w", F.col("common").alias("score")), name="scored")
+    return operators.nearest(nodes9(spark, d).where("node % 10 = 0"), scored, 3)
+
+
+CUBE = "SELECT (c_nationkey % 5)::INT AS region, event_type, count(*)::BIGINT AS n FROM events JOIN customer ON c_custkey = user_id GROUP BY "
+
+
+def _typed(spark, d):
+    c = table(spark, d, "customer").select(F.col("c_custkey").alias("user_id"), (F.col("c_nationkey") % 5).cast("int").alias("region"))
+    return read_events(spark, d).join(c, "user_id").select("region", "event_type", F.lit(1).alias("n"))
+
+
+@query(CUBE.replace("count(*)", "grouping_id(c_nationkey % 5, event_type)::BIGINT AS level, count(*)") + "CUBE (c_nationkey % 5, event_type)")
+def rel_traffic_cube(spark, d):
+    return operators.traffic_cube(_typed(spark, d), ["region", "event_type"], "n")
+
+
+@query(CUBE + "GROUPING SETS ((c_nationkey % 5), (event_type), ())")
+def rel_grouping_sets(spark, d):
+    return operators.traffic_sets(_typed(spark, d), "region", "event_type", "n")
+
+
+@query(f"WITH {G9}, {SYM}, {MOD(4)}, {MATRIX} SELECT si, sj, edges FROM matrix")
+def rel_unpivot_matrix(spark, d):
+    return operators.long_matrix(metrics.matrix(e9(spark, d), mod(spark, d), wide=[0, 1, 2, 3]))
+
+
+@query(Q4 + "SELECT node, i, j, gain, rank() OVER q::INT AS rank, dense_rank() OVER q::INT AS dense_rank, ntile(4) OVER (PARTITION BY i, j ORDER BY gain DESC, node)::INT AS tile, round(percent_rank() OVER q, 6) AS percent_rank, round(cume_dist() OVER q, 6) AS cume_dist FROM w WINDOW q AS (PARTITION BY i, j ORDER BY gain DESC)")
+def rel_queue_ranks(spark, d):
+    return operators.queue_ranks(wishes4(spark, d)).withColumns({"percent_rank": r6("percent_rank"), "cume_dist": r6("cume_dist")})
+
+
+@query("WITH t AS (SELECT user_id % 8 AS machine, date_trunc('hour', ts) AS bucket, sum(1 + user_id % 7) AS bytes FROM events GROUP BY 1, 2) SELECT machine::BIGINT AS machine, epoch(bucket)::BIGINT AS bucket, bytes::BIGINT AS bytes, round(avg(bytes) OVER (PARTITION BY machine ORDER BY bucket ROWS BETWEEN 1 PRECEDING AND 1 FOLLOWING), 6) AS around, round(avg(bytes) OVER (PARTITION BY machine ORDER BY bucket RANGE BETWEEN INTERVAL 2 HOUR PRECEDING AND CURRENT ROW), 6) AS recent FROM t")
+def rel_smoothed_traffic(spark, d):
+    t = read_events(spark, d).groupBy((F.col("user_id") % 8).alias("machine"), F.date_trunc("hour", "ts").alias("bucket")).agg(F.sum(1 + F.col("user_id") % 7).alias("bytes"))
+    return operators.smoothed(t).select("machine", F.col("bucket").cast("long").alias("bucket"), "bytes", r6("around").alias("around"), r6("recent").alias("recent"))
+
+
+@query(f"WITH {G9}, {SYM}, {DEG} SELECT node, degree FROM deg ORDER BY degree DESC, node LIMIT 20 OFFSET 40")
+def rel_page_of_hubs(spark, d):
+    return operators.page(model.degrees(e9(spark, d)), [F.desc("degree"), "node"], 20, 2)
+
+
+@query(f"WITH {MOD(8, 'a')}, {NATION(8, 'b')} SELECT * FROM (SELECT * FROM b EXCEPT ALL SELECT * FROM a)")
+def rel_moved_sets(spark, d):
+    return metrics.moved_sets(mod(spark, d, 8), nation(spark, d))
+
+
+@query(f"WITH {MOD(8, 'a')}, {NATION(8, 'b')} SELECT * FROM (SELECT * FROM a INTERSECT SELECT * FROM b)")
+def rel_stayed_sets(spark, d):
+    return mod(spark, d, 8).intersect(nation(spark, d))
+
+
+@query(WF + "SELECT u, w, common FROM fof")
+def rel_common_by_lists(spark, d):
+    pairs, sym = fof9(spark, d)
+    return operators.common_neighbours(pairs.select("u", "w"), model.adjacency(sym))
+
+
+@query(f"WITH {G9}, {SYM}, {MOD(4)}, {VOTES()} SELECT node, shard, votes FROM b")
+def rel_compact_ballots(spark, d):
+    return operators.spread(operators.compact(ballots.tally(sym9(spark, d), mod(spark, d))))
+
+
+@query("SELECT json_extract_string(props, '$.k')::BIGINT AS value, count(*)::BIGINT AS n, '{\"first\":' || min(event_id) || '}' AS sample FROM events GROUP BY 1")
+def rel_events_by_property(spark, d):
+    return operators.by_property(read_events(spark, d), "k")
+
+
+@query(f"WITH {G9}, {SYM}, {NATION()} SELECT m.shard, true AS close FROM m GROUP BY 1")
+def rel_sketched_fanout(spark, d):
+    """Sketches are within a tenth of the exact count."""
+    sym, m = sym9(spark, d), nation(spark, d)
+    exact = sym.join(m.select(F.col("node").alias("src"), "shard"), "src").groupBy("shard").agg(F.count_distinct("dst").alias("n"))
+    return operators.sketched_fanout(sym, m).join(exact, "shard").select("shard", (F.abs(F.col("neighbours") - F.col("n")) <= 0.1 * F.col("n")).alias("close"))
+
+
+@query(f"WITH {G9}, {SYM}, {MOD(8)}, {QFAN}, h AS (SELECT nonlocal, count(*) AS n FROM q GROUP BY 1) SELECT quantile_cont(nonlocal, 0.5)::DOUBLE AS median, (SELECT nonlocal FROM h ORDER BY n DESC, nonlocal LIMIT 1)::BIGINT AS mode FROM q")
+def rel_fanout_statistics(spark, d):
+    return operators.statistics(plan.fanout(W.log_of(spark, d), sym9(spark, d), mod(spark, d, 8))).select("median", "mode")
+
+
+@query(Q4 + "SELECT node, i, j, gain FROM w")
+def rel_join_strategies(spark, d):
+    """Wishes are the same whichever way the map is joined."""
+    m, sym = mod(spark, d), sym9(spark, d)
+    far = m.select(F.col("node").alias("dst"), "shard")
+    out = None
+    for s in ("merge", "shuffle_hash", "broadcast"):
+        b = operators.join(sym, far, "dst", strategy=s).groupBy(F.col("src").alias("node"), "shard").agg(F.count(F.lit(1)).alias("votes"))
+        w = preference.wishes(b, m)
+        out = w if out is None else out.intersect(w)
+    return out
+
+
 def _workload(name, f):
     def run(spark: SparkSession, d: str) -> DataFrame:
         return f(spark, d)
