@@ -215,14 +215,15 @@ def _remaining(bands: DataFrame, labels: DataFrame, docs: DataFrame) -> DataFram
     useful = each.groupBy("kmer").agg(F.count(F.lit(1)).alias("df"), F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("kmer", "df")
     own = Window.partitionBy("id")
     met = each.join(useful, "kmer")
-    placed = met.withColumns({"c": F.count(F.lit(1)).over(own), "r": F.row_number().over(own.orderBy("df", "kmer"))})
+    placed = met.withColumns({"c": F.count(F.lit(1)).over(own), "r": F.row_number().over(own.orderBy("df", "kmer")), "last": F.collect_list("kmer").over(own.orderBy("df", "kmer").rowsBetween(-8, -1))})
     placed = placed.where(F.col("c") * 5 >= F.col("n") * 4).withColumn("pos", F.col("n") - F.col("c") + F.col("r"))
-    first = cut(placed.where(F.col("pos") <= F.col("n") - F.floor((4 * F.col("n") + 4) / 5) + 1).select("id", "part", "n", "kmer", "pos"))
+    first = cut(placed.where(F.col("pos") <= F.col("n") - F.floor((4 * F.col("n") + 4) / 5) + 1).select("id", "part", "n", "kmer", "pos", "last"))
     x, y = first.alias("x"), first.where(F.col("pos") <= F.col("n") - F.floor((8 * F.col("n") + 8) / 9) + 1).alias("y")
     fits = (
         (F.col("x.part") != F.col("y.part"))
         & ((F.col("x.n") > F.col("y.n")) | (F.col("x.n") == F.col("y.n")) & (F.col("x.id") != F.col("y.id")))
         & (F.col("y.n") * 5 >= F.col("x.n") * 4)
+        & ~F.arrays_overlap("x.last", "y.last")  # then the pair is found at an earlier k-mer
         & (9 * (1 + F.least(F.col("x.n") - F.col("x.pos"), F.col("y.n") - F.col("y.pos"))) >= 4 * (F.col("x.n") + F.col("y.n")))
     )
     found = x.join(y, (F.col("x.kmer") == F.col("y.kmer")) & fits)
