@@ -50,6 +50,7 @@ HELD = 4_000_000
 SORTED = 1_200_000
 _FIRST_ID = -(2**63)
 _LOW = np.uint64(0xFFFFFF)
+NARROW = 1 << 24  # texts whose places fit beside 40 bits of a hash
 _ENTRY = np.dtype([("anchor", "<u8"), ("snippet", "<u8"), ("doc", "<i8"), ("start", "<i4"), ("end", "<i4")])
 
 
@@ -63,7 +64,7 @@ def anchors(raw: np.ndarray, offsets: np.ndarray, length: int, gram: int = GRAM)
         return np.zeros(0, np.uint64), none, none, none, sums
     i = np.arange(n - gram + 1)
     hashes = span_hash(sums, i, i + gram)
-    if n < 1 << 24:
+    if n < NARROW:
         key = (hashes & ~_LOW) | i.astype(np.uint64)
         count = len(key)
         padded = np.full(-(-count // span) * span, np.uint64(0xFFFFFFFFFFFFFFFF))

@@ -544,6 +544,17 @@ def test_repeats_made_up(spark, hot):
     check_removed(spark.createDataFrame(list(texts.items()), "doc_id long, text string"), texts, hot=hot)
 
 
+def test_anchors_of_very_long_texts(monkeypatch):
+    """Texts beyond 16 MB are read in stretches, with the same anchors."""
+    rng = np.random.default_rng(2)
+    raw = np.concatenate([rng.integers(97, 101, 150_000), np.full(3000, 97), rng.integers(97, 101, 50_000)]).astype(np.uint8)
+    offsets = np.array([0, 120_000, 120_050, len(raw)])
+    short = substrings.anchors(raw, offsets, 100)
+    monkeypatch.setattr(substrings, "NARROW", 0)
+    for a, b in zip(short, substrings.anchors(raw, offsets, 100)):
+        assert (a == b).all()
+
+
 def test_repeats_in_squeezed_buckets(spark, docs, texts, monkeypatch):
     monkeypatch.setattr(substrings, "HELD", 50)
     real = substrings._resolve
