@@ -853,6 +853,33 @@ def fof_top_k(spark, d):
     return fof.top_k(fof.rank(fof9(spark, d)[0], {"common": 1.0}), 100).select("u", "w", "place")
 
 
+# The queries above, and rel_common_by_lists and rel_lateral_best, expand a tenth of the users as their SQL does; the *_whole ones expand all.
+FOF_WHOLE, FEAT_WHOLE = FOF.replace("a.src % 10 = 0 AND ", ""), FEAT.replace("WHERE a.src % 10 = 0 ", "")
+WF_WHOLE = f"WITH {G9}, {SYM}, {DEG}, {FOF_WHOLE}, {FEAT_WHOLE} "
+
+
+def fof_whole(spark, d):
+    sym = sym9(spark, d)
+    return fof.fof(nodes9(spark, d), sym), sym
+
+
+@query(WF_WHOLE + "SELECT u, w, common FROM fof")
+def fof_candidates_whole(spark, d):
+    return fof_whole(spark, d)[0]
+
+
+@query(WF_WHOLE + "SELECT u, w, common, round(adamic_adar, 6) AS adamic_adar, round(jaccard, 6) AS jaccard, preferential::BIGINT AS preferential FROM feat")
+def fof_features_whole(spark, d):
+    pairs, sym = fof_whole(spark, d)
+    f = fof.features(pairs, sym, model.degrees(e9(spark, d)))
+    return f.select("u", "w", "common", r6("adamic_adar").alias("adamic_adar"), r6("jaccard").alias("jaccard"), "preferential")
+
+
+@query(WF_WHOLE + "SELECT u, w, place FROM (SELECT u, w, row_number() OVER (PARTITION BY u ORDER BY common DESC, w)::INT AS place FROM fof) WHERE place <= 100")
+def fof_top_k_whole(spark, d):
+    return fof.top_k(fof.rank(fof_whole(spark, d)[0], {"common": 1.0}), 100).select("u", "w", "place")
+
+
 @query(f"WITH {NATION()} SELECT event_id AS query_id, node, shard AS home FROM events JOIN m ON node = user_id")
 def route_queries(spark, d):
     return plan.route(W.log_of(spark, d), nation(spark, d)).select("query_id", "node", "home")
@@ -973,6 +1000,12 @@ def rel_lateral_best(spark, d):
     return operators.nearest(nodes9(spark, d).where("node % 10 = 0"), scored, 3)
 
 
+@query(WF_WHOLE + ", r AS (SELECT u, w, common, row_number() OVER (PARTITION BY u ORDER BY common DESC, w) AS p FROM fof) SELECT u AS node, w, common AS score FROM r WHERE p <= 3")
+def rel_lateral_best_whole(spark, d):
+    scored = session.commit(fof_whole(spark, d)[0].select("u", "w", F.col("common").alias("score")), name="scored")
+    return operators.nearest(nodes9(spark, d), scored, 3)
+
+
 CUBE = "SELECT (c_nationkey % 5)::INT AS region, event_type, count(*)::BIGINT AS n FROM events JOIN customer ON c_custkey = user_id GROUP BY "
 
 
@@ -1028,6 +1061,12 @@ def rel_common_by_lists(spark, d):
     return operators.common_neighbours(pairs.select("u", "w"), model.adjacency(sym))
 
 
+@query(WF_WHOLE + "SELECT u, w, common FROM fof")
+def rel_common_by_lists_whole(spark, d):
+    pairs, sym = fof_whole(spark, d)
+    return operators.common_neighbours(pairs.select("u", "w"), model.adjacency(sym))
+
+
 @query(f"WITH {G9}, {SYM}, {MOD(4)}, {VOTES()} SELECT node, shard, votes FROM b")
 def rel_compact_ballots(spark, d):
     return operators.spread(operators.compact(ballots.tally(sym9(spark, d), mod(spark, d))))

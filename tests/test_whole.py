@@ -1,0 +1,33 @@
+"""Queries that do the whole job beside those whose SQL holds a cut."""
+
+from collections import Counter, defaultdict
+
+import pytest
+
+from shardloom import queries
+
+
+@pytest.fixture(scope="module")
+def candidates(spark, sf):
+    """Brute force: every user's neighbours of neighbours."""
+    near = defaultdict(set)
+    for r in queries.e9(spark, sf).collect():
+        near[r["src"]].add(r["dst"])
+        near[r["dst"]].add(r["src"])
+    return {(u, w): n for u in near for w, n in Counter(w for v in near[u] for w in near[v]).items() if w != u and w not in near[u]}
+
+
+@pytest.mark.parametrize("name", ["fof_candidates", "fof_features", "rel_common_by_lists"])
+def test_candidates_of_all_users(spark, sf, candidates, name):
+    got = {(r["u"], r["w"]): r["common"] for r in queries.QUERIES[f"{name}_whole"](spark, sf).collect()}
+    assert got == candidates
+    assert {r["u"]: 0 for r in queries.QUERIES[name](spark, sf).collect()}.keys() == {u for u, _ in got if u % 10 == 0}
+
+
+@pytest.mark.parametrize("name,k", [("fof_top_k_whole", 100), ("rel_lateral_best_whole", 3)])
+def test_best_of_all_users(spark, sf, candidates, name, k):
+    best = defaultdict(list)
+    for (u, w), n in candidates.items():
+        best[u].append((-n, w))
+    rows = queries.QUERIES[name](spark, sf).collect()
+    assert sorted((r[0], r["w"]) for r in rows) == sorted((u, w) for u, found in best.items() for _, w in sorted(found)[:k])
