@@ -592,6 +592,24 @@ def test_pages_by_difference(spark):
     assert html.extract(pages.union(pages)).count() == 12
 
 
+def test_pages_whose_marks_mislead(spark):
+    page = lambda inner, body="": f"<html><body{body}><nav>Menu</nav>{inner}</body></html>"
+    cases = {
+        1: (page('<div><p>Story</p></div><article class="comment-body"><p>Nice</p></article>'), "Story Nice"),
+        2: (page('<p>Plain</p><script>var a = "<article>";</script><!-- <main> -->'), "Plain"),
+        3: (page("<article><p>Wide</p></article><p>Rest</p>", ' class="has-sidebar"'), "Wide"),
+        4: (page('<article class="post comments-open"><p>Post</p><article class="comment"><p>Nice</p></article></article><p>Rest</p>'), "Post"),
+        5: (page("<article><svg/><svg a='x>y'/><p>Before</p><svg viewBox='0'><path/><text>Sign</text></svg><p>After</p></article>"), "Before After"),
+        6: (page('<article></article><div><p>Outside</p></div>'), "Outside"),
+        7: (page('<div id="content" role="main" class="has-sidebar"><p>Role</p></div><p>Rest</p>'), "Role"),
+        8: (page('<main class="site-main with-sidebar"><p>Main</p></main><p>Rest</p>'), "Main"),
+        9: (page('<aside><main><p>Aside</p></main></aside><p>Body</p>'), "Body"),
+        10: (None, ""),
+    }
+    pages = spark.createDataFrame([(i, f"http://h{i}.example/p", x) for i, (x, _) in cases.items()], PAGES)
+    assert {r["page_id"]: r["text"] for r in html.extract(pages).collect()} == {i: t for i, (_, t) in cases.items()}
+
+
 @pytest.mark.parametrize("seed", range(20))
 def test_lcs(seed):
     rng = np.random.default_rng(seed)
