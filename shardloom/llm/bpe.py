@@ -4,10 +4,14 @@ The text is cut into words as the vocabulary's pattern does (contractions; a run
 digits or of other signs, each with the blank before it; white space), but for a whole slice
 at once with numpy.  Words are told apart by 64-bit hashes, so each distinct word is encoded
 once for a slice, and the ids are gathered in one step.
+
+With `added`, texts are first cut at the added tokens of the file, which keep their own ids, as
+the library does by default; without it their signs are plain text.
 """
 
 from __future__ import annotations
 
+import re
 import sys
 import unicodedata
 from functools import lru_cache
@@ -71,8 +75,8 @@ def cuts(points: np.ndarray, ends: np.ndarray) -> np.ndarray:
     return np.flatnonzero(start)
 
 
-@lru_cache(maxsize=2)
-def encoder(vocabulary: str):
+@lru_cache(maxsize=4)
+def encoder(vocabulary: str, added: bool = False):
     """A function from a string column to (ids, ends): ids of all texts, and where each text's ids end."""
     from tokenizers import Tokenizer
 
@@ -81,6 +85,7 @@ def encoder(vocabulary: str):
     whole = Tokenizer.from_file(vocabulary)
     ranks = {_raw(token): n for token, n in whole.get_vocab().items() if token not in _special(whole)}
     bpe = tiktoken.Encoding("words", pat_str=r"[\s\S]+", mergeable_ranks=ranks, special_tokens={})
+    marks, mark_ids = _added(whole) if added else (None, {})
     # words met so far: sorted hashes, and where their ids stand in the pool
     known = {"keys": np.zeros(0, np.uint64), "origin": np.zeros(0, np.int64), "size": np.zeros(0, np.int64), "pool": np.zeros(0, np.uint32)}
 
@@ -102,6 +107,27 @@ def encoder(vocabulary: str):
 
     def encode(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         texts = ["" if x is None else x for x in column.to_pylist()]
+        if marks is None or not any(map(marks.search, texts)):
+            return plain(texts)
+        # parts of each text: plain, mark, plain, ...
+        parts = [marks.split(x) for x in texts]
+        found, stop = plain([x for p in parts for x in p[::2]])
+        stops = iter(stop.tolist())
+        out, at, n, ends = [], 0, 0, []
+        for p in parts:
+            for i, x in enumerate(p):
+                if i % 2:
+                    out.append(mark_ids[x])
+                    n += 1
+                else:
+                    to = next(stops)
+                    out.append(found[at:to])
+                    n += to - at
+                    at = to
+            ends.append(n)
+        return np.concatenate(out), np.array(ends, np.int64)
+
+    def plain(texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
         ends = np.cumsum([len(x) for x in texts])
         if not texts or not ends[-1]:
             return np.zeros(0, np.uint32), np.zeros(len(texts), np.int64)
@@ -131,6 +157,15 @@ def _special(whole) -> set[str]:
     return {x.content for x in whole.get_added_tokens_decoder().values() if x.special}
 
 
+def _added(whole) -> tuple[re.Pattern | None, dict[str, np.ndarray]]:
+    """A pattern that finds the added tokens of the file, the longest first, and their ids."""
+    found = whole.get_added_tokens_decoder()
+    if any(x.lstrip or x.rstrip or x.single_word or x.normalized and whole.normalizer for x in found.values()):
+        raise ValueError("added tokens that take blanks, stand only as words, or are normalized can't be matched")
+    ids = {x.content: np.array([n], np.uint32) for n, x in found.items() if x.content}
+    return re.compile("(" + "|".join(map(re.escape, sorted(ids, key=len, reverse=True))) + ")") if ids else None, ids
+
+
 @lru_cache(maxsize=1)
 def _letters() -> dict[str, int]:
     """The vocabulary file writes bytes as printable signs: those that print stand for themselves, the others follow from 256 on."""

@@ -38,7 +38,7 @@ def pieces(docs: DataFrame, vocabulary: str, window: int = WINDOW, end: int = EN
     schema = f"doc_id {kind}, start long, length long, ids_crc32 long, doc_tokens long" + ", ids array<int>" * with_ids
 
     def run(batches):
-        encode = encoder(vocabulary)
+        encode = encoder(vocabulary, added=True)
         for part in slices(batches, "text", 6 << 20):
             ids, ends = encode(part.column(1))
             n = np.diff(ends, prepend=0) + 1

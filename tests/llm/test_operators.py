@@ -622,3 +622,21 @@ def test_lcs(seed):
     assert keep.sum() == best[-1, -1]
     it = iter(b.tolist())
     assert all(x in it for x in a[keep].tolist())
+
+
+def test_added_tokens_as_library(spark):
+    from shardloom import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    library = Tokenizer.from_file(path)
+    mark = "<|endoftext|>"
+    sample = [f"a {mark} b", "", mark, f"{mark}{mark} x\n", f" {mark}'s it's", "<|endoftext|", "plain  text ", f"é \n{mark}  é", None]
+    ids, ends = bpe.encoder(path, added=True)(pa.array(sample))
+    expected = [library.encode(x or "", add_special_tokens=False).ids for x in sample]
+    assert expected[0] == [64, 220, 50256, 275]
+    assert [x.tolist() for x in np.split(ids, ends[:-1])] == expected
+    docs = spark.createDataFrame(list(enumerate(sample)), "doc_id long, text string")
+    packed = {r["doc_id"]: r for r in packing.pack(docs).collect()}
+    for i, x in enumerate(expected):
+        assert packed[i]["doc_tokens"] == len(x) + 1 and packed[i]["ids_crc32"] == zlib.crc32(np.array([*x, packing.END], "<u4").tobytes())
