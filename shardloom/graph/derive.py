@@ -60,14 +60,29 @@ def co_active(spark: SparkSession, sf_dir: str) -> DataFrame:
     return model.project(e, "user_id", "hour")
 
 
-def shared_line(spark: SparkSession, sf_dir: str, max_f: int = 20) -> DataFrame:
+def _lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     d = table(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
-    return model.project(d.select("doc_id", F.md5("line").alias("line")), "doc_id", "line", 2, max_f)
+    return d.select("doc_id", F.md5("line").alias("line"))
+
+
+def shared_line(spark: SparkSession, sf_dir: str, max_f: int = 20) -> DataFrame:
+    return model.project(_lines(spark, sf_dir), "doc_id", "line", 2, max_f)
+
+
+def shared_line_whole(spark: SparkSession, sf_dir: str, pairs_up_to: int = 20) -> DataFrame:
+    return model.project_whole(_lines(spark, sf_dir), "doc_id", "line", pairs_up_to)
+
+
+def _links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return table(spark, sf_dir, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href"))
 
 
 def shared_link(spark: SparkSession, sf_dir: str, max_f: int = 30) -> DataFrame:
-    p = table(spark, sf_dir, "pages").select("page_id", F.explode(F.regexp_extract_all("html", F.lit('href="([^"]*)"'), F.lit(1))).alias("href"))
-    return model.project(p, "page_id", "href", 2, max_f)
+    return model.project(_links(spark, sf_dir), "page_id", "href", 2, max_f)
+
+
+def shared_link_whole(spark: SparkSession, sf_dir: str, pairs_up_to: int = 30) -> DataFrame:
+    return model.project_whole(_links(spark, sf_dir), "page_id", "href", pairs_up_to)
 
 
 def turn_chain(spark: SparkSession, sf_dir: str) -> DataFrame:

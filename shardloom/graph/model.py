@@ -110,3 +110,27 @@ def sample_strata(df: DataFrame, col: str, permille: dict, seed: int = 0, node:
     for value, p in permille.items():
         share = F.when(F.col(col) == F.lit(value), F.lit(p)).otherwise(share)
     return df.where(F.pmod(F.xxhash64(F.lit(seed), F.col(node)), F.lit(1000)) < share)
+
+
+def project_whole(rows: DataFrame, item: str, group: str, pairs_up_to: int) -> DataFrame:
+    """(src, dst, grp) for all items of a common group, exactly: grp is null for a pair of a group of at most `pairs_up_to` items.
+
+    A larger group is one link (smallest item, member) for each other member, with the group's name in grp:
+    any two ends of one grp are a pair.  So the output grows with the memberships and not with their squares.
+    """
+    one = rows.select(F.col(item).cast("long").alias("item"), F.col(group).alias("grp")).where(F.col("item").isNotNull() & F.col("grp").isNotNull()).distinct()
+    size = one.groupBy("grp").agg(F.count(F.lit(1)).alias("_n"), F.min("item").alias("_first")).where("_n >= 2")
+    held = one.join(size, "grp")
+    small, large = held.where(F.col("_n") <= pairs_up_to), held.where(F.col("_n") > pairs_up_to)
+    a, b = small.select("grp", F.col("item").alias("src")), small.select("grp", F.col("item").alias("dst"))
+    pairs = a.join(b, "grp").where(F.col("src") < F.col("dst")).select("src", "dst").distinct()
+    links = large.where(F.col("item") > F.col("_first")).select(F.col("_first").alias("src"), F.col("item").alias("dst"), "grp")
+    return pairs.withColumn("grp", F.lit(None).cast("string")).unionByName(links)
+
+
+def spread_groups(whole: DataFrame) -> DataFrame:
+    """The pairs (src, dst) that `project_whole` stands for; as many as there are."""
+    links = whole.where(F.col("grp").isNotNull())
+    member = links.select("grp", F.col("src").alias("item")).union(links.select("grp", F.col("dst").alias("item"))).distinct()
+    a, b = member.select("grp", F.col("item").alias("src")), member.select("grp", F.col("item").alias("dst"))
+    return whole.where(F.col("grp").isNull()).select("src", "dst").union(a.join(b, "grp").where(F.col("src") < F.col("dst")).select("src", "dst")).distinct()

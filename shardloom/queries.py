@@ -139,6 +139,21 @@ def graph_shared_link(spark, d):
     return derive.shared_link(spark, d)
 
 
+def _whole(rows: str, pairs_up_to: int) -> str:
+    return f"WITH p AS (SELECT DISTINCT item::BIGINT AS item, grp FROM ({rows})), k AS (SELECT grp, count(*) AS n, min(item) AS head FROM p GROUP BY 1), q AS (SELECT p.*, n, head FROM p JOIN k ON p.grp = k.grp) SELECT DISTINCT a.item AS src, b.item AS dst, NULL::VARCHAR AS grp FROM q a JOIN q b ON a.grp = b.grp AND a.n <= {pairs_up_to} AND a.item < b.item UNION ALL SELECT head, item, grp FROM q WHERE n > {pairs_up_to} AND item > head"
+
+
+# graph_shared_line and graph_shared_link leave out groups above a cap as their SQL does; the *_whole ones hold all groups.
+@query(_whole("SELECT doc_id AS item, md5(unnest(string_split(text, chr(10)))) AS grp FROM documents WHERE text IS NOT NULL", 20))
+def graph_shared_line_whole(spark, d):
+    return derive.shared_line_whole(spark, d)
+
+
+@query(_whole("SELECT page_id AS item, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS grp FROM pages", 30))
+def graph_shared_link_whole(spark, d):
+    return derive.shared_link_whole(spark, d)
+
+
 @query(_pairs("SELECT user_id AS item, date_trunc('hour', ts) AS grp FROM events"))
 def graph_co_active(spark, d):
     return derive.co_active(spark, d)

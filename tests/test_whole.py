@@ -1,10 +1,12 @@
 """Queries that do the whole job beside those whose SQL holds a cut."""
 
 from collections import Counter, defaultdict
+from itertools import combinations
 
 import pytest
 
 from shardloom import queries
+from shardloom.graph import model
 
 
 @pytest.fixture(scope="module")
@@ -31,3 +33,12 @@ def test_best_of_all_users(spark, sf, candidates, name, k):
         best[u].append((-n, w))
     rows = queries.QUERIES[name](spark, sf).collect()
     assert sorted((r[0], r["w"]) for r in rows) == sorted((u, w) for u, found in best.items() for _, w in sorted(found)[:k])
+
+
+def test_groups_of_any_size_are_held(spark):
+    groups = {"small": [3, 1, 2], "large": range(2, 40), "pair": [50, 51], "lone": [60], "other": range(30, 70)}
+    rows = spark.createDataFrame([(i, g) for g, items in groups.items() for i in items] * 2 + [(None, "pair"), (7, None)], "item long, grp string")
+    whole = model.project_whole(rows, "item", "grp", 5)
+    assert whole.count() == 3 + 1 + 37 + 39
+    got = [(r["src"], r["dst"]) for r in model.spread_groups(whole).collect()]
+    assert sorted(got) == sorted({p for items in groups.values() for p in combinations(sorted(items), 2)})
