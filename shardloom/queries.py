@@ -643,6 +643,15 @@ def haversine_pairs(spark, d):
     return met.select("city", "other", F.round(geo.haversine_km(F.col("lat"), F.col("lon"), F.col("lat2"), F.col("lon2")), 4).alias("km"))
 
 
+@query(f"WITH {LOC}, c AS (SELECT DISTINCT city, lat, lon FROM loc) SELECT a.city AS city, b.city AS other, round({KM.format(a='a', b='b')}, 4) AS km FROM c a JOIN c b ON a.city < b.city")
+def haversine_pairs_whole(spark, d):
+    """All pairs; haversine_pairs holds near ids only, as its SQL does."""
+    c = geo.locate(table(spark, d, "customer")).select("city", "lat", "lon").distinct()
+    o = c.select(F.col("city").alias("other"), F.col("lat").alias("lat2"), F.col("lon").alias("lon2"))
+    met = c.join(F.broadcast(o), F.col("city") < F.col("other"))  # cities are few
+    return met.select("city", "other", F.round(geo.haversine_km(F.col("lat"), F.col("lon"), F.col("lat2"), F.col("lon2")), 4).alias("km"))
+
+
 @query(G1C + f""", centre AS (SELECT * FROM cost ORDER BY cost DESC, city LIMIT 1), far AS (SELECT o.*, {KM.format(a='c', b='o')} AS km, o.country = c.country AS own FROM cost o, centre c),
 turn AS (SELECT country, CASE WHEN bool_or(own) THEN 0 ELSE row_number() OVER (ORDER BY min(km)) END AS t FROM far GROUP BY country), run AS (SELECT city, cost, sum(cost) OVER (ORDER BY t, km, city ROWS UNBOUNDED PRECEDING) AS upto FROM far JOIN turn USING (country)),
 q AS (SELECT sum(cost) / 8 AS quota FROM cost) SELECT city, round(least(cost, quota - (upto - cost)) / cost, 6) AS frac FROM run, q WHERE upto - cost < quota - 1e-9""")
@@ -1009,6 +1018,13 @@ def rel_distance_matrix(spark, d):
     return operators.distance_matrix(c).withColumn("km", F.round("km", 4))
 
 
+@query(f"WITH {LOC}, c AS (SELECT DISTINCT city, lat, lon FROM loc) SELECT a.city AS a, b.city AS b, round({KM.format(a='a', b='b')}, 4) AS km FROM c a, c b")
+def rel_distance_matrix_whole(spark, d):
+    """All cities; rel_distance_matrix holds the first twenty, as its SQL does."""
+    c = geo.locate(table(spark, d, "customer")).select("city", "lat", "lon").distinct()
+    return operators.distance_matrix(c).withColumn("km", F.round("km", 4))
+
+
 @query(WF + ", r AS (SELECT u, w, common, row_number() OVER (PARTITION BY u ORDER BY common DESC, w) AS p FROM fof) SELECT u AS node, w, common AS score FROM r WHERE p <= 3")
 def rel_lateral_best(spark, d):
     scored = session.commit(fof9(spark, d)[0].select("u", "w", F.col("common").alias("score")), name="scored")

@@ -42,3 +42,12 @@ def test_groups_of_any_size_are_held(spark):
     assert whole.count() == 3 + 1 + 37 + 39
     got = [(r["src"], r["dst"]) for r in model.spread_groups(whole).collect()]
     assert sorted(got) == sorted({p for items in groups.values() for p in combinations(sorted(items), 2)})
+
+
+def test_distances_of_all_cities(spark, sf):
+    km = {(r["a"], r["b"]): r["km"] for r in queries.QUERIES["rel_distance_matrix_whole"](spark, sf).collect()}
+    cities = {a for a, _ in km}
+    assert max(cities) >= 20 and len(km) >= len(cities) * (len(cities) - 1)
+    pairs = {(r["city"], r["other"]): r["km"] for r in queries.QUERIES["haversine_pairs_whole"](spark, sf).collect()}
+    assert pairs.keys() == set(combinations(sorted(cities), 2))
+    assert all(abs(km[p] - v) < 1e-3 for p, v in pairs.items())
