@@ -14,17 +14,20 @@ doc_id.
 
 Steps, none of which needs a group in one task:
   1. texts with the same words are one class from the start and go on as one row;
-  2. each text is compared with the smallest id of the buckets it lies in, namely with the one
-     it shares most buckets with; that settles groups of copies of any size in linear work;
+  2. each text is compared with one leader of the buckets it lies in, namely with the one it
+     shares most buckets with; verified links merge components, which settles groups of
+     copies of any size in linear work;
   3. what remains are texts in buckets with more than one component.  Their k-mers are joined
-     with prefix and position filters, which finds every pair that can reach the similarity,
-     and the pairs found are verified.
+     with prefix and position filters, which finds every pair that can reach the similarity.
+     Of these each text first tries one of each other component; what is then still in
+     different components is verified pair by pair, so no link between classes is lost.
 
 Edge cases: texts of one to four words have no k-mers and are only linked to equal ones; texts
 without words (null, empty, signs only) are linked if their bytes are equal, null being empty;
 very long texts are read whole; repeated rows share their class; rows with a null id get the
-class of their text, which is null if no other row has that text; ids must not stand for two
-different texts; an empty table gives no rows; extra columns stay in `keep_one`.
+class of their text, which is null if no other row has that text; different texts of one id
+that are each the first of their copies are one class, compared with others by one of them; an
+empty table gives no rows; extra columns stay in `keep_one`.
 """
 
 from __future__ import annotations
@@ -42,8 +45,8 @@ from .scan import Words, mix, slices, span_hash, words
 
 K = 5
 SIMILARITY = 0.8
-SKETCHES = 16
-SHARED = 2  # buckets that a pair must share
+SKETCHES = 24
+SHARED = 4  # buckets that a pair must share; at similarity 0.8 it does but for a chance below 1e-6
 _STEP = np.uint64(0x9E3779B97F4A7C15)
 
 
@@ -119,7 +122,7 @@ def sketch(docs: DataFrame) -> DataFrame:
     kind = dict(docs.dtypes)["doc_id"]
 
     def run(batches):
-        for part in slices(batches, "text", 3 << 20):
+        for part in slices(batches, "text", 1 << 20):
             found = words(part.column(1))
             n = part.num_rows
             labelled, doc = kmers(found)
@@ -152,14 +155,12 @@ def aligned(a: np.ndarray, b: np.ndarray, least: float = SIMILARITY) -> float:
     return c / (len(a) + len(b) - c)
 
 
-def verify(pairs: DataFrame, docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
-    """The pairs (a, b) whose texts are similar.  Ids of docs may repeat with equal texts."""
-    needed = pairs.select(F.explode(F.array("a", "b")).alias("doc_id")).distinct()
-    texts = docs.select("doc_id", "text").join(needed, "doc_id", "left_semi")
-    both = pairs.join(texts.select(F.col("doc_id").alias("b"), F.col("text").alias("tb")), "b").join(texts.select(F.col("doc_id").alias("a"), F.col("text").alias("ta")), "a").select("a", "b", "ta", "tb")
+def verify(pairs: DataFrame, texts: DataFrame, least: float = SIMILARITY) -> DataFrame:
+    """The pairs (a, b) whose texts (id, text) are similar."""
+    both = pairs.join(texts.select(F.col("id").alias("b"), F.col("text").alias("tb")), "b").join(texts.select(F.col("id").alias("a"), F.col("text").alias("ta")), "a").select("a", "b", "ta", "tb")
 
     def run(batches):
-        for part in slices(batches, "ta", 1 << 20):
+        for part in slices(batches, "ta", 1 << 19):
             sides = []
             for c in (2, 3):
                 labelled, doc = kmers(words(part.column(c)))
@@ -168,7 +169,7 @@ def verify(pairs: DataFrame, docs: DataFrame, least: float = SIMILARITY) -> Data
             good = [aligned(x[i[r] : i[r + 1]], y[j[r] : j[r + 1]], least) >= least for r in range(part.num_rows)]
             yield part.select(["a", "b"]).filter(pa.array(good, pa.bool_()))
 
-    return both.mapInArrow(run, "a long, b long").distinct()
+    return both.mapInArrow(run, "a long, b long")
 
 
 def components(edges: DataFrame) -> DataFrame:
@@ -190,28 +191,67 @@ def components(edges: DataFrame) -> DataFrame:
             return labels
 
 
-def _remaining(bands: DataFrame, labels: DataFrame, docs: DataFrame) -> DataFrame:
-    """Pairs (a, b) of different components that may reach 0.8 among texts that lie in SHARED mixed buckets or more.
+def _named(ids: DataFrame, labels: DataFrame | None, col: str = "id", out: str = "part") -> DataFrame:
+    """ids with the component of a column; a node without a label is one by itself."""
+    if labels is None:
+        return ids.withColumn(out, F.col(col))
+    return ids.join(labels.select(F.col("node").alias(col), F.col("label").alias("_label")), col, "left").withColumn(out, F.coalesce("_label", col)).drop("_label")
+
+
+def _merge(labels: DataFrame | None, links: DataFrame) -> DataFrame | None:
+    """Labels after more links (a, b): components of components, so the work is that of the new links."""
+    if links.limit(1).count() == 0:
+        return labels
+    if labels is None:
+        return components(links)
+    over = _named(_named(links, labels, "a", "x"), labels, "b", "y").where("x <> y").select(F.least("x", "y").alias("a"), F.greatest("x", "y").alias("b")).distinct()
+    up = components(over)
+    known = labels.join(up.select(F.col("node").alias("label"), F.col("label").alias("top")), "label", "left").select("node", F.coalesce("top", "label").alias("label"))
+    lone = up.join(labels.select("node"), "node", "left_anti")
+    return cut(known.unionByName(lone))
+
+
+def _open(bands: DataFrame, labels: DataFrame | None) -> DataFrame:
+    """(id, part): texts in SHARED buckets or more that hold more than one component, and their component."""
+    named = _named(bands, labels)
+    keys = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("key")
+    return named.join(keys, "key").groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.min("part").alias("part")).where(F.col("n") >= SHARED).select("id", "part")
+
+
+def _proposals(bands: DataFrame, weights: DataFrame) -> DataFrame:
+    """(a, b): each text with one leader of its buckets, namely with the one it shares most buckets with.
+
+    A bucket is led by its heaviest text, which is the one that others were made from if copies
+    have changes of their own; by the next heaviest; and by that with the smallest id.
+    """
+    heavy = bands.join(weights, "id").select("key", "id", F.struct("weight", (-F.col("id")).alias("no")).alias("w"))
+    first = heavy.groupBy("key").agg(F.max("w").alias("x"), F.min("id").alias("z"))
+    led = heavy.join(first, "key")
+    second = led.where(F.col("w") != F.col("x")).groupBy("key").agg(F.max("w").alias("y"))
+    met = led.join(second, "key")
+    leads = F.array_distinct(F.filter(F.array(-F.col("x.no"), -F.col("y.no"), "z"), lambda lead: lead != F.col("id")))
+    pairs = met.select("id", F.explode(leads).alias("lead")).groupBy("id", "lead").agg(F.count(F.lit(1)).alias("n"))
+    best = pairs.groupBy("id").agg(F.max(F.struct("n", (-F.col("lead")).alias("no"))).alias("best"))
+    return best.select(F.least("id", -F.col("best.no")).alias("a"), F.greatest("id", -F.col("best.no")).alias("b")).distinct()
+
+
+def _remaining(open_ids: DataFrame, texts: DataFrame) -> DataFrame:
+    """Pairs (a, b) of different components that may reach 0.8 among the texts open_ids (id, part).
 
     A join of sets with prefix and position filters, which loses no pair.  A k-mer that no other
     component has can't be matched, so it only counts against its text.  The others are ordered
     from rare to common; of two similar texts the smaller one's first ninth and the larger
-    one's first fifth have a k-mer in common.  Copies with changes of their own fill those
-    parts with k-mers that nobody shares, so a group of them meets in no join.
+    one's first fifth have a k-mer in common.
     """
-    named = bands.join(labels, bands["id"] == labels["node"], "left").select("key", "id", F.coalesce("label", "id").alias("part"))
-    mixed = named.groupBy("key").agg(F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("key")
-    open_ids = cut(named.join(mixed, "key").groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.min("part").alias("part")).where(F.col("n") >= SHARED).select("id", "part"))
-    rows = docs.join(open_ids, docs["doc_id"] == open_ids["id"]).where(F.col("text").isNotNull()).dropDuplicates(["doc_id"]).select("id", "part", "text")
 
     def run(batches):
-        for part in slices(batches, "text", 2 << 20):
+        for part in slices(batches, "text", 1 << 20):
             labelled, doc = kmers(words(part.column(2)))
             n = np.bincount(doc, minlength=part.num_rows)
             at = pa.array(doc)
             yield pa.RecordBatch.from_arrays([part.column(0).take(at), part.column(1).take(at), pa.array(n[doc]), pa.array(labelled.view(np.int64))], ["id", "part", "n", "kmer"])
 
-    each = commit(rows.mapInArrow(run, "id long, part long, n long, kmer long"), name="kmers")
+    each = commit(texts.join(open_ids, "id").select("id", "part", "text").mapInArrow(run, "id long, part long, n long, kmer long"), name="kmers")
     useful = each.groupBy("kmer").agg(F.count(F.lit(1)).alias("df"), F.min("part").alias("p"), F.max("part").alias("q")).where("p <> q").select("kmer", "df")
     own = Window.partitionBy("id")
     met = each.join(useful, "kmer")
@@ -237,24 +277,32 @@ def classes(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
     reps = cut(rows.groupBy("hi", "lo").agg(F.min("doc_id").alias("rep"), F.first("keys").alias("keys")))
     known = reps.where(F.col("keys").isNotNull() & F.col("rep").isNotNull())
     keyed = known.select(F.col("rep").alias("id"), F.posexplode("keys").alias("j", "k")).select("id", F.xxhash64("j", "k").alias("key"))
-    buckets = keyed.groupBy("key").agg(F.min("id").alias("lead"), F.count(F.lit(1)).alias("n")).where("n > 1").select("key", "lead")
+    buckets = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     bands = cut(keyed.join(buckets, "key"))
-    shared = bands.where("id <> lead").groupBy("id", "lead").agg(F.count(F.lit(1)).alias("n"))
-    best = shared.groupBy("id").agg(F.min(F.struct((-F.col("n")).alias("n"), "lead")).alias("best"))
-    first = cut(verify(best.select(F.col("best.lead").alias("a"), F.col("id").alias("b")), docs, least))
-    labels = components(first)
-    rest = cut(_remaining(bands.select("key", "id"), labels, docs))
-    second = cut(verify(rest, docs, least))
-    if second.limit(1).count():
-        labels = components(first.union(second))
-    named = reps.join(labels, reps["rep"] == labels["node"], "left").select("hi", "lo", F.col("rep").alias("copy_of"), F.coalesce("label", "rep").alias("class_id"))
+    # the texts that share a bucket with another: the only time that texts are dealt anew
+    near = bands.select(F.col("id").alias("doc_id")).distinct()
+    texts = commit(docs.join(near, "doc_id").groupBy(F.col("doc_id").alias("id")).agg(F.min("text").alias("text")), name="near")
+    labels = None
+    weights = bands.groupBy("id").agg(F.sum("n").alias("weight"))
+    labels = _merge(None, cut(verify(_proposals(bands.select("key", "id"), weights), texts, least)))
+    rest = cut(_remaining(cut(_open(bands.select("key", "id"), labels)), texts))
+    # one pair for each text and component first; what these merge needs no more pairs
+    sided = _named(_named(rest, labels, "a", "x"), labels, "b", "y")
+    one = sided.groupBy("a", "y").agg(F.min("b").alias("b")).select("a", "b")
+    labels = _merge(labels, cut(verify(one, texts, least)))
+    left = _named(_named(rest.join(one, ["a", "b"], "left_anti"), labels, "a", "x"), labels, "b", "y").where("x <> y").select("a", "b")
+    labels = _merge(labels, cut(verify(left, texts, least)))
+    if labels is None:
+        named = reps.select("hi", "lo", F.col("rep").alias("copy_of"), F.col("rep").alias("class_id"))
+    else:
+        named = reps.join(labels, reps["rep"] == labels["node"], "left").select("hi", "lo", F.col("rep").alias("copy_of"), F.coalesce("label", "rep").alias("class_id"))
     return rows.select("doc_id", "hi", "lo").join(named, ["hi", "lo"]).select("doc_id", "class_id", "copy_of")
 
 
 def keep_one(docs: DataFrame, least: float = SIMILARITY) -> DataFrame:
     """docs with one row of each class: that with the class's own id (one of them, if rows repeat).  Rows with a null id all stay."""
-    kept = classes(docs, least).where("doc_id = class_id").select(F.col("doc_id").alias("_id")).distinct()
-    one = docs.join(kept, docs["doc_id"] == F.col("_id"), "left_semi").dropDuplicates(["doc_id"])
+    kept = classes(docs, least).where("doc_id = class_id").select("doc_id").distinct()
+    one = docs.join(kept, "doc_id", "left_semi").dropDuplicates(["doc_id"]).select(*docs.columns)
     return one.unionByName(docs.where(F.col("doc_id").isNull()))
 
 

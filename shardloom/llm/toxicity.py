@@ -190,7 +190,7 @@ def score(docs: DataFrame, model: Model) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        for part in slices(batches, "text", 4 << 20):
+        for part in slices(batches, "text", 1 << 20):
             above = sent.value.above(part.column(1))
             mass = np.concatenate([np.ones((len(above), 1)), above], 1) - np.concatenate([above, np.zeros((len(above), 1))], 1)
             yield pa.RecordBatch.from_arrays(
@@ -206,7 +206,7 @@ def reject(docs: DataFrame, model: Model) -> DataFrame:
     sent = docs.sparkSession.sparkContext.broadcast(model)
 
     def run(batches):
-        for part in slices(batches, "text", 4 << 20):
+        for part in slices(batches, "text", 1 << 20):
             column = part.column(part.schema.get_field_index("text"))
             yield part.filter(pa.array(sent.value.above(column)[:, 0] < REJECT))
 
