@@ -49,18 +49,12 @@ def random_proportional(nodes: DataFrame, bounds: Bounds, seed: int = 0) -> Data
 
 
 def by_attribute(nodes: DataFrame, col: str, n_shards: int) -> DataFrame:
-    """Values of an attribute packed whole into shards, largest first into the emptiest shard.
+    """Values of an attribute kept whole: the largest are dealt to the shards to and fro, then the next.
 
-    The driver gets one row for each value of the attribute.
+    Ranks of the values come from a distributed sort, so there may be millions of them (hosts, addresses).
     """
-    spark = nodes.sparkSession
-    counts = [(r[col], r["count"]) for r in nodes.groupBy(col).count().collect()]
-    load = [0] * n_shards
-    packed = []
-    for value, count in sorted(counts, key=lambda x: (-x[1], str(x[0]))):
-        s = min(range(n_shards), key=lambda k: (load[k], k))
-        load[s] += count
-        packed.append((value, s))
-    kind = dict(nodes.dtypes)[col]
-    frame = spark.createDataFrame(packed, f"_v {kind}, shard int")
-    return nodes.join(frame, nodes[col].eqNullSafe(frame["_v"])).select("node", "shard")
+    sized = nodes.groupBy(col).agg(F.count(F.lit(1)).alias("_n"))
+    placed = rank.dealt(sized, [F.desc("_n"), F.col(col).asc_nulls_first()], "_r").withColumn("_r", F.col("_r") - 1)
+    turn, seat = F.floor(F.col("_r") / n_shards), F.col("_r") % n_shards
+    shard = F.when(turn % 2 == 0, seat).otherwise(n_shards - 1 - seat).cast("int")
+    return nodes.join(placed.select(F.col(col).alias("_v"), shard.alias("shard")), nodes[col].eqNullSafe(F.col("_v"))).select("node", "shard")

@@ -8,24 +8,38 @@ from pyspark.sql import functions as F
 _SHARDS = 1 << 21
 
 
-def wishes(ballots: DataFrame, shard_map: DataFrame, min_gain: int = 1, tie: str = "stay") -> DataFrame:
-    """One aggregate of longs for each node: votes, a bit for ties, and the shard are packed in one number.
+def preferences(ballots: DataFrame, shard_map: DataFrame, home_first: bool = True, tie: str = "stay") -> DataFrame:
+    """(node, i, j, gain, stay) of every node with neighbours: its best shard j, what j has more than home, and its votes at home.
 
-    Ties go to the home shard if tie is "stay" (then to the smallest shard), to another shard if it
-    is "go" or min_gain is 0, and to a hashed choice among the others if it is "hash".
+    One aggregate of longs for each node: votes, a bit for ties, and the shard are packed in one
+    number.  Ties go to the home shard if home_first, else to another one; then to the smallest shard,
+    or to a hashed choice if tie is "hash".  Hashed ties and votes that are no whole numbers can't be
+    packed; they go through an aggregate of structs.
     """
     both = ballots.join(shard_map.select("node", F.col("shard").alias("home")), "node")
     at_home = F.col("shard") == F.col("home")
-    first = at_home if tie != "go" and min_gain > 0 else ~at_home
-    last = F.lit(_SHARDS - 1) - F.col("shard")
-    if tie == "hash":
-        last = F.pmod(F.xxhash64("node", "shard"), F.lit(_SHARDS >> 11)) * (1 << 11) + F.pmod(F.col("shard"), F.lit(1 << 11))
-    packed = F.col("votes") * (2 * _SHARDS) + first.cast("long") * _SHARDS + last
-    best = both.groupBy("node", "home").agg(F.max(packed).alias("top"), F.coalesce(F.sum(F.when(at_home, F.col("votes"))), F.lit(0)).alias("stay"))
-    low = F.pmod("top", F.lit(_SHARDS))
-    j = (F.lit(_SHARDS - 1) - low if tie != "hash" else F.pmod(low, F.lit(1 << 11))).cast("int")
-    out = best.select("node", F.col("home").alias("i"), j.alias("j"), (F.floor(F.col("top") / (2 * _SHARDS)) - F.col("stay")).cast("long").alias("gain"))
-    return out.where((F.col("i") != F.col("j")) & (F.col("gain") >= min_gain))
+    first = at_home if home_first else ~at_home
+    whole = dict(ballots.dtypes)["votes"] in ("bigint", "int", "smallint", "tinyint")
+    stay = F.coalesce(F.sum(F.when(at_home, F.col("votes"))), F.lit(0)).alias("stay")
+    if tie == "hash" or not whole:
+        order = F.xxhash64("node", "shard") if tie == "hash" else -F.col("shard")
+        top = F.max(F.struct("votes", first.cast("int").alias("first"), order.alias("order"), "shard")).alias("top")
+        best = both.groupBy("node", "home").agg(top, stay)
+        return best.select("node", F.col("home").alias("i"), F.col("top.shard").alias("j"), (F.col("top.votes") - F.col("stay")).alias("gain"), "stay")
+    packed = F.col("votes") * (2 * _SHARDS) + first.cast("long") * _SHARDS + (F.lit(_SHARDS - 1) - F.col("shard"))
+    best = both.groupBy("node", "home").agg(F.max(packed).alias("top"), stay)
+    j = (F.lit(_SHARDS - 1) - F.pmod("top", F.lit(_SHARDS))).cast("int")
+    return best.select("node", F.col("home").alias("i"), j.alias("j"), (F.floor(F.col("top") / (2 * _SHARDS)) - F.col("stay")).cast("long").alias("gain"), "stay")
+
+
+def wanting(min_gain: int):
+    """Whether a row of `preferences` is a wish."""
+    return (F.col("i") != F.col("j")) & (F.col("gain") >= min_gain)
+
+
+def wishes(ballots: DataFrame, shard_map: DataFrame, min_gain: int = 1, tie: str = "stay") -> DataFrame:
+    """(node, i, j, gain) of the nodes that gain min_gain or more elsewhere; ties go to the home shard unless tie is "go" or min_gain is 0."""
+    return preferences(ballots, shard_map, tie != "go" and min_gain > 0, tie).where(wanting(min_gain)).select("node", "i", "j", "gain")
 
 
 def pluralities(ballots: DataFrame, shard_map: DataFrame) -> DataFrame:

@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import rank
@@ -13,10 +13,14 @@ Thresholds = list[tuple[int, int, float, int]]
 
 def thresholds(flows: dict[tuple[int, int], int], steps: Steps) -> Thresholds:
     """(i, j, cut_gain, ties): members above cut_gain move, and the first `ties` of those at it."""
+    queues: dict[tuple[int, int], list[tuple[float, int]]] = {}
+    for i, j, gain, count in steps:
+        if (i, j) in flows:
+            queues.setdefault((i, j), []).append((gain, count))
     out = []
     for (i, j), x in sorted(flows.items()):
         left = x
-        for gain, count in sorted(((g, c) for a, b, g, c in steps if (a, b) == (i, j)), reverse=True):
+        for gain, count in sorted(queues.get((i, j), ()), reverse=True):
             if left <= count:
                 if x:
                     out.append((i, j, float(gain), left))
@@ -25,8 +29,22 @@ def thresholds(flows: dict[tuple[int, int], int], steps: Steps) -> Thresholds:
     return out
 
 
-def movers(wishes: DataFrame, cuts: Thresholds) -> DataFrame:
-    """(node, i, j) of the nodes that move.  Only those at a cut are ranked, by their id, and not in one task."""
+def cuts(flows: dict[tuple[int, int], int], hist: DataFrame) -> Thresholds:
+    """The same thresholds from a histogram that stays in Spark; the driver gets one row for each pair."""
+    if not flows:
+        return []
+    wanted = hist.sparkSession.createDataFrame([(i, j, int(x)) for (i, j), x in sorted(flows.items()) if x], "i int, j int, x long")
+    upto = Window.partitionBy("i", "j").orderBy(F.desc("gain")).rowsBetween(Window.unboundedPreceding, 0)
+    met = hist.join(F.broadcast(wanted), ["i", "j"]).withColumn("upto", F.sum("cnt").over(upto))
+    at = met.where((F.col("upto") - F.col("cnt") < F.col("x")) & (F.col("x") <= F.col("upto")))
+    return [(r["i"], r["j"], float(r["gain"]), r["ties"]) for r in at.select("i", "j", "gain", (F.col("x") - F.col("upto") + F.col("cnt")).alias("ties")).orderBy("i", "j").collect()]
+
+
+def movers(wishes: DataFrame, cuts: Thresholds, span: tuple[int, int] | None = None) -> DataFrame:
+    """(node, i, j) of the nodes that move.  Only those at a cut are ranked, by their id, and not in one task.
+
+    span holds the smallest and the largest id, if they are known.
+    """
     spark: SparkSession = wishes.sparkSession
     if not cuts:
         return wishes.select("node", "i", "j").limit(0)
@@ -34,7 +52,7 @@ def movers(wishes: DataFrame, cuts: Thresholds) -> DataFrame:
     met = wishes.join(F.broadcast(frame), ["i", "j"])
     above = met.where(F.col("gain") > F.col("cut_gain")).select("node", "i", "j")
     tied = met.where(F.col("gain") == F.col("cut_gain"))
-    return above.union(rank.take_exact(tied, ["i", "j"], "ties", "node").select("node", "i", "j"))
+    return above.union(rank.take_exact(tied, ["i", "j"], "ties", "node", span).select("node", "i", "j"))
 
 
 def apply(shard_map: DataFrame, moved: DataFrame) -> DataFrame:

@@ -47,6 +47,7 @@ class _Queues:
             self.gains.setdefault(pair, []).append(float(gain))
             self.counts.setdefault(pair, []).append(int(count))
         self.moved = {p: list(c) for p, c in self.counts.items()}
+        self.open = {p: len(c) for p, c in self.counts.items()}  # the first step that isn't full
         self.undo = np.full((n + 1, n + 1), np.inf)  # [j, i]: price of sending one back from j to i
         self.redo = np.full((n + 1, n + 1), np.inf)  # [i, j]: (negative) price of granting one more
         for pair in self.counts:
@@ -54,10 +55,10 @@ class _Queues:
 
     def _ends(self, pair) -> tuple[int, int]:
         """The last step with moved members and the first with others."""
-        moved, counts = self.moved[pair], self.counts[pair]
-        last = max((k for k, m in enumerate(moved) if m), default=-1)
-        free = next((k for k, (m, c) in enumerate(zip(moved, counts)) if m < c), -1)
-        return last, free
+        k, moved = self.open[pair], self.moved[pair]
+        if k == len(moved):
+            return k - 1, -1
+        return (k if moved[k] else k - 1), k
 
     def refresh(self, pair) -> None:
         last, free = self._ends(pair)
@@ -75,7 +76,9 @@ class _Queues:
     def shift(self, u: int, v: int, undo: bool, amount: int) -> None:
         pair = (v, u) if undo else (u, v)
         last, free = self._ends(pair)
-        self.moved[pair][last if undo else free] += -amount if undo else amount
+        k, moved, counts = last if undo else free, self.moved[pair], self.counts[pair]
+        moved[k] += -amount if undo else amount
+        self.open[pair] = k if moved[k] < counts[k] else k + 1
         self.refresh(pair)
 
 
