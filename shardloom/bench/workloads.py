@@ -92,7 +92,7 @@ def wl_matrices(spark: SparkSession, sf_dir: str, machines: int = 8) -> DataFram
     return out
 
 
-def wl_shard_sweep(spark: SparkSession, sf_dir: str, graph: str = "geo_social", ns: tuple[int, ...] = (4, 8, 12, 16, 20), rounds: int = 8, permille: int = 50, head: int = 0) -> DataFrame:
+def wl_shard_sweep(spark: SparkSession, sf_dir: str, graph: str = "arcs", ns: tuple[int, ...] = (4, 8, 12, 16, 20), rounds: int = 8, permille: int = 50, head: int = 0) -> DataFrame:
     """W-E and W-F: number of shards against locality, movers and time."""
     edges, nodes = setup(spark, sf_dir, graph)
     n_nodes = nodes.count()
@@ -180,8 +180,8 @@ def wl_suggestions(spark: SparkSession, sf_dir: str, k: int = 100) -> DataFrame:
     edges, nodes = setup(spark, sf_dir, "geo_social")
     sym = session.commit(model.symmetric(edges), name="symmetric")
     users = log_of(spark, sf_dir).select("node").distinct()
-    pairs = fof.fof(users, sym)
-    return fof.top_k(fof.rank(fof.features(pairs, sym, model.degrees(edges), init.modulus(nodes, 8))), k).select("u", "w", "common", "score", "place")
+    deg = model.degrees(edges)
+    return fof.top_k(fof.rank(fof.features(fof.fof(users, sym, deg), deg, init.modulus(nodes, 8))), k).select("u", "w", "common", "score", "place")
 
 
 def wl_pass_ratio(spark: SparkSession, sf_dir: str, machines: int = 8) -> DataFrame:
@@ -199,11 +199,15 @@ def wl_pass_ratio(spark: SparkSession, sf_dir: str, machines: int = 8) -> DataFr
     return spark.createDataFrame(rows, "part string, seconds double")
 
 
-def wl_stress(spark: SparkSession, sf_dir: str, graph: str = "buyer_seller", n: int = 4, rounds: int = 3) -> DataFrame:
-    """W-Q: hubs, near-cliques and paths; bounds must hold everywhere."""
-    edges, nodes = setup(spark, sf_dir, graph)
-    bounds = sizing.lenient(nodes.count(), n)
-    return propagate.run(edges, init.random_proportional(nodes, bounds), bounds, rounds).frame(spark)
+def wl_stress(spark: SparkSession, sf_dir: str, graphs: tuple[str, ...] = ("buyer_seller", "co_purchase", "co_active", "turn_chain"), n: int = 4, rounds: int = 3) -> DataFrame:
+    """W-Q: hubs, dense links, near-cliques and paths; bounds must hold everywhere."""
+    out = None
+    for graph in graphs:
+        edges, nodes = setup(spark, sf_dir, graph)
+        bounds = sizing.lenient(nodes.count(), n)
+        part = propagate.run(edges, init.random_proportional(nodes, bounds), bounds, rounds).frame(spark).withColumn("graph", F.lit(graph))
+        out = part if out is None else out.union(part)
+    return out
 
 
 def vector_dot(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -5,7 +5,9 @@ Works on cities, of which there are at most a million or so, on the driver with
 
 from __future__ import annotations
 
+import heapq
 import math
+from collections import deque
 from dataclasses import dataclass
 
 import numpy as np
@@ -86,11 +88,27 @@ def fill(cities: list[City], n_shards: int, border_bonus_km: float = math.inf, c
                     break
                 give(k)
         else:
-            open_cities, now = set(rest.tolist()), country[centre]
-            while open_cities and room > _TINY * quota:
-                k = min(open_cities, key=lambda x: (km[x] - (border_bonus_km if country[x] == now else 0.0), ids[x]))
-                now = country[k]
-                open_cities.discard(k)
+            # a queue of each country by distance; the nearest heads compete, the current country's with its bonus
+            order = rest[np.lexsort((ids[rest], km[rest]))]
+            own: dict[int, deque] = {}
+            for k in order.tolist():
+                own.setdefault(int(country[k]), deque()).append(k)
+            heads = [(km[q[0]], ids[q[0]], c) for c, q in own.items()]
+            heapq.heapify(heads)
+            now = int(country[centre])
+            while heads and room > _TINY * quota:
+                c = heads[0][2]
+                if own.get(now) and (km[own[now][0]] - border_bonus_km, ids[own[now][0]]) < heads[0][:2]:
+                    c = now
+                k = own[c].popleft()
+                if heads[0][2] == c:
+                    heapq.heappop(heads)
+                else:  # by its bonus; there is one head for each country, so the heap is short
+                    heads.remove((km[k], ids[k], c))
+                    heapq.heapify(heads)
+                if own[c]:
+                    heapq.heappush(heads, (km[own[c][0]], ids[own[c][0]], c))
+                now = c
                 give(k)
     return portions, centres
 

@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .. import rank
+
 
 def undirect(arcs: DataFrame) -> DataFrame:
     """One row (src < dst) for each linked pair; loops and repeats go."""
@@ -44,13 +46,12 @@ def adjacency(sym: DataFrame, chunk: int = 4096) -> DataFrame:
     return sym.join(big, "src", "left").groupBy(F.col("src").alias("node"), part.alias("chunk")).agg(F.collect_list("dst").alias("nbrs"))
 
 
-def project(rows: DataFrame, item: str, group: str, min_f: int = 2, max_f: int | None = None) -> DataFrame:
-    """Edges between items of a common group; groups outside [min_f, max_f] don't count, which bounds the join."""
+def project(rows: DataFrame, item: str, group: str, most: int = 5000) -> DataFrame:
+    """Edges between all items of a common group.  A group of more than `most` items fails the job, as its pairs grow with its square; `project_groups` holds groups of any size."""
     pairs = rows.select(F.col(item).alias("_i"), F.col(group).alias("_g")).distinct()
-    size = pairs.groupBy("_g").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") >= min_f)
-    if max_f is not None:
-        size = size.where(F.col("_n") <= max_f)
-    kept = pairs.join(size.select("_g"), "_g", "left_semi")
+    size = pairs.groupBy("_g").agg(F.count(F.lit(1)).alias("_n")).where(F.col("_n") >= 2)
+    large = F.raise_error(F.concat(F.lit(f"a group of more than {most} items: "), F.col("_g").cast("string")))
+    kept = pairs.join(size.where(F.when(F.col("_n") > most, large.cast("boolean")).otherwise(True)).select("_g"), "_g", "left_semi")
     a, b = kept.alias("a"), kept.alias("b")
     met = a.join(b, (F.col("a._g") == F.col("b._g")) & (F.col("a._i") < F.col("b._i")))
     return met.select(F.col("a._i").cast("long").alias("src"), F.col("b._i").cast("long").alias("dst")).distinct()
@@ -99,9 +100,14 @@ def filter_edges(edges: DataFrame, shard_map: DataFrame, kind: str = "local") ->
     return with_shards(edges, shard_map).where(same if kind == "local" else ~same).select("src", "dst")
 
 
+def _draw(col: str, seed: int):
+    """A number below 1000 from an id, the same in every engine."""
+    return F.pmod(F.floor(rank.hashed(col, seed) / 1024), F.lit(1000))
+
+
 def sample_nodes(df: DataFrame, permille: int, seed: int = 0, col: str = "node") -> DataFrame:
     """The rows whose id falls in a hashed share; the same ids on every run."""
-    return df.where(F.pmod(F.xxhash64(F.lit(seed), F.col(col)), F.lit(1000)) < permille)
+    return df.where(_draw(col, seed) < permille)
 
 
 def sample_strata(df: DataFrame, col: str, permille: dict, seed: int = 0, node: str = "node") -> DataFrame:
@@ -109,10 +115,10 @@ def sample_strata(df: DataFrame, col: str, permille: dict, seed: int = 0, node:
     share = F.lit(0)
     for value, p in permille.items():
         share = F.when(F.col(col) == F.lit(value), F.lit(p)).otherwise(share)
-    return df.where(F.pmod(F.xxhash64(F.lit(seed), F.col(node)), F.lit(1000)) < share)
+    return df.where(_draw(node, seed) < share)
 
 
-def project_whole(rows: DataFrame, item: str, group: str, pairs_up_to: int) -> DataFrame:
+def project_groups(rows: DataFrame, item: str, group: str, pairs_up_to: int) -> DataFrame:
     """(src, dst, grp) for all items of a common group, exactly: grp is null for a pair of a group of at most `pairs_up_to` items.
 
     A larger group is one link (smallest item, member) for each other member, with the group's name in grp:
@@ -129,7 +135,7 @@ def project_whole(rows: DataFrame, item: str, group: str, pairs_up_to: int) -> D
 
 
 def spread_groups(whole: DataFrame) -> DataFrame:
-    """The pairs (src, dst) that `project_whole` stands for; as many as there are."""
+    """The pairs (src, dst) that `project_groups` stands for; as many as there are."""
     links = whole.where(F.col("grp").isNotNull())
     member = links.select("grp", F.col("src").alias("item")).union(links.select("grp", F.col("dst").alias("item"))).distinct()
     a, b = member.select("grp", F.col("item").alias("src")), member.select("grp", F.col("item").alias("dst"))

@@ -9,12 +9,13 @@ from __future__ import annotations
 
 import uuid
 
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from . import analysis, ballots, baselines, geo, init, metrics, operators, preference, propagate, queues, rank, relocate, session, sizing, solve, sqlapi, stream, utility
+from . import analysis, ballots, baselines, geo, init, layout, metrics, operators, preference, propagate, queues, rank, relocate, session, sizing, solve, sqlapi, stream, utility
 from .bench import workloads as W
 from .graph import derive, model
+from .io import sinks, sources
 from .io.sources import read_events, stream_events, table
 from .serve import fof, latency, occupancy, plan, traffic
 
@@ -63,7 +64,7 @@ def nation(spark, d, n=8):
 
 def _ring(home: str) -> str:
     return f"""ring AS (SELECT node, home, row_number() OVER (PARTITION BY home ORDER BY node) AS p FROM (SELECT c_custkey AS node, {home} AS home FROM customer)),
-links AS (SELECT a.o_custkey AS x, b.o_custkey AS y FROM orders a JOIN orders b ON b.o_orderkey = a.o_orderkey + 1 WHERE b.o_orderkey % 4 = 0),
+links AS (SELECT a.o_custkey AS x, b.o_custkey AS y FROM orders a JOIN orders b ON b.o_orderkey = a.o_orderkey + 1 AND b.o_orderpriority = a.o_orderpriority),
 edges AS (SELECT DISTINCT least(x, y) AS src, greatest(x, y) AS dst FROM (SELECT a.node AS x, b.node AS y FROM ring a JOIN ring b ON a.home = b.home AND b.p - a.p BETWEEN 1 AND 4 UNION ALL SELECT x, y FROM links) WHERE x <> y)"""
 
 
@@ -99,9 +100,12 @@ Q4 = f"WITH {G9}, {SYM}, {MOD(4)}, {VOTES()}, {WISH()}, {HIST} "
 # ---------------------------------------------------------------- graphs
 
 
-def _pairs(rows: str, lo: int = 2, hi: int | None = None) -> str:
-    top = f" AND n <= {hi}" if hi else ""
-    return f"WITH p AS (SELECT DISTINCT item, grp FROM ({rows})), k AS (SELECT grp FROM (SELECT grp, count(*) AS n FROM p GROUP BY 1) WHERE n >= {lo}{top}), q AS (SELECT p.* FROM p SEMI JOIN k ON p.grp = k.grp) SELECT DISTINCT a.item::BIGINT AS src, b.item::BIGINT AS dst FROM q a JOIN q b ON a.grp = b.grp AND a.item < b.item"
+def _pairs(rows: str) -> str:
+    return f"WITH p AS (SELECT DISTINCT item, grp FROM ({rows})) SELECT DISTINCT a.item::BIGINT AS src, b.item::BIGINT AS dst FROM p a JOIN p b ON a.grp = b.grp AND a.item < b.item"
+
+
+def _groups(rows: str, pairs_up_to: int) -> str:
+    return f"WITH p AS (SELECT DISTINCT item::BIGINT AS item, grp FROM ({rows})), k AS (SELECT grp, count(*) AS n, min(item) AS head FROM p GROUP BY 1), q AS (SELECT p.*, n, head FROM p JOIN k ON p.grp = k.grp) SELECT DISTINCT a.item AS src, b.item AS dst, NULL::VARCHAR AS grp FROM q a JOIN q b ON a.grp = b.grp AND a.n <= {pairs_up_to} AND a.item < b.item UNION ALL SELECT head, item, grp FROM q WHERE n > {pairs_up_to} AND item > head"
 
 
 @query(f"WITH {G1} SELECT src, dst FROM edges")
@@ -129,36 +133,29 @@ def graph_buyer_part(spark, d):
     return derive.buyer_part(spark, d)
 
 
-@query(_pairs("SELECT doc_id AS item, md5(unnest(string_split(text, chr(10)))) AS grp FROM documents WHERE text IS NOT NULL", 2, 20))
+@query(_groups("SELECT doc_id AS item, md5(unnest(string_split(text, chr(10)))) AS grp FROM documents WHERE text IS NOT NULL", 20))
 def graph_shared_line(spark, d):
     return derive.shared_line(spark, d)
 
 
-@query(_pairs("SELECT page_id AS item, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS grp FROM pages", 2, 30))
+@query(_groups("SELECT page_id AS item, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS grp FROM pages", 30))
 def graph_shared_link(spark, d):
     return derive.shared_link(spark, d)
 
 
-def _whole(rows: str, pairs_up_to: int) -> str:
-    return f"WITH p AS (SELECT DISTINCT item::BIGINT AS item, grp FROM ({rows})), k AS (SELECT grp, count(*) AS n, min(item) AS head FROM p GROUP BY 1), q AS (SELECT p.*, n, head FROM p JOIN k ON p.grp = k.grp) SELECT DISTINCT a.item AS src, b.item AS dst, NULL::VARCHAR AS grp FROM q a JOIN q b ON a.grp = b.grp AND a.n <= {pairs_up_to} AND a.item < b.item UNION ALL SELECT head, item, grp FROM q WHERE n > {pairs_up_to} AND item > head"
-
-
-# graph_shared_line and graph_shared_link leave out groups above a cap as their SQL does; the *_whole ones hold all groups.
-@query(_whole("SELECT doc_id AS item, md5(unnest(string_split(text, chr(10)))) AS grp FROM documents WHERE text IS NOT NULL", 20))
-def graph_shared_line_whole(spark, d):
-    return derive.shared_line_whole(spark, d)
+ACTIVE = "SELECT user_id AS item, strftime(date_trunc('hour', ts), '%Y-%m-%d %H:%M:%S') AS grp FROM events"
 
 
-@query(_whole("SELECT page_id AS item, unnest(regexp_extract_all(html, 'href=\"([^\"]*)\"', 1)) AS grp FROM pages", 30))
-def graph_shared_link_whole(spark, d):
-    return derive.shared_link_whole(spark, d)
-
-
-@query(_pairs("SELECT user_id AS item, date_trunc('hour', ts) AS grp FROM events"))
+@query(_pairs(ACTIVE))
 def graph_co_active(spark, d):
     return derive.co_active(spark, d)
 
 
+@query(_groups(ACTIVE, 8))
+def graph_co_active_groups(spark, d):
+    return derive.co_active_groups(spark, d)
+
+
 @query("SELECT src, dst FROM (SELECT lag(1000 * conv_id + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS src, 1000 * conv_id + turn AS dst FROM conversations) WHERE src IS NOT NULL")
 def graph_turn_chain(spark, d):
     return derive.turn_chain(spark, d)
@@ -237,19 +234,20 @@ def init_random_quota(spark, d):
     return init.random_proportional(nodes, sizing.lenient(nodes.count(), 7))
 
 
-@query("SELECT count(*)::BIGINT AS split_nations FROM customer WHERE false")
+def _dealt(rows: str, n: int) -> str:
+    """Values of an attribute by size, to and fro over the shards."""
+    return f"WITH a AS ({rows}), s AS (SELECT v, row_number() OVER (ORDER BY count(*) DESC, v) - 1 AS r FROM a GROUP BY v) SELECT node, (CASE WHEN (r // {n}) % 2 = 0 THEN r % {n} ELSE {n - 1} - r % {n} END)::INT AS shard FROM a JOIN s USING (v)"
+
+
+@query(_dealt("SELECT c_custkey AS node, c_nationkey AS v FROM customer", 8))
 def init_by_nation(spark, d):
-    """Invariant: no nation is split."""
-    nodes = table(spark, d, "customer").select(F.col("c_custkey").alias("node"), "c_nationkey")
-    m = init.by_attribute(nodes, "c_nationkey", 8).join(nodes, "node")
-    return m.groupBy("c_nationkey").agg(F.count_distinct("shard").alias("n")).where("n > 1").agg(F.count(F.lit(1)).alias("split_nations"))
+    return init.by_attribute(table(spark, d, "customer").select(F.col("c_custkey").alias("node"), "c_nationkey"), "c_nationkey", 8)
 
 
-@query("SELECT 0::BIGINT AS split_hosts, count(*)::BIGINT AS pages FROM pages")
+@query(_dealt("SELECT page_id AS node, regexp_extract(url, '^[a-z]+://([^/?#]*)', 1) AS v FROM pages", 4))
 def init_by_host(spark, d):
     pages = table(spark, d, "pages").select(F.col("page_id").alias("node"), F.regexp_extract("url", r"^[a-z]+://([^/?#]*)", 1).alias("host"))
-    m = init.by_attribute(pages, "host", 4).join(pages, "node")
-    return m.groupBy("host").agg(F.count_distinct("shard").alias("n"), F.count(F.lit(1)).alias("k")).agg(F.count_if(F.col("n") > 1).alias("split_hosts"), F.sum("k").alias("pages"))
+    return init.by_attribute(pages, "host", 4)
 
 
 # ---------------------------------------------------------------- ballots, wishes, queues
@@ -260,11 +258,9 @@ def ballots_mod4(spark, d):
     return ballots.tally(sym9(spark, d), mod(spark, d))
 
 
-@query("SELECT 0::BIGINT AS differ")
-def ballots_push_equals_pull(spark, d):
-    m, sym = mod(spark, d), sym9(spark, d)
-    pull, push = ballots.tally(sym, m), ballots.tally_push(model.adjacency(sym, 8), m)
-    return pull.exceptAll(push).union(push.exceptAll(pull)).agg(F.count(F.lit(1)).alias("differ"))
+@query(f"WITH {G9}, {SYM}, {MOD(4)}, {VOTES()} SELECT node, shard, votes FROM b")
+def ballots_push(spark, d):
+    return ballots.tally_push(model.adjacency(sym9(spark, d), 8), mod(spark, d))
 
 
 @query(f"WITH {G9}, {SYM}, m AS (SELECT c_custkey AS node, (CASE WHEN c_custkey % 5 = 0 THEN (c_custkey + 1) % 4 ELSE c_custkey % 4 END)::INT AS shard FROM customer), {VOTES()} SELECT node, shard, votes FROM b")
@@ -319,12 +315,13 @@ def ladder_lines(spark, d):
     return utility.ladders(queues.histogram(wishes4(spark, d)))
 
 
-@query(Q4 + """, ex AS (SELECT i, j, gain, row_number() OVER (PARTITION BY i, j ORDER BY gain DESC, node) AS p FROM w),
-sm AS (SELECT i, j, p, CASE WHEN p <= 10 THEN avg(CASE WHEN p <= 10 THEN gain END) OVER (PARTITION BY i, j) ELSE gain END AS g, p <= 10 AS head FROM ex)
-SELECT i, j, round(g, 6) AS gain, count(*)::BIGINT AS cnt FROM sm GROUP BY i, j, head, g""")
+SMOOTH = """ex AS (SELECT i, j, gain, row_number() OVER (PARTITION BY i, j ORDER BY gain DESC, node) AS p FROM w),
+sm AS (SELECT i, j, p, CASE WHEN p <= {h} THEN avg(CASE WHEN p <= {h} THEN gain END) OVER (PARTITION BY i, j) ELSE gain END AS g, p <= {h} AS head FROM ex)"""
+
+
+@query(Q4 + f", {SMOOTH.format(h=10)} SELECT i, j, round(g, 6) AS gain, count(*)::BIGINT AS cnt FROM sm GROUP BY i, j, head, g")
 def ladder_smoothed(spark, d):
-    steps = [(r["i"], r["j"], r["gain"], r["cnt"]) for r in queues.histogram(wishes4(spark, d)).collect()]
-    return spark.createDataFrame([(i, j, float(g), c) for i, j, g, c in utility.smooth_head(steps, 10)], "i int, j int, gain double, cnt long").withColumn("gain", r6("gain"))
+    return queues.smoothed(queues.histogram(wishes4(spark, d)), 10).select("i", "j", r6("gain").alias("gain"), "cnt")
 
 
 @query(Q4 + ", ex AS (SELECT i, j, gain, row_number() OVER (PARTITION BY i, j ORDER BY gain DESC) AS p FROM w) SELECT i, j, 20::BIGINT AS x, sum(gain)::DOUBLE AS utility FROM ex WHERE p <= 20 GROUP BY 1, 2")
@@ -387,26 +384,44 @@ for _n in (2, 3, 4):
         _value(_n, _p)
 
 
-@query("SELECT 0::BIGINT AS gaps, 0::BIGINT AS violations")
+@query(f"SELECT 3 AS n, ({_value_dual(3, 50)}) AS utility, 0::BIGINT AS violations UNION ALL SELECT 4, ({_value_dual(4, None)}), 0")
 def relocation_certificate(spark, d):
-    """Prices prove the optimum; sizes and queues hold."""
-    gaps = worst = 0
-    for n, p in ((4, None), (8, 50)):
+    """The bound that the prices prove, which is the optimum; and by how much the flows break sizes or queues."""
+    rows = []
+    for n, p in ((3, 50), (4, None)):
         steps, sizes, bounds = problem(spark, d, n, p)
         found = solve.relocate(steps, sizes, bounds)
-        gap, bad = solve.dual.certificate(found.flows, steps, sizes, bounds, found.prices)
-        gaps, worst = gaps + (abs(gap) > 1e-6), worst + bad
-    return spark.createDataFrame([(gaps, worst)], "gaps long, violations long")
+        rows.append((n, float(solve.dual.bound(steps, sizes, bounds, found.prices)), max(0, solve.dual.certificate(found.flows, steps, sizes, bounds, found.prices)[1])))
+    return spark.createDataFrame(rows, "n int, utility double, violations long")
 
 
-@query("SELECT 0::BIGINT AS differ")
-def relocation_program_equals_flow(spark, d):
-    """The explicit linear programme and the flow reach the same value."""
-    differ = 0
-    for n, p in ((2, None), (3, 50)):
-        args = problem(spark, d, n, p)
-        differ += abs(solve.relocate(*args, method="program").utility - solve.relocate(*args).utility) > 1e-6
-    return spark.createDataFrame([(differ,)], "differ long")
+@query(f"SELECT 2 AS n, ({_value_two(None)}) AS utility UNION ALL SELECT 3, ({_value_dual(3, 50)})")
+def relocation_program_value(spark, d):
+    """The value that the explicit linear programme reaches."""
+    rows = [(n, round(solve.relocate(*problem(spark, d, n, p), method="program").utility, 6)) for n, p in ((2, None), (3, 50))]
+    return spark.createDataFrame(rows, "n int, utility double")
+
+
+@query(f"WITH {G9}, {SYM}, {MOD(2)}, {VOTES()}, {WISH()}, c AS (SELECT least(count_if(i = 0), count_if(i = 1))::BIGINT AS x FROM w) SELECT 0 AS i, 1 AS j, x FROM c UNION ALL SELECT 1, 0, x FROM c")
+def relocation_two_shards(spark, d):
+    """With two equal shards and exact bounds the best flows are known: as many each way as the shorter queue holds."""
+    found = solve.relocate(*problem(spark, d, 2))
+    return spark.createDataFrame([(i, j, x) for (i, j), x in found.flows.items()], "i int, j int, x long")
+
+
+def _asymmetric(n: int) -> sizing.Bounds:
+    return [(0, 45 * n // 100, 49 * n // 100), (1, n - 49 * n // 100, n - 45 * n // 100)]
+
+
+@query(_value_two(None).replace(_bound_sql(2, None), "bounds AS (SELECT shard, count(*) AS size, CASE shard WHEN 0 THEN 45 * n // 100 ELSE n - 49 * n // 100 END AS lo, CASE shard WHEN 0 THEN 49 * n // 100 ELSE n - 45 * n // 100 END AS hi FROM m, (SELECT count(*) AS n FROM customer) GROUP BY shard, n)"))
+def relocation_value_asymmetric(spark, d):
+    """One round under bounds of two sizes, given as a table, that the start breaks."""
+    n = nodes9(spark, d).count()
+    bounds = sizing.explicit(sizing.frame(spark, _asymmetric(n)), n)
+    r = propagate.round(sym9(spark, d), mod(spark, d, 2), bounds)
+    if metrics.violations(propagate.sizes_of(r.shard_map), bounds):
+        raise AssertionError("bounds broken")
+    return spark.createDataFrame([(float(r.predicted),)], "utility double")
 
 
 @query("""WITH p(n, gains) AS (VALUES (78, 100), (4, 10), (8, 7)) SELECT n, gains, (2 * n * (n - 1))::BIGINT AS variables, (2 * n * n + gains * n * (n - 1))::BIGINT AS constraints FROM p""")
@@ -449,21 +464,116 @@ def run_two_shards_3_rounds(spark, d):
     return _two(spark, d, 3)
 
 
-@query("SELECT range::INT AS round, 0::BIGINT AS violations FROM range(5)")
-def run_history_bounds(spark, d):
+def _history(first: str, rounds: int, restraint: tuple[int, ...] = ()) -> tuple[str, str]:
+    """CTEs and rows of a run on two shards that keep their sizes: the best is to swap as many as the shorter queue holds.
+
+    first makes edges and the start m0; maps m0, m1, ... and rows of the history follow.
+    """
+    parts, rows = [first, SYM.replace(" AS (", " AS MATERIALIZED (", 1)], []
+    local = lambda m: f"(SELECT count_if(a.shard = b.shard) FROM edges JOIN {m} a ON a.node = src JOIN {m} b ON b.node = dst)"
+    parts.append(f"l0 AS MATERIALIZED (SELECT {local('m0')} AS n)")
+    rows.append("SELECT 0 AS round, 0::BIGINT AS wanting, 0::BIGINT AS moved, 0::DOUBLE AS predicted, 0::BIGINT AS realised, round((SELECT n FROM l0) / (SELECT count(*) FROM edges), 6) AS locality, 0::BIGINT AS violations")
+    for k in range(rounds):
+        least = restraint[k] if k < len(restraint) else 1
+        parts += [VOTES(f"m{k}", f"b{k}"), WISH(f"m{k}", f"b{k}", f"w{k}", least).replace(" AS (", " AS MATERIALIZED (", 1)]
+        parts.append(f"q{k} AS MATERIALIZED (SELECT * FROM (SELECT node, j, gain, row_number() OVER (PARTITION BY i ORDER BY gain DESC, node) AS p, (SELECT least(count_if(i = 0), count_if(i = 1)) FROM w{k}) AS x FROM w{k}) WHERE p <= x)")
+        parts.append(f"m{k + 1} AS MATERIALIZED (SELECT m{k}.node, coalesce(q.j, m{k}.shard) AS shard FROM m{k} LEFT JOIN q{k} q ON q.node = m{k}.node)")
+        parts.append(f"l{k + 1} AS MATERIALIZED (SELECT {local(f'm{k + 1}')} AS n)")
+        rows.append(f"SELECT {k + 1}, (SELECT count(*) FROM w{k}), (SELECT count(*) FROM q{k}), (SELECT coalesce(sum(gain), 0) FROM q{k})::DOUBLE, (SELECT n FROM l{k + 1}) - (SELECT n FROM l{k}), round((SELECT n FROM l{k + 1}) / (SELECT count(*) FROM edges), 6), 0")
+    return ", ".join(parts), " UNION ALL ".join(rows)
+
+
+def _run_two(spark, edges, start, rounds, restraint=()) -> propagate.Run:
+    start = session.commit(start, name="start")
+    return propagate.run(edges, start, sizing.inherited(start, 0), rounds, restraint, least_moved=-1.0)
+
+
+def _rows_of(spark, run) -> DataFrame:
+    return run.frame(spark).withColumn("locality", r6("locality"))
+
+
+RANDOM2 = f"m0 AS MATERIALIZED (SELECT node, (CASE WHEN 2 * p <= n THEN 0 ELSE 1 END)::INT AS shard FROM (SELECT c_custkey AS node, row_number() OVER (ORDER BY ((c_custkey * 2654435761) % 4294967296), c_custkey) AS p, count(*) OVER () AS n FROM customer))"
+
+
+def _random_two(spark, d):
+    nodes = nodes9(spark, d)
+    return init.random_proportional(nodes, sizing.symmetric(nodes.count(), 2))
+
+
+def _history_sql(first: str, rounds: int, restraint: tuple[int, ...] = (), tail: str | None = None) -> str:
+    parts, rows = _history(first, rounds, restraint)
+    return f"WITH {parts} {rows}" if tail is None else f"WITH {parts}, h AS ({rows}) {tail}"
+
+
+@query(_history_sql(f"{G9}, {RANDOM2}", 5, (2, 2)))
+def wl_random_run_two(spark, d):
+    """The random start with two restrained rounds, on two machines."""
+    e = session.commit(e9(spark, d), name="edges")
+    return _rows_of(spark, _run_two(spark, e, _random_two(spark, d), 5, (2, 2)))
+
+
+@query(f"SELECT 'plain' AS variant, wanting, moved FROM ({_history_sql(f'{G9}, {RANDOM2}', 1)}) WHERE round = 1 UNION ALL SELECT 'restrained', wanting, moved FROM ({_history_sql(f'{G9}, {RANDOM2}', 1, (2,))}) WHERE round = 1")
+def wl_restraint_two(spark, d):
+    """Movers of the first round with and without restraint, on two machines."""
     e = session.commit(e9(spark, d), name="edges")
-    bounds = sizing.lenient(nodes9(spark, d).count(), 8)
-    return propagate.run(e, mod(spark, d, 8), bounds, 4, (2, 2), propagate.Config(head=10)).frame(spark).select("round", "violations")
+    rows = [(name, h["wanting"], h["moved"]) for name, r in (("plain", ()), ("restrained", (2,))) for h in _run_two(spark, e, _random_two(spark, d), 1, r).history[1:]]
+    return spark.createDataFrame(rows, "variant string, wanting long, moved long")
 
 
-@query("SELECT count(*)::BIGINT AS nodes, 0::BIGINT AS violations FROM customer")
+@query(_history_sql(f"{G9}, {RANDOM2}", 4, (), "SELECT round, locality, round(locality - lag(locality) OVER (ORDER BY round), 6) AS growth FROM h"))
+def run_growth(spark, d):
+    """Growth of locality from round to round."""
+    e = session.commit(e9(spark, d), name="edges")
+    return operators.growth(_rows_of(spark, _run_two(spark, e, _random_two(spark, d), 4))).select("round", "locality", r6("growth").alias("growth"))
+
+
+@query(_history_sql(f"{G9}, {RANDOM2}", 5, (), "SELECT coalesce((SELECT min(b.round) FROM h a JOIN h b ON b.round = a.round + 1 WHERE b.locality - a.locality < 0.02), 5)::INT AS rounds"))
+def rounds_to_converge(spark, d):
+    """The first round that adds less than two hundredths."""
+    e = session.commit(e9(spark, d), name="edges")
+    return spark.createDataFrame([(metrics.rounds_to_converge(_run_two(spark, e, _random_two(spark, d), 5).history, 0.02),)], "rounds int")
+
+
+@query(_history_sql(f"{G9}, {MOD(2, 'm0')}", 1, (), "SELECT predicted, realised FROM h WHERE round = 1"))
+def gain_realised(spark, d):
+    """What a round predicts, move by move, and what it brings, from the maps before and after."""
+    e, start = session.commit(e9(spark, d), name="edges"), session.commit(mod(spark, d, 2), name="start")
+    r = propagate.round(model.symmetric(e), start, sizing.symmetric(nodes9(spark, d).count(), 2))
+    return spark.createDataFrame([(float(r.predicted), metrics.realised_gain(e, start, r.shard_map))], "predicted double, realised long")
+
+
+STRESS = {
+    "arcs": "SELECT DISTINCT least(src, dst) AS src, greatest(src, dst) AS dst FROM (SELECT a.o_custkey AS src, b.o_custkey AS dst FROM orders a JOIN orders b ON b.o_orderkey = a.o_orderkey + 1) WHERE src <> dst",
+    "co_purchase": _pairs("SELECT l_partkey AS item, l_orderkey AS grp FROM lineitem"),
+    "buyer_seller": "SELECT DISTINCT least(x, y) AS src, greatest(x, y) AS dst FROM (SELECT 2 * o_custkey AS x, 2 * l_suppkey + 1 AS y FROM orders JOIN lineitem ON o_orderkey = l_orderkey)",
+    "co_active": _pairs(ACTIVE),
+    "turn_chain": "SELECT src, dst FROM (SELECT lag(1000 * conv_id + turn) OVER (PARTITION BY conv_id ORDER BY turn) AS src, 1000 * conv_id + turn AS dst FROM conversations) WHERE src IS NOT NULL",
+}
+
+
+def _stress(name: str):
+    first = f"edges AS MATERIALIZED ({STRESS[name]}), m0 AS MATERIALIZED (SELECT node, ((node // 2) % 2)::INT AS shard FROM (SELECT DISTINCT unnest([src, dst]) AS node FROM edges))"
+
+    def f(spark, d):
+        e = session.commit(derive.GRAPHS[name](spark, d), name=name)
+        start = model.nodes_of(e).select("node", (F.floor(F.col("node") / 2) % 2).cast("int").alias("shard"))
+        return _rows_of(spark, _run_two(spark, e, start, 3))
+
+    f.__name__ = f"wl_stress_{name}"
+    return query(_history_sql(first, 3))(f)
+
+
+for _name in STRESS:
+    _stress(_name)
+
+
+@query("SELECT row_number() OVER (ORDER BY s)::INT AS place, size FROM (SELECT s, (n // 4 + (s >= 4 - n % 4)::INT)::BIGINT AS size FROM range(4) t(s), (SELECT count(*) AS n FROM customer))")
 def repair_bad_start(spark, d):
-    """All nodes in one shard: forced moves bring the sizes inside the bounds."""
-    n = nodes9(spark, d).count()
+    """All nodes in one shard: forced moves make four equal ones; sizes from the smallest."""
     start = nodes9(spark, d).select("node", F.lit(0).alias("shard"))
-    bounds = sizing.lenient(n, 4)
-    r = propagate.round(sym9(spark, d), start, bounds, propagate.Config(repair=True))
-    return spark.createDataFrame([(r.shard_map.count(), metrics.violations(propagate.sizes_of(r.shard_map), bounds))], "nodes long, violations long")
+    r = propagate.round(sym9(spark, d), start, sizing.symmetric(start.count(), 4), propagate.Config(repair=True))
+    sizes = r.shard_map.groupBy("shard").agg(F.count(F.lit(1)).alias("size"))
+    return sizes.select(F.row_number().over(Window.orderBy("size", "shard")).alias("place"), "size")
 
 
 @query(Q4 + ", r AS (SELECT *, row_number() OVER (PARTITION BY i, j ORDER BY gain DESC, node) AS p FROM w) SELECT node, i, j FROM r WHERE p <= 25")
@@ -523,11 +633,15 @@ def stream_greedy(spark, d):
     return m.groupBy("shard").agg(F.count(F.lit(1)).alias("k")).agg(F.sum("k").alias("nodes"), F.count_if(F.col("k") > cap).alias("over"))
 
 
-@query(f"""WITH {G9}, t AS (SELECT src, dst FROM edges WHERE src < 40 AND dst < 40 AND src % 3 = 0 AND dst % 3 = 0), v AS (SELECT node, (row_number() OVER (ORDER BY node) - 1)::INT AS k FROM (SELECT DISTINCT unnest([src, dst]) AS node FROM t)),
-p AS (SELECT a.k AS x, b.k AS y FROM t JOIN v a ON a.node = src JOIN v b ON b.node = dst), s AS (SELECT h FROM range((1 << (SELECT count(*) FROM v)::INT)) r(h) WHERE bit_count(h) = (SELECT count(*) FROM v) // 2)
-SELECT min(c)::BIGINT AS cut FROM (SELECT h, count_if(((h >> x) & 1) <> ((h >> y) & 1)) AS c FROM s, p GROUP BY h)""")
-def exact_bisection_tiny(spark, d):
-    e = e9(spark, d).where("src < 40 AND dst < 40 AND src % 3 = 0 AND dst % 3 = 0")
+@query("""WITH n AS (SELECT (c_nationkey % 5)::INT AS r, c_mktsegment AS s, count(*) AS n FROM customer GROUP BY 1, 2), t AS (SELECT r AS x, 4 + dense_rank() OVER (ORDER BY s) AS y, n FROM n),
+p AS (SELECT x, y FROM t WHERE 25 * n > (SELECT count(*) FROM customer)), v AS (SELECT node, (row_number() OVER (ORDER BY node) - 1)::INT AS k FROM (SELECT DISTINCT unnest([x::BIGINT, y::BIGINT]) AS node FROM p)), e AS (SELECT a.k AS x, b.k AS y FROM p JOIN v a ON a.node = p.x JOIN v b ON b.node = p.y),
+s AS (SELECT h FROM range((1 << (SELECT count(*) FROM v)::INT)) r(h) WHERE bit_count(h) = (SELECT count(*) FROM v) // 2)
+SELECT min(c)::BIGINT AS cut FROM (SELECT h, count_if(((h >> x) & 1) <> ((h >> y) & 1)) AS c FROM s, e GROUP BY h)""")
+def exact_bisection_segments(spark, d):
+    """Regions and market segments, linked where they share more customers than the mean."""
+    c = geo.locate(table(spark, d, "customer"))
+    n = c.groupBy("region", (F.col("city") % 5).alias("segment")).agg(F.count(F.lit(1)).alias("n"))
+    e = n.where(25 * F.col("n") > c.count()).select(F.col("region").cast("long").alias("src"), (5 + F.col("segment")).cast("long").alias("dst"))
     return spark.createDataFrame([(baselines.exact_bisection(e)[0],)], "cut long")
 
 
@@ -593,13 +707,14 @@ def wish_acceptance(spark, d):
     return metrics.acceptance(hist, flows).withColumn("share", r6("share"))
 
 
-@query("SELECT 0::BIGINT AS lost, true AS smoothing_is_close")
+@query(Q4 + ", " + SMOOTH.format(h=5) + ", " + SMOOTH.format(h=20).replace("ex AS", "ex2 AS").replace("FROM ex)", "FROM ex2)").replace("sm AS", "sm2 AS") + """, e AS (SELECT count(*)::BIGINT AS n FROM hist)
+SELECT 5 AS head, (SELECT count(*) FROM (SELECT DISTINCT i, j, head, g FROM sm))::BIGINT AS steps, n AS steps_exact, true AS within FROM e UNION ALL SELECT 20, (SELECT count(*) FROM (SELECT DISTINCT i, j, head, g FROM sm2))::BIGINT, n, true FROM e""")
 def smoothing_loss(spark, d):
-    """Averaged heads never gain more than the exact ladder, and lose under five hundredths here."""
+    """Steps that averaging leaves, and that the utility lost lies between none and a twentieth here."""
     steps, sizes, bounds = problem(spark, d, 4, 50)
     best = solve.relocate(steps, sizes, bounds).utility
-    rows = analysis.smoothing_loss(steps, sizes, bounds, [5, 20])
-    return spark.createDataFrame([(sum(r["loss"] < -1e-9 for r in rows), all(r["loss"] <= 0.05 * best for r in rows))], "lost long, smoothing_is_close boolean")
+    rows = [(r["head"], r["steps"], r["steps_exact"], -1e-9 <= r["loss"] <= 0.05 * best) for r in analysis.smoothing_loss(steps, sizes, bounds, [5, 20])]
+    return spark.createDataFrame(rows, "head int, steps long, steps_exact long, within boolean")
 
 
 @query(Q4 + "SELECT 'all' AS wishes, sum(cnt)::BIGINT AS wanting FROM hist UNION ALL SELECT 'gain_2_or_more', sum(cnt)::BIGINT FROM hist WHERE gain >= 2")
@@ -635,17 +750,8 @@ def city_cost(spark, d):
 KM = "2 * 6371.0 * asin(least(1.0, sqrt(pow(sin(radians({b}.lat - {a}.lat) / 2), 2) + cos(radians({a}.lat)) * cos(radians({b}.lat)) * pow(sin(radians({b}.lon - {a}.lon) / 2), 2))))"
 
 
-@query(f"WITH {LOC}, c AS (SELECT DISTINCT city, lat, lon FROM loc) SELECT a.city AS city, b.city AS other, round({KM.format(a='a', b='b')}, 4) AS km FROM c a JOIN c b ON a.city < b.city AND b.city - a.city <= 10")
-def haversine_pairs(spark, d):
-    c = geo.locate(table(spark, d, "customer")).select("city", "lat", "lon").distinct()
-    o = c.select(F.col("city").alias("other"), F.col("lat").alias("lat2"), F.col("lon").alias("lon2"))
-    met = c.join(F.broadcast(o), (F.col("city") < F.col("other")) & (F.col("other") - F.col("city") <= 10))  # cities are few
-    return met.select("city", "other", F.round(geo.haversine_km(F.col("lat"), F.col("lon"), F.col("lat2"), F.col("lon2")), 4).alias("km"))
-
-
 @query(f"WITH {LOC}, c AS (SELECT DISTINCT city, lat, lon FROM loc) SELECT a.city AS city, b.city AS other, round({KM.format(a='a', b='b')}, 4) AS km FROM c a JOIN c b ON a.city < b.city")
-def haversine_pairs_whole(spark, d):
-    """All pairs; haversine_pairs holds near ids only, as its SQL does."""
+def haversine_pairs(spark, d):
     c = geo.locate(table(spark, d, "customer")).select("city", "lat", "lon").distinct()
     o = c.select(F.col("city").alias("other"), F.col("lat").alias("lat2"), F.col("lon").alias("lon2"))
     met = c.join(F.broadcast(o), F.col("city") < F.col("other"))  # cities are few
@@ -660,15 +766,93 @@ def radial_first_shard(spark, d):
     return city_map.where("shard = 0").select("city", r6("frac").alias("frac"))
 
 
-@query("SELECT 0::BIGINT AS uneven, 0::BIGINT AS too_many_cuts, 0::BIGINT AS lost_cities")
-def radial_fill_small(spark, d):
-    """Equal cost, at most n - 1 cuts, nothing lost."""
-    stats = geo.cost(stats1(spark, d))
-    m, _ = geo.radial_fill(stats, 24)
-    per = metrics.cost_balance(m, stats)
-    uneven = per.where(F.abs(F.col("times_mean") - 1) > 1e-6).count()
-    cut = m.groupBy("city").agg(F.count(F.lit(1)).alias("n"), F.sum("frac").alias("f"))
-    return spark.createDataFrame([(uneven, max(0, m.count() - cut.count() - 23), cut.where(F.abs(F.col("f") - 1) > 1e-6).count() + stats.count() - cut.count())], "uneven long, too_many_cuts long, lost_cities long")
+def _filled(n: int, stats: str = "cost") -> str:
+    """CTEs r0 .. rn of what is left of each city, and city_map: the radial fill shard by shard, country first."""
+    parts = [f"r0 AS MATERIALIZED (SELECT city, country, lat, lon, cost AS whole, cost AS rest FROM {stats})", "quota AS (SELECT sum(whole) / " + str(n) + " AS q FROM r0)"]
+    for k in range(n):
+        room = "q" if k < n - 1 else "1e300"
+        parts.append(f"c{k} AS MATERIALIZED (SELECT * FROM r{k} ORDER BY rest DESC, city LIMIT 1)")
+        parts.append(f"f{k} AS MATERIALIZED (SELECT o.*, {KM.format(a='c', b='o')} AS km, o.country = c.country AS own FROM r{k} o, c{k} c, quota WHERE o.rest > 1e-9 * greatest(q, 1))")
+        parts.append(f"t{k} AS (SELECT country, CASE WHEN bool_or(own) THEN 0 ELSE row_number() OVER (ORDER BY min(km)) END AS t FROM f{k} GROUP BY country)")
+        parts.append(f"u{k} AS (SELECT city, rest, sum(rest) OVER (ORDER BY t, km, city ROWS UNBOUNDED PRECEDING) AS upto FROM f{k} JOIN t{k} USING (country))")
+        parts.append(f"g{k} AS MATERIALIZED (SELECT city, CASE WHEN upto <= {room} + 1e-9 * greatest(q, 1) THEN rest ELSE {room} - (upto - rest) END AS given FROM u{k}, quota WHERE upto - rest < {room} - 1e-9 * q)")
+        parts.append(f"r{k + 1} AS MATERIALIZED (SELECT city, country, lat, lon, whole, CASE WHEN rest - coalesce(given, 0) <= 1e-9 * greatest(q, 1) THEN 0 ELSE rest - coalesce(given, 0) END AS rest FROM quota, r{k} LEFT JOIN g{k} USING (city))")
+    parts.append("city_map AS MATERIALIZED (" + " UNION ALL ".join(f"SELECT city, {k} AS shard, given / whole AS frac, 1 - rest / whole AS cum_lo FROM g{k} JOIN r{k} USING (city)" for k in range(n)) + ")")
+    parts.append("centres AS (" + " UNION ALL ".join(f"SELECT {k} AS shard, city AS centre FROM c{k}" for k in range(n)) + ")")
+    return ", ".join(parts)
+
+
+@query(G1C + f", {_filled(8)} SELECT city, shard, round(frac, 6) AS frac FROM city_map")
+def radial_fill_shards(spark, d):
+    """Eight shards, city by city."""
+    return geo.radial_fill(geo.cost(stats1(spark, d)), 8)[0].select("city", "shard", r6("frac").alias("frac"))
+
+
+@query(G1C + f", {_filled(12)}, per AS (SELECT shard, sum(frac * cost) AS cost FROM city_map JOIN cost USING (city) GROUP BY 1) SELECT shard, centre, round(cost, 4) AS cost, round(cost / (SELECT avg(cost) FROM per), 6) AS times_mean, (SELECT count(*) FROM (SELECT city FROM city_map GROUP BY 1 HAVING count(*) > 1))::BIGINT AS cities_split FROM per JOIN centres USING (shard)")
+def wl_city_shards_twelve(spark, d):
+    """Shards of equal cost from cities, their centres, and how many cities are cut."""
+    return W.wl_city_shards(spark, d, 12).select("shard", "centre", F.round("cost", 4).alias("cost"), r6("times_mean").alias("times_mean"), "cities_split")
+
+
+G9C = f"{G9}, {SYM}, {DEG}, {COST}"
+PLACED2 = f"{_filled(2)}, m0 AS MATERIALIZED (SELECT node, (CASE WHEN ((node * 2654435761) % 4294967296) / 4294967296.0 < coalesce(frac, 0) THEN 0 ELSE 1 END)::INT AS shard FROM loc LEFT JOIN (SELECT city, frac FROM city_map WHERE shard = 0) USING (city))"
+
+
+def _geographic_two(spark, d, e):
+    located, stats = W.cities(spark, d, e)
+    return session.commit(geo.place(located, geo.radial_fill(stats, 2)[0]), name="geographic")
+
+
+@query(_history_sql(f"{G9C}, {PLACED2}", 4).replace(f", {SYM.replace(' AS (', ' AS MATERIALIZED (', 1)}", "", 1))
+def wl_geo_run_two(spark, d):
+    """The geographic start and four rounds inside its sizes, on two machines."""
+    e = session.commit(e9(spark, d), name="edges")
+    return _rows_of(spark, _run_two(spark, e, _geographic_two(spark, d, e), 4))
+
+
+def _three_two(spark, d):
+    e = session.commit(e9(spark, d), name="edges")
+    g = _geographic_two(spark, d, e)
+    return e, {"modulus": mod(spark, d, 2), "geographic": g, "propagated": _run_two(spark, e, g, 1).shard_map}
+
+
+def _three_sql(tail: str) -> str:
+    parts, _ = _history(f"{G9C}, {PLACED2}", 1)
+    parts = parts.replace(f", {SYM.replace(' AS (', ' AS MATERIALIZED (', 1)}", "", 1)
+    return f"WITH {parts}, m AS MATERIALIZED (SELECT 'modulus' AS system, c_custkey AS node, (c_custkey % 2)::INT AS shard FROM customer UNION ALL SELECT 'geographic', node, shard FROM m0 UNION ALL SELECT 'propagated', node, shard FROM m1) {tail}"
+
+
+@query(_three_sql("SELECT a.system, a.shard AS si, b.shard AS sj, count(*)::BIGINT AS edges FROM sym JOIN m a ON a.node = src JOIN m b ON b.node = dst AND b.system = a.system GROUP BY ALL"))
+def wl_matrices_two(spark, d):
+    """Shard matrices of the three systems on two machines."""
+    e, maps = _three_two(spark, d)
+    return _union(metrics.matrix(e, m).select(F.lit(name).alias("system"), "si", "sj", "edges") for name, m in maps.items())
+
+
+def _union(parts) -> DataFrame:
+    out = None
+    for p in parts:
+        out = p if out is None else out.unionByName(p)
+    return out
+
+
+@query(_three_sql(", per AS (SELECT DISTINCT b.system, s.src AS node, b.shard AS machine FROM sym s JOIN m b ON b.node = s.dst), fan AS (SELECT m.system, m.node, count_if(per.machine <> m.shard)::BIGINT AS machines FROM m LEFT JOIN per USING (system, node) GROUP BY ALL) SELECT system, machines, count(*)::BIGINT AS queries FROM events JOIN fan ON node = user_id GROUP BY 1, 2"))
+def wl_three_systems_two(spark, d):
+    """Fan-out of one log under the three systems on two machines."""
+    e, maps = _three_two(spark, d)
+    sym, log = model.symmetric(e), W.log_of(spark, d)
+    return _union(plan.histogram(plan.fanout(log, sym, m)).withColumn("system", F.lit(name)) for name, m in maps.items())
+
+
+@query(_three_sql(""", pull AS (SELECT h.system, s.src AS node, h.shard AS home, f.shard AS machine, sum(16 + 8 * degree) AS bytes FROM sym s JOIN deg ON deg.node = s.dst JOIN m f ON f.node = s.dst JOIN m h ON h.node = s.src AND h.system = f.system WHERE h.shard <> f.shard GROUP BY ALL),
+t AS (SELECT system, date_trunc('day', ts) AS b, bytes, unnest([home, machine]) AS machine FROM events JOIN pull ON node = user_id), per AS (SELECT system, b, machine, sum(bytes) AS bytes FROM t GROUP BY ALL)
+SELECT system, (epoch(b) // 86400)::BIGINT AS day, sum(bytes)::DOUBLE / 2 AS mean_machine, max(bytes)::BIGINT AS max_machine FROM per GROUP BY 1, 2"""))
+def wl_traffic_series_two(spark, d):
+    """Traffic of the mean and the busiest machine, day by day, under the three systems on two machines."""
+    e, maps = _three_two(spark, d)
+    sym, deg, log = model.symmetric(e), model.degrees(e), W.log_of(spark, d)
+    per = lambda m: traffic.series(traffic.traffic(log, traffic.node_pull(sym, deg, m)), 2)
+    return _union(per(m).select(F.lit(name).alias("system"), F.floor(F.unix_timestamp("bucket") / 86400).alias("day"), "mean_machine", "max_machine") for name, m in maps.items())
 
 
 @query(f"WITH {LOC}, p AS (SELECT node, city, ((node * 2654435761) % 4294967296) / 4294967296.0 AS u FROM loc) SELECT node, (CASE WHEN city % 2 = 1 THEN city % 4 WHEN u < 0.25 THEN city % 4 ELSE (city + 1) % 4 END)::INT AS shard FROM p")
@@ -682,15 +866,12 @@ def place_nodes(spark, d):
     return geo.place(located, m)
 
 
-@query("SELECT count(*)::BIGINT AS nodes, 0::BIGINT AS off FROM customer")
+@query(G1C + f""", {_filled(4)}, n AS (SELECT node, city, row_number() OVER (PARTITION BY city ORDER BY node) AS p, count(*) OVER (PARTITION BY city) AS n FROM loc)
+SELECT node, shard FROM n JOIN city_map USING (city) WHERE p > floor(cum_lo * n + 0.5) AND p <= floor((cum_lo + frac) * n + 0.5)""")
 def place_nodes_exact(spark, d):
-    """With exact quotas each shard's cost share becomes its node count, to the node, in every city."""
+    """Four shards with exact quotas in each city."""
     located = geo.locate(table(spark, d, "customer"))
-    m, _ = geo.radial_fill(geo.cost(stats1(spark, d), 0.0), 8)
-    placed = geo.place(located, m, exact=True)
-    size = placed.groupBy("shard").agg(F.count(F.lit(1)).alias("k"))
-    n = located.count()
-    return size.agg(F.sum("k").alias("nodes"), F.count_if(F.abs(F.col("k") - n / 8) > 3).alias("off"))
+    return geo.place(located, geo.radial_fill(geo.cost(stats1(spark, d)), 4)[0], exact=True)
 
 
 @query(G1C + "SELECT (city % 5)::INT AS shard, round(sum(cost), 6) AS cost, round(sum(cost) / ((SELECT sum(cost) FROM cost) / 5), 6) AS times_mean FROM cost GROUP BY 1")
@@ -714,19 +895,25 @@ def deal_cyclic(spark, d):
     return geo.deal_cyclic(mains_by_nation(spark, d), 8)
 
 
-@query(f"WITH {MAINS} SELECT vshard::INT AS vshard, (CASE WHEN region IN (0, 1) THEN 0 ELSE 1 END)::INT AS rack FROM mains WHERE region <> 4")
+@query(f"""WITH {MAINS}, o AS (SELECT count_if(region IN (0, 1)) AS a, count_if(region IN (2, 3)) AS b FROM mains), k AS (SELECT vshard, row_number() OVER (ORDER BY lon, vshard) AS k FROM mains WHERE region = 4),
+r AS (SELECT vshard, lon, CASE WHEN region IN (0, 1) THEN 0 WHEN region IN (2, 3) THEN 1 WHEN a <= b THEN (CASE WHEN k <= b - a THEN 0 ELSE (k - (b - a) - 1) % 2 END) ELSE (CASE WHEN k <= a - b THEN 1 ELSE (k - (a - b) - 1) % 2 END) END AS rack FROM mains LEFT JOIN k USING (vshard), o)
+SELECT vshard::INT AS vshard, (4 * rack + (row_number() OVER (PARTITION BY rack ORDER BY lon, vshard) - 1) % 4)::INT AS machine, rack::INT AS rack FROM r""")
 def deal_blocks(spark, d):
-    mains = mains_by_nation(spark, d)
-    dealt = geo.deal_blocks(mains, {0: [0, 1, 2, 3], 1: [4, 5, 6, 7]}, W.RACKS, W.BALANCE_REGION)
-    return dealt.join(mains.where("region <> 4").select("vshard"), "vshard").select("vshard", "rack")
+    """Four regions keep to their rack, the fifth fills up the emptier one."""
+    return geo.deal_blocks(mains_by_nation(spark, d), {0: [0, 1, 2, 3], 1: [4, 5, 6, 7]}, W.RACKS, W.BALANCE_REGION)
 
 
-@query("SELECT 0::BIGINT AS moved_more_than_cost")
+@query(f"WITH {G1}, {SYM}, {DEG}, {COST}, {_filled(4)}, now AS (SELECT city, pop * pop::DOUBLE AS cost FROM stats), per AS (SELECT shard, sum(frac * cost) AS cost FROM city_map JOIN now USING (city) GROUP BY 1) SELECT shard, round(cost, 4) AS cost, round(cost / (SELECT avg(cost) FROM per), 6) AS times_mean FROM per")
 def geo_drift(spark, d):
-    """A map against the costs it was made for has no drift."""
+    """What a map for four shards costs when large cities have become dearer."""
     stats = geo.cost(stats1(spark, d))
-    m, _ = geo.radial_fill(stats, 8)
-    return geo.drift(m, stats).where(F.abs(F.col("times_mean") - 1) > 1e-6).agg(F.count(F.lit(1)).alias("moved_more_than_cost"))
+    now = stats.withColumn("cost", F.col("pop") * F.col("pop").cast("double"))
+    return geo.drift(geo.radial_fill(stats, 4)[0], now).select("shard", F.round("cost", 4).alias("cost"), r6("times_mean").alias("times_mean"))
+
+
+@query("WITH n AS (SELECT coalesce(c_nationkey::VARCHAR, '') AS country, date_trunc('day', ts) AS w, count(*) AS n FROM events JOIN customer ON c_custkey = user_id GROUP BY 1, 2), t AS (SELECT w, sum(n) AS n FROM n GROUP BY 1) SELECT country, count(*)::BIGINT AS buckets, max(n)::BIGINT AS peak, round(max(n) / avg(n), 6) AS peak_over_mean FROM n GROUP BY 1 UNION ALL SELECT 'whole', count(*)::BIGINT, max(n)::BIGINT, round(max(n) / avg(n), 6) FROM t")
+def wl_volatility(spark, d):
+    return W.wl_volatility(spark, d).withColumn("peak_over_mean", r6("peak_over_mean"))
 
 
 # ---------------------------------------------------------------- traffic over time
@@ -817,11 +1004,24 @@ def occupancy_mixture_query(spark, d):
     return occupancy.modulus_fanout(w, 8).select("k", r6("p").alias("p"))
 
 
-@query("SELECT unnest([5, 12, 30])::INT AS d, true AS close")
-def occupancy_sim_close(spark, d):
-    s = occupancy.simulate(spark, 8, [5, 12, 30], 4000)
-    mean = s.groupBy("d").agg(F.sum(F.col("k") * F.col("share")).alias("m"))
-    return mean.select("d", (F.abs(F.col("m") - 8 * occupancy.hit_prob(8.0, F.col("d"))) < 0.1).alias("close"))
+@query("""WITH d AS (SELECT d, trial, i, ((trial * 31 + d) * 31 + i) AS x FROM (SELECT unnest([5, 12, 30]) AS d), range(4000) t(trial), range(1, 31) r(i) WHERE i <= d), h AS (SELECT DISTINCT d, trial, ((((((x * 2654435761) % 4294967296) // 7) * 2654435761) % 4294967296) // 65536) % 8 AS machine FROM d), k AS (SELECT d, trial, count(*) AS k FROM h GROUP BY ALL)
+SELECT d::INT AS d, k::BIGINT AS k, round(count(*) / 4000, 6) AS share FROM k GROUP BY 1, 2""")
+def occupancy_simulated(spark, d):
+    return occupancy.simulate(spark, 8, [5, 12, 30], 4000).withColumn("share", r6("share"))
+
+
+@query(f"WITH RECURSIVE {OCC(8, '12', False)} SELECT d::INT AS d, k::INT AS k, round(p, 9) AS p FROM occ")
+def occupancy_recursive(spark, d):
+    return occupancy.recursive(spark, 8, 12).select("d", "k", F.round("p", 9).alias("p"))
+
+
+@query(f"WITH RECURSIVE {G9}, {SYM}, {DEG}, {MOD(8)}, {QFAN}, law AS (SELECT degree, count(*) AS weight FROM events JOIN deg ON node = user_id GROUP BY 1), {OCC(8, '(SELECT max(degree) FROM law)', True)}, p AS (SELECT k, sum(p * weight) / (SELECT sum(weight) FROM law) AS p FROM occ JOIN law ON d = degree GROUP BY k), o AS (SELECT nonlocal AS k, count(*) / (SELECT count(*) FROM q) AS o FROM q GROUP BY 1) SELECT round(sum(abs(coalesce(p, 0) - coalesce(o, 0))) / 2, 6) AS distance FROM p FULL JOIN o USING (k)")
+def wl_law_distance(spark, d):
+    """Total variation between the measured fan-out under modulus and the law of random draws."""
+    log, e = W.log_of(spark, d), e9(spark, d)
+    weights = log.join(model.degrees(e), "node").groupBy("degree").agg(F.count(F.lit(1)).alias("weight"))
+    fan = plan.histogram(plan.fanout(log, model.symmetric(e), mod(spark, d, 8)))
+    return occupancy.distance(fan, occupancy.modulus_fanout(weights, 8)).withColumn("distance", r6("distance"))
 
 
 PULL = "pull AS (SELECT s.src AS node, h.shard AS home, f.shard AS machine, sum(16 + 8 * degree)::BIGINT AS bytes FROM sym s JOIN deg ON deg.node = s.dst JOIN m f ON f.node = s.dst JOIN m h ON h.node = s.src WHERE h.shard <> f.shard GROUP BY 1, 2, 3)"
@@ -850,14 +1050,15 @@ def latency_model(spark, d):
     return latency.model(plan.fanout(W.log_of(spark, d), sym9(spark, d), mod(spark, d, 8))).select("query_id", r6("ms").alias("ms"))
 
 
-FOF = "fof AS (SELECT a.src AS u, b.dst AS w, count(*)::BIGINT AS common FROM sym a JOIN sym b ON a.dst = b.src WHERE a.src % 10 = 0 AND a.src <> b.dst AND NOT EXISTS (SELECT 1 FROM sym n WHERE n.src = a.src AND n.dst = b.dst) GROUP BY 1, 2)"
-FEAT = "aa AS (SELECT a.src AS u, b.dst AS w, sum(1 / ln(greatest(deg.degree, 2))) AS adamic_adar FROM sym a JOIN sym b ON a.dst = b.src JOIN deg ON deg.node = a.dst WHERE a.src % 10 = 0 GROUP BY 1, 2), feat AS (SELECT fof.*, adamic_adar, common / (x.degree + y.degree - common) AS jaccard, x.degree * y.degree AS preferential FROM fof JOIN aa USING (u, w) JOIN deg x ON x.node = u JOIN deg y ON y.node = w)"
+FOF = "fof AS (SELECT a.src AS u, b.dst AS w, count(*)::BIGINT AS common FROM sym a JOIN sym b ON a.dst = b.src WHERE a.src <> b.dst AND NOT EXISTS (SELECT 1 FROM sym n WHERE n.src = a.src AND n.dst = b.dst) GROUP BY 1, 2)"
+FEAT = "aa AS (SELECT a.src AS u, b.dst AS w, sum(1 / ln(greatest(deg.degree, 2))) AS adamic_adar FROM sym a JOIN sym b ON a.dst = b.src JOIN deg ON deg.node = a.dst GROUP BY 1, 2), feat AS (SELECT fof.*, adamic_adar, common / (x.degree + y.degree - common) AS jaccard, x.degree * y.degree AS preferential FROM fof JOIN aa USING (u, w) JOIN deg x ON x.node = u JOIN deg y ON y.node = w)"
 WF = f"WITH {G9}, {SYM}, {DEG}, {FOF}, {FEAT} "
 
 
-def fof9(spark, d):
-    sym = sym9(spark, d)
-    return fof.fof(nodes9(spark, d).where("node % 10 = 0"), sym), sym
+def fof9(spark, d, degrees=False):
+    e = session.commit(e9(spark, d), name="edges")
+    deg = model.degrees(e)
+    return fof.fof(nodes9(spark, d), model.symmetric(e), deg if degrees else None), model.symmetric(e), deg
 
 
 @query(WF + "SELECT u, w, common FROM fof")
@@ -867,41 +1068,27 @@ def fof_candidates(spark, d):
 
 @query(WF + "SELECT u, w, common, round(adamic_adar, 6) AS adamic_adar, round(jaccard, 6) AS jaccard, preferential::BIGINT AS preferential FROM feat")
 def fof_features(spark, d):
-    pairs, sym = fof9(spark, d)
-    f = fof.features(pairs, sym, model.degrees(e9(spark, d)))
-    return f.select("u", "w", "common", r6("adamic_adar").alias("adamic_adar"), r6("jaccard").alias("jaccard"), "preferential")
+    pairs, _, deg = fof9(spark, d, True)
+    return fof.features(pairs, deg).select("u", "w", "common", r6("adamic_adar").alias("adamic_adar"), r6("jaccard").alias("jaccard"), "preferential")
 
 
-@query(WF + "SELECT u, w, place FROM (SELECT u, w, row_number() OVER (PARTITION BY u ORDER BY common DESC, w)::INT AS place FROM fof) WHERE place <= 100")
-def fof_top_k(spark, d):
-    return fof.top_k(fof.rank(fof9(spark, d)[0], {"common": 1.0}), 100).select("u", "w", "place")
-
-
-# The queries above, and rel_common_by_lists and rel_lateral_best, expand a tenth of the users as their SQL does; the *_whole ones expand all.
-FOF_WHOLE, FEAT_WHOLE = FOF.replace("a.src % 10 = 0 AND ", ""), FEAT.replace("WHERE a.src % 10 = 0 ", "")
-WF_WHOLE = f"WITH {G9}, {SYM}, {DEG}, {FOF_WHOLE}, {FEAT_WHOLE} "
+@query(WF + "SELECT u, w, common, x.c_nationkey AS u_nation, x.c_mktsegment AS u_segment, y.c_nationkey AS w_nation, y.c_mktsegment AS w_segment FROM fof JOIN customer x ON x.c_custkey = u JOIN customer y ON y.c_custkey = w")
+def fof_profiles(spark, d):
+    """Candidates with the profiles of both ends."""
+    pairs, _, deg = fof9(spark, d, True)
+    who = table(spark, d, "customer").select(F.col("c_custkey").alias("node"), F.col("c_nationkey").alias("nation"), F.col("c_mktsegment").alias("segment"))
+    return fof.features(pairs, deg, profiles=who).select("u", "w", "common", "u_nation", "u_segment", "w_nation", "w_segment")
 
 
-def fof_whole(spark, d):
-    sym = sym9(spark, d)
-    return fof.fof(nodes9(spark, d), sym), sym
+@query(f"WITH {G1}, {SYM}, {DEG}, {FOF}, {FEAT}, s AS (SELECT u, w, common, round(common + 2 * adamic_adar + 4 * jaccard + 0.25 * (u % 8 = w % 8)::INT, 9) AS score FROM feat WHERE u IN (SELECT user_id FROM events)), p AS (SELECT *, row_number() OVER (PARTITION BY u ORDER BY score DESC, w)::INT AS place FROM s) SELECT u, w, common, round(score, 6) AS score, place FROM p WHERE place <= 100")
+def wl_suggestions(spark, d):
+    """The hundred best suggestions of each user of the log."""
+    return W.wl_suggestions(spark, d).withColumn("score", r6("score"))
 
 
-@query(WF_WHOLE + "SELECT u, w, common FROM fof")
-def fof_candidates_whole(spark, d):
-    return fof_whole(spark, d)[0]
-
-
-@query(WF_WHOLE + "SELECT u, w, common, round(adamic_adar, 6) AS adamic_adar, round(jaccard, 6) AS jaccard, preferential::BIGINT AS preferential FROM feat")
-def fof_features_whole(spark, d):
-    pairs, sym = fof_whole(spark, d)
-    f = fof.features(pairs, sym, model.degrees(e9(spark, d)))
-    return f.select("u", "w", "common", r6("adamic_adar").alias("adamic_adar"), r6("jaccard").alias("jaccard"), "preferential")
-
-
-@query(WF_WHOLE + "SELECT u, w, place FROM (SELECT u, w, row_number() OVER (PARTITION BY u ORDER BY common DESC, w)::INT AS place FROM fof) WHERE place <= 100")
-def fof_top_k_whole(spark, d):
-    return fof.top_k(fof.rank(fof_whole(spark, d)[0], {"common": 1.0}), 100).select("u", "w", "place")
+@query(WF + "SELECT u, w, place FROM (SELECT u, w, row_number() OVER (PARTITION BY u ORDER BY common DESC, w)::INT AS place FROM fof) WHERE place <= 100")
+def fof_top_k(spark, d):
+    return fof.top_k(fof.rank(fof9(spark, d)[0], {"common": 1.0}), 100).select("u", "w", "place")
 
 
 @query(f"WITH {NATION()} SELECT event_id AS query_id, node, shard AS home FROM events JOIN m ON node = user_id")
@@ -909,10 +1096,10 @@ def route_queries(spark, d):
     return plan.route(W.log_of(spark, d), nation(spark, d)).select("query_id", "node", "home")
 
 
-@query("SELECT DISTINCT user_id AS node FROM events WHERE user_id NOT IN (SELECT user_id FROM events WHERE ts > TIMESTAMP '2024-01-30 00:00:00' - INTERVAL 2 DAY)")
+@query("SELECT DISTINCT user_id AS node FROM events WHERE user_id NOT IN (SELECT user_id FROM events WHERE ts > TIMESTAMP '2024-01-30 00:00:00' - INTERVAL 12 HOUR)")
 def stale_users(spark, d):
     log = W.log_of(spark, d)
-    return fof.stale(log.select("node").distinct(), log.select("node", F.col("ts").alias("made")), "2024-01-30 00:00:00", "2 DAYS")
+    return fof.stale(log.select("node").distinct(), log.select("node", F.col("ts").alias("made")), "2024-01-30 00:00:00", "12 HOURS")
 
 
 @query(f"""WITH {NATION(8, 'n')}, v AS (SELECT node, shard, TIMESTAMP '2024-01-01' AS f FROM n UNION ALL SELECT node, ((shard + 1) % 8)::INT, TIMESTAMP '2024-01-15' FROM n WHERE node % 2 = 0)
@@ -930,8 +1117,7 @@ def asof_shards(spark, d):
 def _drain(df: DataFrame, mode: str) -> DataFrame:
     spark = df.sparkSession
     name = f"s{uuid.uuid4().hex}"
-    q = df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", f"{session.scratch(spark)}/{name}").trigger(availableNow=True).start()
-    q.awaitTermination()
+    sinks.start(df, "memory", f"{session.scratch(spark)}/{name}", name=name, mode=mode).awaitTermination()
     return spark.table(name)
 
 
@@ -1012,15 +1198,8 @@ def sql_locality_between(spark, d):
 # ---------------------------------------------------------------- operators
 
 
-@query(f"WITH {LOC}, c AS (SELECT DISTINCT city, lat, lon FROM loc WHERE city < 20) SELECT a.city AS a, b.city AS b, round({KM.format(a='a', b='b')}, 4) AS km FROM c a, c b")
-def rel_distance_matrix(spark, d):
-    c = geo.locate(table(spark, d, "customer")).where("city < 20").select("city", "lat", "lon").distinct()
-    return operators.distance_matrix(c).withColumn("km", F.round("km", 4))
-
-
 @query(f"WITH {LOC}, c AS (SELECT DISTINCT city, lat, lon FROM loc) SELECT a.city AS a, b.city AS b, round({KM.format(a='a', b='b')}, 4) AS km FROM c a, c b")
-def rel_distance_matrix_whole(spark, d):
-    """All cities; rel_distance_matrix holds the first twenty, as its SQL does."""
+def rel_distance_matrix(spark, d):
     c = geo.locate(table(spark, d, "customer")).select("city", "lat", "lon").distinct()
     return operators.distance_matrix(c).withColumn("km", F.round("km", 4))
 
@@ -1028,12 +1207,6 @@ def rel_distance_matrix_whole(spark, d):
 @query(WF + ", r AS (SELECT u, w, common, row_number() OVER (PARTITION BY u ORDER BY common DESC, w) AS p FROM fof) SELECT u AS node, w, common AS score FROM r WHERE p <= 3")
 def rel_lateral_best(spark, d):
     scored = session.commit(fof9(spark, d)[0].select("u", "w", F.col("common").alias("score")), name="scored")
-    return operators.nearest(nodes9(spark, d).where("node % 10 = 0"), scored, 3)
-
-
-@query(WF_WHOLE + ", r AS (SELECT u, w, common, row_number() OVER (PARTITION BY u ORDER BY common DESC, w) AS p FROM fof) SELECT u AS node, w, common AS score FROM r WHERE p <= 3")
-def rel_lateral_best_whole(spark, d):
-    scored = session.commit(fof_whole(spark, d)[0].select("u", "w", F.col("common").alias("score")), name="scored")
     return operators.nearest(nodes9(spark, d), scored, 3)
 
 
@@ -1088,13 +1261,7 @@ def rel_stayed_sets(spark, d):
 
 @query(WF + "SELECT u, w, common FROM fof")
 def rel_common_by_lists(spark, d):
-    pairs, sym = fof9(spark, d)
-    return operators.common_neighbours(pairs.select("u", "w"), model.adjacency(sym))
-
-
-@query(WF_WHOLE + "SELECT u, w, common FROM fof")
-def rel_common_by_lists_whole(spark, d):
-    pairs, sym = fof_whole(spark, d)
+    pairs, sym, _ = fof9(spark, d)
     return operators.common_neighbours(pairs.select("u", "w"), model.adjacency(sym))
 
 
@@ -1134,6 +1301,108 @@ def rel_join_strategies(spark, d):
     return out
 
 
+# ---------------------------------------------------------------- sources, sinks, layout, samples
+
+
+def _fresh(spark, name: str) -> str:
+    return f"{session.scratch(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+@query(f"WITH {G9} SELECT src, dst FROM edges")
+def source_edge_list(spark, d):
+    """The graph written as text and read as an edge list."""
+    where = _fresh(spark, "text")
+    e9(spark, d).write.option("sep", "\t").csv(where)
+    return sources.edge_list(spark, where, directed=False)
+
+
+@query("WITH v AS (SELECT 1 AS round, (c_custkey % 8)::INT AS shard FROM customer UNION ALL SELECT 2, (c_nationkey % 8)::INT FROM customer) SELECT round, shard, count(*)::BIGINT AS size FROM v GROUP BY 1, 2")
+def sink_versions(spark, d):
+    """Two versions of a map, committed and read together."""
+    where = _fresh(spark, "maps")
+    sinks.commit_map(mod(spark, d, 8), where, 1)
+    sinks.commit_map(nation(spark, d), where, 2)
+    return layout.versions(spark, where).groupBy("round", "shard").agg(F.count(F.lit(1)).alias("size"))
+
+
+@query("SELECT c_custkey AS node, (c_custkey % 8)::INT AS before, (c_nationkey % 8)::INT AS after, 'moved' AS change FROM customer WHERE c_custkey % 8 <> c_nationkey % 8")
+def map_diff(spark, d):
+    """What a rollback would undo: the changes between two committed maps."""
+    where = _fresh(spark, "maps")
+    a, b = sinks.commit_map(mod(spark, d, 8), where, 1), sinks.commit_map(nation(spark, d), where, 2)
+    return layout.diff(layout.rollback(spark, where, 1, 3), b) if a.count() else layout.diff(a, b)
+
+
+@query(f"WITH {G9}, {SYM}, {MOD(4)}, {VOTES()} SELECT node, shard, votes FROM b")
+def sink_bucketed(spark, d):
+    """Ballots from adjacency and a map stored in tables bucketed alike; the tables go afterwards."""
+    names = [f"shardloom_{x}_{uuid.uuid4().hex}" for x in ("adj", "map")]
+    sinks.save_adjacency(model.adjacency(sym9(spark, d)), names[0], 4)
+    sinks.save_map(mod(spark, d), names[1], 4)
+    out = session.commit(ballots.tally_push(spark.table(names[0]), spark.table(names[1])), name="ballots")
+    for n in names:
+        spark.sql(f"DROP TABLE {n}")
+    return out
+
+
+@query(f"WITH {G9}, {SYM}, {NATION()}, {MATRIX} SELECT si, sj, edges, round(log10(edges), 6) AS log10_edges FROM matrix")
+def sink_export(spark, d):
+    """The report of a shard matrix, written as CSV and read back."""
+    where = _fresh(spark, "export")
+    sinks.export(sinks.report(metrics.matrix(e9(spark, d), nation(spark, d))), where)
+    return spark.read.csv(where, header=True, schema="si int, sj int, edges long, log10_edges double").withColumn("log10_edges", r6("log10_edges"))
+
+
+@query(f"WITH {G9}, {NATION()}, e AS (SELECT a.shard AS si, b.shard AS sj FROM edges JOIN m a ON a.node = src JOIN m b ON b.node = dst) SELECT si AS shard, count_if(si = sj)::BIGINT AS inside, count_if(si <> sj)::BIGINT AS cut FROM e GROUP BY 1")
+def layout_shards(spark, d):
+    """Local and cut edges of each shard, from the graph as it is stored."""
+    where = _fresh(spark, "layout")
+    layout.write_sharded(e9(spark, d), nation(spark, d), where)
+    per = lambda part: spark.read.parquet(f"{where}/{part}").groupBy("shard").agg(F.count(F.lit(1)).alias(part))
+    both = per("local").join(per("cut"), "shard", "full")
+    return both.select("shard", F.coalesce("local", F.lit(0)).alias("inside"), F.coalesce("cut", F.lit(0)).alias("cut"))
+
+
+@query(f"WITH {G9}, {NATION()} SELECT src, dst FROM edges JOIN m a ON a.node = src JOIN m b ON b.node = dst WHERE a.shard <> b.shard")
+def filter_cut_edges(spark, d):
+    return model.filter_edges(e9(spark, d), nation(spark, d), "cut")
+
+
+DRAW = f"(({HASH} // 1024) % 1000)"
+
+
+@query(f"SELECT c_custkey AS node FROM customer WHERE {DRAW} < 300")
+def sample_nodes(spark, d):
+    """Three tenths of the nodes, the same on every run."""
+    return model.sample_nodes(nodes9(spark, d), 300)
+
+
+@query(f"SELECT c_custkey AS node, c_mktsegment AS segment FROM customer WHERE {DRAW} < CASE c_mktsegment WHEN 'BUILDING' THEN 500 WHEN 'MACHINERY' THEN 100 ELSE 0 END")
+def sample_strata(spark, d):
+    rows = table(spark, d, "customer").select(F.col("c_custkey").alias("node"), F.col("c_mktsegment").alias("segment"))
+    return model.sample_strata(rows, "segment", {"BUILDING": 500, "MACHINERY": 100})
+
+
+@query("SELECT event_id AS query_id, 1000.0 * (event_id % 20) AS ms FROM events WHERE event_id % 20 <= 10".replace("1000.0 *", "1000::DOUBLE *"))
+def stream_match(spark, d):
+    """Queries and their replies, which come after 0 to 19 seconds, within 10 seconds."""
+    replies = live(spark, d).select("query_id", (F.col("ts") + F.make_dt_interval(secs=(F.col("query_id") % 20).cast("decimal(18,6)"))).alias("ts"))
+    return _drain(stream.match(live(spark, d), replies, "10 seconds"), "append").select("query_id", "ms")
+
+
+@query(f"WITH {G9} SELECT count(*)::BIGINT AS result, true AS measured FROM edges")
+def job_cost(spark, d):
+    """A count, with the seconds, stages and tasks that it took."""
+    e = e9(spark, d)
+    c = metrics.job_cost(spark, lambda: e.count())
+    return spark.createDataFrame([(c["result"], c["seconds"] > 0 and c["stages"] > 0 and c["tasks"] >= c["stages"])], "result long, measured boolean")
+
+
+@query("WITH e AS (SELECT a.label AS x, b.label AS y, list_inner_product(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) / sqrt(list_inner_product(a.embedding::DOUBLE[], a.embedding::DOUBLE[]) * list_inner_product(b.embedding::DOUBLE[], b.embedding::DOUBLE[])) AS c FROM embeddings a JOIN embeddings b ON b.vec_id = a.vec_id + 1) SELECT x = y AS same_label, count(*)::BIGINT AS pairs, round(avg(c), 6) AS mean_cosine FROM e GROUP BY 1")
+def vector_dot(spark, d):
+    return W.vector_dot(spark, d).withColumn("mean_cosine", r6("mean_cosine"))
+
+
 def _workload(name, f):
     def run(spark: SparkSession, d: str) -> DataFrame:
         return f(spark, d)
@@ -1142,18 +1411,11 @@ def _workload(name, f):
     QUERIES[name] = run
 
 
-for _name in ("wl_geo_run", "wl_random_run", "wl_restraint", "wl_matrices", "wl_utility_curve", "wl_city_shards", "wl_volatility", "wl_three_systems", "wl_serving_cost", "wl_suggestions", "wl_pass_ratio", "wl_stress", "vector_dot"):
+# Eight machines: beyond SQL, whose form on two machines is wl_*_two above; times; and the sweep over the number of shards.
+for _name in ("wl_geo_run", "wl_random_run", "wl_restraint", "wl_matrices", "wl_shard_sweep", "wl_utility_curve", "wl_city_shards", "wl_three_systems", "wl_serving_cost", "wl_pass_ratio", "wl_stress"):
     _workload(_name, W.WORKLOADS[_name])
 
 
-def wl_shard_sweep(spark: SparkSession, d: str) -> DataFrame:
-    """The sweep with three rounds a point."""
-    return W.wl_shard_sweep(spark, d, rounds=3, ns=(4, 8, 16))
-
-
-QUERIES["wl_shard_sweep"] = wl_shard_sweep
-
-
 def flagship(spark: SparkSession, d: str, n: int = 4) -> DataFrame:
     """One round of size-bounded propagation: the new shard map."""
     nodes = nodes9(spark, d)

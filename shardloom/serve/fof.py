@@ -8,22 +8,26 @@ from pyspark.sql import functions as F
 WEIGHTS = {"common": 1.0, "adamic_adar": 2.0, "jaccard": 4.0, "same_shard": 0.25}
 
 
-def fof(users: DataFrame, sym: DataFrame) -> DataFrame:
-    """(u, w, common): w is two steps from u, not u, not a neighbour; only users in `users` are expanded."""
+def fof(users: DataFrame, sym: DataFrame, degrees: DataFrame | None = None) -> DataFrame:
+    """(u, w, common): w is two steps from u, not u, not a neighbour; only users in `users` are expanded.
+
+    With degrees also adamic_adar, from the same join: each common neighbour counts by one over
+    the logarithm of its degree.
+    """
     first = users.select(F.col("node").alias("u")).join(sym.select(F.col("src").alias("u"), F.col("dst").alias("via")), "u")
+    sums = [F.count(F.lit(1)).alias("common")]
+    if degrees is not None:
+        first = first.join(degrees.select(F.col("node").alias("via"), (F.lit(1.0) / F.log(F.greatest(F.col("degree"), F.lit(2)))).alias("rare")), "via")
+        sums.append(F.sum("rare").alias("adamic_adar"))
     second = first.join(sym.select(F.col("src").alias("via"), F.col("dst").alias("w")), "via").where(F.col("u") != F.col("w"))
-    met = second.groupBy("u", "w").agg(F.count(F.lit(1)).alias("common"))
+    met = second.groupBy("u", "w").agg(*sums)
     return met.join(sym.select(F.col("src").alias("u"), F.col("dst").alias("w")), ["u", "w"], "left_anti")
 
 
-def features(pairs: DataFrame, sym: DataFrame, degrees: DataFrame, shard_map: DataFrame | None = None, profiles: DataFrame | None = None) -> DataFrame:
-    """Public link-prediction scores of (u, w, common), and the profiles of both ends."""
-    users = pairs.select(F.col("u")).distinct()
-    via = sym.select(F.col("src").alias("u"), F.col("dst").alias("via")).join(users, "u", "left_semi")
-    rare = degrees.select(F.col("node").alias("via"), (F.lit(1.0) / F.log(F.greatest(F.col("degree"), F.lit(2)))).alias("rare"))
-    aa = via.join(rare, "via").join(sym.select(F.col("src").alias("via"), F.col("dst").alias("w")), "via").groupBy("u", "w").agg(F.sum("rare").alias("adamic_adar"))
+def features(pairs: DataFrame, degrees: DataFrame, shard_map: DataFrame | None = None, profiles: DataFrame | None = None) -> DataFrame:
+    """Public link-prediction scores of the pairs of `fof` (with degrees), and the profiles of both ends."""
     du, dw = degrees.select(F.col("node").alias("u"), F.col("degree").alias("du")), degrees.select(F.col("node").alias("w"), F.col("degree").alias("dw"))
-    out = pairs.join(aa, ["u", "w"]).join(du, "u").join(dw, "w")
+    out = pairs.join(du, "u").join(dw, "w")
     out = out.withColumns({"jaccard": F.col("common") / (F.col("du") + F.col("dw") - F.col("common")), "preferential": F.col("du") * F.col("dw")})
     if shard_map is not None:
         a, b = shard_map.select(F.col("node").alias("u"), F.col("shard").alias("_a")), shard_map.select(F.col("node").alias("w"), F.col("shard").alias("_b"))
@@ -52,7 +56,7 @@ def learn_weights(featured: DataFrame, names: tuple[str, ...] = ("common", "adam
 
 def top_k(ranked: DataFrame, k: int = 100) -> DataFrame:
     """The k best of each user; the limit is applied before the exchange too."""
-    place = F.row_number().over(Window.partitionBy("u").orderBy(F.desc("score"), "w"))
+    place = F.row_number().over(Window.partitionBy("u").orderBy(F.desc(F.round("score", 9)), "w"))
     return ranked.withColumn("place", place).where(F.col("place") <= k)
 
 

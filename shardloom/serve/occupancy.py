@@ -6,6 +6,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .. import rank
+
 
 def hit_prob(m, d) -> Column:
     """Chance that a machine holds one of d neighbours; m times that is the mean."""
@@ -46,9 +48,12 @@ def recursive(spark: SparkSession, m: int, d_max: int) -> DataFrame:
 
 
 def simulate(spark: SparkSession, m: int, degrees: list[int], trials: int, seed: int = 0) -> DataFrame:
-    """(d, k, share) by trials: draws are hashes of trial, degree and number."""
+    """(d, k, share) by trials: draws are arithmetic hashes of trial, degree and number, the same in every engine."""
     base = spark.range(trials).select(F.col("id").alias("trial"), F.explode(F.array(*[F.lit(d) for d in degrees])).alias("d"))
-    draw = F.pmod(F.xxhash64(F.lit(seed), "trial", "d", "i"), F.lit(m))
+    wide = max(degrees) + 1
+    number = (F.col("trial") * wide + F.col("d")) * wide + F.col("i")
+    # two turns, so that neighbouring numbers have nothing in common
+    draw = F.pmod(F.floor(rank.hashed(F.floor(rank.hashed(number, seed) / 7)) / 65536), F.lit(m))
     hit = base.select("trial", "d", F.explode(F.sequence(F.lit(1), F.col("d"))).alias("i")).select("trial", "d", draw.alias("machine")).distinct()
     per = hit.groupBy("trial", "d").agg(F.count(F.lit(1)).alias("k"))
     return per.groupBy("d", "k").agg((F.count(F.lit(1)) / F.lit(trials)).alias("share"))
@@ -64,3 +69,10 @@ def modulus_fanout(hist: DataFrame, m: int, nonlocal_only: bool = True) -> DataF
     """The fan-out law of modulus sharding over a degree histogram (degree, weight); the driver gets the largest degree."""
     top = hist.agg(F.max("degree")).first()[0] or 0
     return mixture(exact(hist.sparkSession, m, int(top), nonlocal_only), hist)
+
+
+def distance(measured: DataFrame, law: DataFrame) -> DataFrame:
+    """(distance): total variation between a measured histogram (machines, queries) and a law (k, p); 0 is equal, 1 is disjoint."""
+    share = measured.crossJoin(measured.agg(F.sum("queries").alias("_t"))).select(F.col("machines").cast("int").alias("k"), (F.col("queries") / F.col("_t")).alias("o"))
+    met = law.select("k", "p").join(share, "k", "full")
+    return met.agg((F.sum(F.abs(F.coalesce("p", F.lit(0.0)) - F.coalesce("o", F.lit(0.0)))) / 2).alias("distance"))

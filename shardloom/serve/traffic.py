@@ -26,9 +26,14 @@ def traffic(queries: DataFrame, pull: DataFrame, bucket: str = "1 day") -> DataF
     return sent.groupBy("bucket", "machine").agg(F.sum("b").alias("bytes"))
 
 
+def series(per_bucket: DataFrame, machines: int) -> DataFrame:
+    """(bucket, mean_machine, max_machine): bytes of the mean and the busiest machine over time."""
+    return per_bucket.groupBy("bucket").agg((F.sum("bytes") / F.lit(machines)).alias("mean_machine"), F.max("bytes").alias("max_machine"))
+
+
 def summary(per_bucket: DataFrame, machines: int, trim: float = 0.0) -> DataFrame:
     """Mean and largest machine, averaged over buckets; `trim` leaves out that share of the busiest and idlest buckets."""
-    per = per_bucket.groupBy("bucket").agg((F.sum("bytes") / F.lit(machines)).alias("mean_machine"), F.max("bytes").alias("max_machine"))
+    per = series(per_bucket, machines)
     if trim:
         ends = per.agg(F.expr(f"percentile(mean_machine, {trim})").alias("a"), F.expr(f"percentile(mean_machine, {1 - trim})").alias("b"))
         per = per.crossJoin(ends).where(F.col("mean_machine").between(F.col("a"), F.col("b")))

@@ -97,7 +97,7 @@ def test_quantiles_samples_cost(spark, sf):
 
 def test_learned_weights_prefer_common_neighbours(spark, sf):
     sym = session.commit(queries.sym9(spark, sf), name="symmetric")
-    pairs = fof.fof(queries.nodes9(spark, sf), sym)
-    f = fof.features(pairs, sym, model.degrees(queries.e9(spark, sf)))
+    pairs = fof.fof(queries.nodes9(spark, sf), sym, model.degrees(queries.e9(spark, sf)))
+    f = fof.features(pairs, model.degrees(queries.e9(spark, sf)))
     w = fof.learn_weights(f.withColumn("label", (f["common"] >= 3).cast("int")))
     assert w["common"] > 0
