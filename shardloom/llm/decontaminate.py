@@ -8,7 +8,8 @@ index is built over the other runs, which are few in clean text.  Windows are se
 backward through the ranks of a wavelet matrix, their occurrences are located from sampled
 suffix positions, and the words they cover are merged into removal spans.
 
-Items travel in chunks of bounded size.
+Items travel in chunks of bounded size; a shard is searched for all chunks, one after another,
+and hit words are united, so results don't depend on the size of a chunk.
 
 Edge cases: a null text has no words; an item without words has no windows; repeated items
 and items with equal windows all count; a null item_id is named "null"; repeated documents
@@ -18,7 +19,7 @@ are separate rows; a document of any length is searched whole; empty tables give
 
 from __future__ import annotations
 
-import hashlib
+from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
@@ -28,10 +29,10 @@ from pyspark.sql import functions as F
 
 from .common import table
 from .fmindex import FMIndex
-from .scan import slices, words
+from .scan import Words, slices, words
 
 WIDTH = 10
-SHARD_BYTES = 24 << 20
+SHARD_BYTES = 16 << 20
 ITEM_BYTES = 64 << 20
 
 
@@ -71,11 +72,10 @@ class Shard:
 
     def __init__(self, phrases: Phrases):
         self.phrases, self.docs = phrases, 0
-        self.symbols, self.doc, self.start, self.end, self.n_words = [], [], [], [], []
+        self.symbols, self.doc, self.nth, self.start, self.end = [], [], [], [], []
 
-    def add(self, column: pa.Array) -> None:
-        p, found = self.phrases, words(column)
-        self.n_words.append(found.per_doc())
+    def add(self, found: Words) -> None:
+        p = self.phrases
         if len(found.start) and p.shortest:
             spot = np.minimum(np.searchsorted(p.vocabulary, h := found.hashes), len(p.vocabulary) - 1)
             known = p.vocabulary[spot] == h
@@ -88,16 +88,16 @@ class Shard:
             # a separator after each run
             place = np.arange(len(at)) + np.append(0, np.cumsum(gap))[:-1]
             total = len(at) + int(gap.sum())
-            for part, values in ((self.symbols, spot[at] + 1), (self.doc, found.doc[at] + self.docs), (self.start, found.start[at] - found.offsets[found.doc[at]]), (self.end, found.end[at] - found.offsets[found.doc[at]])):
+            for part, values in ((self.symbols, spot[at] + 1), (self.doc, found.doc[at] + self.docs), (self.nth, at), (self.start, found.start[at] - found.offsets[found.doc[at]]), (self.end, found.end[at] - found.offsets[found.doc[at]])):
                 full = np.zeros(total, np.int64)
                 full[place] = values
                 part.append(full)
-        self.docs += len(column)
+        self.docs += len(found.offsets) - 1
 
-    def search(self):
-        """Words, hit words and items of each document, and the hit words: document, start and end byte, and whether each goes on a span."""
+    def search(self) -> tuple[np.ndarray, list[tuple[int, str]]]:
+        """Hit words (document, number of the word in its slice, start and end byte), and (document, item) pairs."""
         empty = np.zeros(0, np.int64)
-        symbols, doc, start, end = (np.concatenate(x) if x else empty for x in (self.symbols, self.doc, self.start, self.end))
+        symbols, doc, nth, start, end = (np.concatenate(x) if x else empty for x in (self.symbols, self.doc, self.nth, self.start, self.end))
         covered = np.zeros(len(symbols) + 1, np.int64)
         pairs = [empty]
         if len(symbols):
@@ -113,95 +113,91 @@ class Shard:
                     window = np.repeat(part, count)
                     size = bounds[window + 1] - bounds[window]
                     pairs.append(np.unique(np.repeat(doc[place], size) * len(self.phrases.ids) + owners[_spread(bounds[window], size)]))
-        inside = np.cumsum(covered)[:-1] > 0
-        n_hit = np.bincount(doc[inside], minlength=self.docs)
-        pair = np.unique(np.concatenate(pairs))
-        item_doc, item = np.divmod(pair, max(1, len(self.phrases.ids)))
-        at = np.flatnonzero(inside)
-        # words of a run stand beside each other in the text, so neighbours in the sequence make one span
-        goes_on = np.append(False, (at[1:] == at[:-1] + 1) & (doc[at[1:]] == doc[at[:-1]])) if len(at) else np.zeros(0, bool)
-        first = np.flatnonzero(~goes_on)
-        last = np.append(first[1:], len(at)) - 1 if len(first) else first
-        return np.concatenate(self.n_words), n_hit, (item_doc, item), (doc[at[first]], start[at[first]], end[at[last]])
+        at = np.flatnonzero(np.cumsum(covered)[:-1] > 0)
+        item_doc, item = np.divmod(np.unique(np.concatenate(pairs)), max(1, len(self.phrases.ids)))
+        return np.stack([doc[at], nth[at], start[at], end[at]], 1), [(d, self.phrases.ids[i]) for d, i in zip(item_doc.tolist(), item.tolist())]
+
+
+@dataclass
+class Hits:
+    """What all chunks of items have found in one shard of text: words and hit words of each document, its items, and its spans."""
+
+    n_words: np.ndarray
+    n_hit: np.ndarray
+    items: list[tuple[int, str]]
+    doc: np.ndarray
+    start: np.ndarray
+    end: np.ndarray
+
+
+def _hits(n_words: np.ndarray, shards: list[Shard]) -> Hits:
+    """Hit words of all chunks together, so nothing depends on how the items are cut into chunks."""
+    words_hit, items = [np.zeros((0, 4), np.int64)], set()
+    for shard in shards:
+        hit, pairs = shard.search()
+        words_hit.append(hit)
+        items.update(pairs)
+    hit = np.unique(np.concatenate(words_hit), axis=0)
+    doc, nth, start, end = hit.T
+    # words that follow each other in the text make one span
+    goes_on = np.append(False, (nth[1:] == nth[:-1] + 1) & (doc[1:] == doc[:-1])) if len(doc) else np.zeros(0, bool)
+    first = np.flatnonzero(~goes_on)
+    last = np.append(first[1:], len(doc)) - 1 if len(first) else first
+    return Hits(n_words, np.bincount(doc, minlength=len(n_words)), sorted(items), doc[first], start[first], end[last])
 
 
 def _items(benchmark: DataFrame, limit: int) -> list[tuple[list, list]]:
-    """Items in chunks of at most `limit` bytes of text (or one item)."""
+    """Items in chunks of at most `limit` bytes of text (or one item).  The benchmark is a stated query set; it is held by the driver."""
     chunks, size = [([], [])], 0
     for row in benchmark.select(F.coalesce(F.col("item_id").cast("string"), F.lit("null")).alias("id"), "text").toLocalIterator():
-        size += len(row["text"] or "")
+        own = len((row["text"] or "").encode())
+        size += own
         if size > limit and chunks[-1][0]:
             chunks.append(([], []))
-            size = len(row["text"] or "")
+            size = own
         chunks[-1][0].append(row["id"])
         chunks[-1][1].append(row["text"])
     return chunks
 
 
-def _shards(batches, phrases: Phrases, text: str, limit: int):
-    """(batches of the shard, searched shard) one after another."""
-    shard, held, size = Shard(phrases), [], 0
-    for part in slices(batches, text):
-        column = part.column(part.schema.get_field_index(text))
-        shard.add(column)
+def _searched(batches, sent: list, width: int, limit: int):
+    """(batches of a shard of text, its hits), one after another."""
+    chunks = [Phrases(*x.value, width) for x in sent]
+    held, n_words, size, shards = [], [], 0, [Shard(p) for p in chunks]
+    for part in slices(batches, "text"):
+        column = part.column(part.schema.get_field_index("text"))
+        found = words(column)
+        for shard in shards:
+            shard.add(found)
+        n_words.append(found.per_doc())
         held.append(part)
         size += pc.sum(pc.binary_length(column)).as_py() or 0
         if size >= limit:
-            yield held, shard.search()
-            shard, held, size = Shard(phrases), [], 0
+            yield held, _hits(np.concatenate(n_words), shards)
+            held, n_words, size, shards = [], [], 0, [Shard(p) for p in chunks]
     if held:
-        yield held, shard.search()
+        yield held, _hits(np.concatenate(n_words), shards)
 
 
-def find(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, shard_bytes: int = SHARD_BYTES, item_bytes: int = ITEM_BYTES) -> DataFrame:
-    """doc_id, n_words, n_hit, item_ids (sorted strings), and spans: byte offsets of what is to be removed.
+def _broadcast(docs: DataFrame, benchmark: DataFrame, item_bytes: int) -> list:
+    return [docs.sparkSession.sparkContext.broadcast(x) for x in _items(benchmark, item_bytes)]
+
 
-    With items beyond item_bytes each chunk of items is one pass over the documents, and the
-    spans and items of the passes are merged by document; ids must be unique for that.
-    """
-    spark = docs.sparkSession
+def find(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, shard_bytes: int = SHARD_BYTES, item_bytes: int = ITEM_BYTES) -> DataFrame:
+    """doc_id, n_words, n_hit, item_ids (sorted strings), and spans: byte offsets of what is to be removed.  One pass over the documents."""
     kind = dict(docs.dtypes)["doc_id"]
-    out = None
-    chunks = _items(benchmark, item_bytes)
-    for ids, texts in chunks:
-        sent = spark.sparkContext.broadcast((ids, texts))
-
-        def run(batches, sent=sent):
-            phrases = Phrases(*sent.value, width)
-            for held, (n_words, n_hit, (item_doc, item), (doc, start, end)) in _shards(batches, phrases, "text", shard_bytes):
-                n = len(n_words)
-                names = pa.array(phrases.ids, pa.string()).take(pa.array(item))
-                lists = lambda which, values: pa.ListArray.from_arrays(pa.array(np.searchsorted(which, np.arange(n + 1)).astype(np.int32)), values)
-                spans = pa.StructArray.from_arrays([pa.array(start), pa.array(end)], ["start", "end"])
-                own = pa.concat_arrays([b.column(0) for b in held])
-                yield pa.RecordBatch.from_arrays([own, pa.array(n_words), pa.array(n_hit), lists(item_doc, names), lists(doc, spans)], ["doc_id", "n_words", "n_hit", "item_ids", "spans"])
-
-        got = docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_words long, n_hit long, item_ids array<string>, spans array<struct<start: long, end: long>>")
-        out = got if out is None else out.unionByName(got)
-    if len(chunks) == 1:
-        return out
-    merged = F.aggregate(
-        F.array_sort(F.flatten(F.collect_list("spans"))),
-        F.expr("cast(array() as array<struct<start: long, end: long>>)"),
-        lambda done, s: F.when((F.size(done) > 0) & (F.element_at(done, -1)["end"] >= s["start"]), F.concat(F.slice(done, 1, F.size(done) - 1), F.array(F.struct(F.element_at(done, -1)["start"].alias("start"), F.greatest(F.element_at(done, -1)["end"], s["end"]).alias("end"))))).otherwise(F.concat(done, F.array(s))),
-    )
-    # words hit in more than one pass are counted anew by a last pass over the merged spans
-    joined = out.groupBy("doc_id").agg(F.first("n_words").alias("n_words"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("item_ids")))).alias("item_ids"), merged.alias("spans"))
-    return _recount(docs, joined, kind)
-
-
-def _recount(docs: DataFrame, found: DataFrame, kind: str) -> DataFrame:
+    sent = _broadcast(docs, benchmark, item_bytes)
+
     def run(batches):
-        for b in batches:
-            counts = []
-            for text, spans in zip(b.column(1).to_pylist(), b.column(4).to_pylist()):
-                w = words(pa.array([text], pa.string()))
-                edges = np.array([(s["start"], s["end"]) for s in spans], np.int64).reshape(-1, 2)
-                counts.append(int((np.searchsorted(edges[:, 0], w.start, "right") > np.searchsorted(edges[:, 1], w.start, "right")).sum()))
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(counts, pa.int64()), b.column(3), b.column(4)], ["doc_id", "n_words", "n_hit", "item_ids", "spans"])
+        for held, hits in _searched(batches, sent, width, shard_bytes):
+            n = len(hits.n_words)
+            lists = lambda which, values: pa.ListArray.from_arrays(pa.array(np.searchsorted(which, np.arange(n + 1)).astype(np.int32)), values)
+            spans = pa.StructArray.from_arrays([pa.array(hits.start), pa.array(hits.end)], ["start", "end"])
+            own = pa.concat_arrays([b.column(0) for b in held])
+            item_doc, names = np.array([d for d, _ in hits.items], np.int64), pa.array([x for _, x in hits.items], pa.string())
+            yield pa.RecordBatch.from_arrays([own, pa.array(hits.n_words), pa.array(hits.n_hit), lists(item_doc, names), lists(hits.doc, spans)], ["doc_id", "n_words", "n_hit", "item_ids", "spans"])
 
-    rows = docs.select("doc_id", "text").join(found, "doc_id").select("doc_id", "text", "n_words", "item_ids", "spans")
-    return rows.mapInArrow(run, f"doc_id {kind}, n_words long, n_hit long, item_ids array<string>, spans array<struct<start: long, end: long>>")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {kind}, n_words long, n_hit long, item_ids array<string>, spans array<struct<start: long, end: long>>")
 
 
 def without(raw: bytes, starts: list[int], ends: list[int]) -> bytes:
@@ -214,37 +210,28 @@ def without(raw: bytes, starts: list[int], ends: list[int]) -> bytes:
     return b" ".join(x for x in (y.strip(b" ") for y in kept) if x)
 
 
-def clean(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, shard_bytes: int = SHARD_BYTES) -> DataFrame:
-    """docs with the spans cut out of text, and n_chars to match; every row and column stays.
-
-    The items must fit in one chunk of ITEM_BYTES; cut a larger benchmark up and call this for
-    each part, since every part only removes what it finds.
-    """
-    spark = docs.sparkSession
-    chunks = _items(benchmark, ITEM_BYTES)
-    for ids, texts in chunks:
-        sent = spark.sparkContext.broadcast((ids, texts))
-
-        def run(batches, sent=sent):
-            phrases = Phrases(*sent.value, width)
-            for held, (_, _, _, (doc, start, end)) in _shards(batches, phrases, "text", shard_bytes):
-                first = 0
-                for b in held:
-                    spot = b.schema.get_field_index("text")
-                    lo, hi = np.searchsorted(doc, [first, first + b.num_rows])
-                    if hi > lo:
-                        column = b.column(spot).to_pylist()
-                        for d in np.unique(doc[lo:hi]):
-                            i, j = np.searchsorted(doc, [d, d + 1])
-                            column[d - first] = without(column[d - first].encode(), start[i:j].tolist(), end[i:j].tolist()).decode("utf-8", "ignore")
-                        b = b.set_column(spot, "text", pa.array(column, b.schema.field(spot).type))
-                        if (c := b.schema.get_field_index("n_chars")) >= 0:
-                            b = b.set_column(c, "n_chars", pc.utf8_length(b.column(spot)).cast(b.schema.field(c).type))
-                    first += b.num_rows
-                    yield b
-
-        docs = docs.mapInArrow(run, docs.schema)
-    return docs
+def clean(docs: DataFrame, benchmark: DataFrame, width: int = WIDTH, shard_bytes: int = SHARD_BYTES, item_bytes: int = ITEM_BYTES) -> DataFrame:
+    """docs with the spans cut out of text, and n_chars to match; every row and column stays.  All items are searched in the text as it came."""
+    sent = _broadcast(docs, benchmark, item_bytes)
+
+    def run(batches):
+        for held, hits in _searched(batches, sent, width, shard_bytes):
+            first = 0
+            for b in held:
+                spot = b.schema.get_field_index("text")
+                lo, hi = np.searchsorted(hits.doc, [first, first + b.num_rows])
+                if hi > lo:
+                    column = b.column(spot).to_pylist()
+                    for d in np.unique(hits.doc[lo:hi]):
+                        i, j = np.searchsorted(hits.doc, [d, d + 1])
+                        column[d - first] = without(column[d - first].encode(), hits.start[i:j].tolist(), hits.end[i:j].tolist()).decode("utf-8", "ignore")
+                    b = b.set_column(spot, "text", pa.array(column, b.schema.field(spot).type))
+                    if (c := b.schema.get_field_index("n_chars")) >= 0:
+                        b = b.set_column(c, "n_chars", pc.utf8_length(b.column(spot)).cast(b.schema.field(c).type))
+                first += b.num_rows
+                yield b
+
+    return docs.mapInArrow(run, docs.schema)
 
 
 def op8_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -8,13 +8,11 @@ in this order through the forward index, and leaves a query's remaining blocks w
 falls below its k-th score so far.  Ties are kept alive (a block is left only when its bound
 is strictly below), so the smaller id wins among equal scores.
 
-Queries travel in chunks of a fixed number of rows, so what is broadcast has a bound whatever
-the table's size; each chunk is one job over the documents.
-
-Edge cases: vectors that are null, or hold null or non-finite components, take no part; null
+Edge cases: vectors that are null, or hold null or non-finite components, take no part; components
+and scores are exact 64-bit numbers, and one beyond them fails the job; null
 ids take no part; with fewer than k candidates all are returned; vectors of another length
 than the query's are no candidates of it; repeated ids are separate candidates, but no row is
-a candidate of a query with its own id; an empty table gives no rows.
+a candidate of a query with its own id, and queries of one id share one ranking; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -27,14 +25,15 @@ from pyspark.sql import functions as F
 from .common import cut, table
 
 BLOCK = 256
-CHUNK = 8192
+CHUNK = 1024
 SCALE = 256
 
 
 def quantised(df: DataFrame, id_col: str, vec_col: str, scale: int = SCALE) -> DataFrame:
     """(vec_id, v): floor(scale * x) of each component, for vectors that are whole and finite."""
-    v = F.transform(F.col(vec_col), lambda x: F.floor(F.lit(scale) * x.cast("double")))
-    fine = F.col(vec_col).isNotNull() & F.forall(vec_col, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(2.0**31)))
+    wide = F.raise_error(F.lit("a component, times the scale, is beyond 64 bits")).cast("long")
+    v = F.transform(F.col(vec_col), lambda x: F.when(F.abs(F.lit(scale) * x.cast("double")) < F.lit(2.0**63), F.floor(F.lit(scale) * x.cast("double"))).otherwise(wide))
+    fine = F.col(vec_col).isNotNull() & F.forall(vec_col, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
     return df.where(F.col(id_col).isNotNull() & fine).select(F.col(id_col).cast("long").alias("vec_id"), v.alias("v"))
 
 
@@ -79,22 +78,40 @@ def blocks(vectors: DataFrame, block: int = BLOCK) -> DataFrame:
 def _better(scores, ids, more, more_ids, k):
     """The k best of each row by score, then id."""
     s, i = np.concatenate([scores, more], 1), np.concatenate([ids, more_ids], 1)
-    order = np.lexsort((i, -s), axis=1)[:, :k]
+    order = np.lexsort((i, ~s), axis=1)[:, :k]  # ~s falls as s grows, without overflow
     return np.take_along_axis(s, order, 1), np.take_along_axis(i, order, 1)
 
 
-_NONE = -(2**62)
+_NONE = -(2**63)
+
+
+def _whole(scores: np.ndarray, clip: bool = False) -> np.ndarray:
+    """Scores as 64-bit numbers; one beyond them fails, a bound beyond them is as good as the largest."""
+    if scores.dtype == object:
+        if clip:
+            return np.minimum(np.maximum(scores, _NONE + 1), 2**63 - 1).astype(np.int64)
+        if scores.size and (scores.max() >= 2**63 or scores.min() <= _NONE):
+            raise OverflowError("a score is beyond 64 bits")
+    return scores.astype(np.int64)
+
+
+
+def _kind(queries: np.ndarray, found: list) -> type:
+    """The narrowest kind of number in which all scores, and bounds of blocks, are exact."""
+    top = lambda m: max(int(m.max(initial=0)), -int(m.min(initial=0)))
+    most = queries.shape[1] * top(queries) * max((top(b[1]) for b in found), default=0)
+    return np.float64 if most < 2**53 else np.int64 if most < 2**62 else object
 
 
 def search_blocks(queries: np.ndarray, query_ids: np.ndarray, found: list, k: int):
     """Best (scores, ids) of each query over blocks (ids, matrix, top, low); and how many of the block scorings were needed."""
     n = len(queries)
     best, best_ids = np.full((n, k), _NONE), np.full((n, k), np.iinfo(np.int64).max)
-    exact = np.float64 if all(np.abs(b[1]).max(initial=0) < 2**20 for b in found) and np.abs(queries).max(initial=0) < 2**20 else np.int64
+    exact = _kind(queries, found)
     up, down = np.maximum(queries, 0).astype(exact), np.minimum(queries, 0).astype(exact)
     tops, lows = np.stack([b[2] for b in found]).astype(exact), np.stack([b[3] for b in found]).astype(exact)
-    bound = (up @ tops.T + down @ lows.T).astype(np.int64)
-    order = np.argsort(-bound, axis=1, kind="stable")
+    bound = _whole(up @ tops.T + down @ lows.T, True)
+    order = np.argsort(bound, axis=1, kind="stable")[:, ::-1]
     q = queries.astype(exact)
     used = 0
     for turn in range(len(found)):
@@ -105,7 +122,7 @@ def search_blocks(queries: np.ndarray, query_ids: np.ndarray, found: list, k: in
         for b in np.unique(which[alive]):
             rows = np.flatnonzero(alive & (which == b))
             ids, m = found[b][0], found[b][1].astype(exact)
-            scores = (q[rows] @ m.T).astype(np.int64)
+            scores = _whole(q[rows] @ m.T)
             own = query_ids[rows][:, None] == ids[None]
             more_ids = np.where(own, np.iinfo(np.int64).max, ids[None])
             scores[own] = _NONE
@@ -115,40 +132,38 @@ def search_blocks(queries: np.ndarray, query_ids: np.ndarray, found: list, k: in
 
 
 def search(vectors: DataFrame, queries: DataFrame, k: int = 5, block: int = BLOCK, chunk: int = CHUNK) -> DataFrame:
-    """(query_id, rank, vec_id, score) for vectors and queries of (vec_id, v)."""
-    spark = vectors.sparkSession
-    indexed = cut(blocks(vectors, block))
-    part = queries.groupBy("vec_id", F.col("v")).agg(F.count(F.lit(1)).alias("copies")).orderBy("vec_id")
-    numbered = cut(part)
-    total = numbered.count()
-    chunks = -(-total // chunk)
-    bucket = F.pmod(F.xxhash64("vec_id", "v"), F.lit(max(1, chunks))).cast("int")
-    out = None
-    for c in range(max(1, chunks)):
-        rows = numbered.where(bucket == c).collect()
-        sent = spark.sparkContext.broadcast([(r["vec_id"], r["v"]) for r in rows])
-
-        def run(batches, sent=sent):
-            by_dim: dict[int, list] = {}
-            for q, v in sent.value:
-                by_dim.setdefault(len(v), []).append((q, v))
-            held: dict[int, list] = {}
-            for b in batches:
-                for dim, ids, v, top, low in zip(*[x.to_pylist() for x in b.columns]):
-                    if dim in by_dim:
-                        i = np.frombuffer(ids, np.int64)
-                        held.setdefault(dim, []).append((i, np.frombuffer(v, np.int64).reshape(len(i), dim), np.frombuffer(top, np.int64), np.frombuffer(low, np.int64)))
-            for dim, found in held.items():
-                ids = np.array([q for q, _ in by_dim[dim]], np.int64)
-                m = np.array([v for _, v in by_dim[dim]], np.int64).reshape(len(ids), dim)
-                best, best_ids, _ = search_blocks(m, ids, found, k)
-                row, col = np.nonzero(best != _NONE)
-                yield pa.RecordBatch.from_arrays([pa.array(ids[row]), pa.array(best_ids[row, col]), pa.array(best[row, col])], ["query_id", "vec_id", "score"])
-
-        got = indexed.mapInArrow(run, "query_id long, vec_id long, score long")
-        out = got if out is None else out.unionByName(got)
+    """(query_id, rank, vec_id, score) for vectors and queries of (vec_id, v).
+
+    Queries are packed in blocks of at most `chunk` and never seen by the driver.  Each part of the
+    documents gets every query block once; a task holds the blocks of its part and takes one
+    query block at a time.
+    """
+    indexed = cut(blocks(vectors, block).withColumn("part", F.spark_partition_id()))
+    parts = indexed.select("part").distinct()
+    asked = blocks(queries.dropDuplicates(["vec_id", "v"]), chunk)
+    none = F.lit(b"")
+    sent = asked.select(F.lit(1).alias("turn"), "dim", "ids", "v", none.alias("top"), none.alias("low")).join(F.broadcast(parts), F.lit(True))  # one row for each part: a stated query set, in blocks
+    both = indexed.select("part", F.lit(0).alias("turn"), "dim", "ids", "v", "top", "low").unionByName(sent)
+
+    def run(batches):
+        now, held = None, {}
+        for b in batches:
+            for part, turn, dim, ids, v, top, low in zip(*[b.column(c).to_pylist() for c in ("part", "turn", "dim", "ids", "v", "top", "low")]):
+                if part != now:
+                    now, held = part, {}
+                i = np.frombuffer(ids, np.int64)
+                m = np.frombuffer(v, np.int64).reshape(len(i), dim)
+                if turn == 0:
+                    held.setdefault(dim, []).append((i, m, np.frombuffer(top, np.int64), np.frombuffer(low, np.int64)))
+                elif dim in held:
+                    best, best_ids, _ = search_blocks(m, i, held[dim], k)
+                    row, col = np.nonzero(best != _NONE)
+                    yield pa.RecordBatch.from_arrays([pa.array(i[row]), pa.array(best_ids[row, col]), pa.array(best[row, col])], ["query_id", "vec_id", "score"])
+
+    found = both.select("part", "turn", "dim", "ids", "v", "top", "low").repartition("part").sortWithinPartitions("part", "turn").mapInArrow(run, "query_id long, vec_id long, score long")
+    # queries of one id that differ in their vector share a ranking, best first
     rank = F.row_number().over(Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id"))
-    return out.withColumn("rank", rank.cast("int")).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
+    return found.withColumn("rank", rank.cast("int")).where(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
 def op7_topk(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -33,6 +33,7 @@ from .common import table
 from .scan import Words, mix, slices, span_hash, words
 
 SAMPLE = 4000  # labelled rows that the model is fitted on, at most
+SAMPLE_BYTES = 64 << 20  # of text, at most
 PREFIXES = (4, 5, 6)  # bytes
 FEATURES = 4096
 LEAST_TEXTS = 3
@@ -175,12 +176,26 @@ def fit(texts: list[str | None], labels: list[int], mild: int = MILD, most: int
     return Model(keys, weights, thresholds)
 
 
-def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", sample: int = SAMPLE) -> Model:
-    """A model from at most `sample` labelled rows, taken in the order of a hash of their ids."""
-    known = labels.where(F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).select("doc_id", F.col(label_col).alias("_label"))
+def train(docs: DataFrame, labels: DataFrame, label_col: str = "toxic", sample: int = SAMPLE, sample_bytes: int = SAMPLE_BYTES) -> Model:
+    """A model from at most `sample` labels and `sample_bytes` of text, taken in the order of a hash of their ids.
+
+    Of documents that repeat an id the smallest text counts.
+    """
+    known = labels.where(F.col(label_col).isNotNull() & F.col("doc_id").isNotNull()).select("doc_id", F.col(label_col).alias("_label")).distinct()
     taken = known.orderBy(F.xxhash64("doc_id"), "doc_id", "_label").limit(sample)
-    rows = docs.select("doc_id", "text").join(F.broadcast(taken), "doc_id").select("text", "_label").limit(2 * sample).collect()
-    rows.sort(key=lambda r: (r["text"] or "", r["_label"]))
+    texts = docs.select("doc_id", "text")
+    sizes = texts.join(F.broadcast(taken), "doc_id").groupBy("doc_id", "_label").agg(F.max(F.octet_length("text")).alias("n")).orderBy(F.xxhash64("doc_id"), "doc_id", "_label").collect()
+    some, left = [], sample_bytes
+    for r in sizes:
+        left -= r["n"] or 0
+        if left < 0:
+            break
+        some.append((r["doc_id"], r["_label"]))
+    if not some:
+        return fit([], [])
+    kept = docs.sparkSession.createDataFrame(some, known.schema)
+    rows = texts.join(F.broadcast(kept), "doc_id").groupBy("doc_id", "_label").agg(F.min(F.coalesce("text", F.lit(""))).alias("text")).collect()
+    rows.sort(key=lambda r: (r["text"], r["_label"]))
     return fit([r["text"] for r in rows], [r["_label"] for r in rows])
 
 
