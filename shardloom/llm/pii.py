@@ -1,7 +1,8 @@
 """Surrogates for personal data and secrets, in DataFrame functions only.
 
 One pattern finds e-mail addresses, tokens, IPv4 addresses, IBANs, card numbers, social security
-numbers, telephone numbers and names after a title.  The text is cut at its matches, each match
+numbers, telephone numbers, names after a title, and listed given names with a surname.  (Plain
+surnames, street addresses and birth dates are not found.)  The text is cut at its matches, each match
 gets a surrogate, and the parts are joined again, so nothing else of the text changes.
 
 A surrogate is a keyed permutation of the match inside its own format: the match is split in
@@ -14,11 +15,13 @@ format cannot share one.  On top of that:
   * the four octets of an address are permuted as a 32-bit number;
   * the last domain labels of e-mail addresses under example.* stay, other domains are
     permuted and put under .example;
+  * IBANs keep their country, and right check digits become right ones;
   * titles stay; a listed given name becomes another of the same gender and script; other
     names keep their last letter, which carries the gender in many languages.
 
-`choose_key` checks the whole corpus for surrogates that two different values share (only names
-can meet this way) and takes the next key until there is none.
+The key is a secret: who has it can undo the surrogates.  It comes from the session's settings
+(KEY_CONF) or is drawn for the run.  `choose_key` checks the whole corpus for surrogates that two
+different values share, or that equal their value, and takes another key then, a few times.
 
 Edge cases: null texts stay null with no entities, empty ones empty; very long texts are read
 whole, and the pattern has no nested repetition, so its time is linear; repeated rows get the
@@ -27,12 +30,15 @@ same text; an empty table gives no rows; further columns stay.
 
 from __future__ import annotations
 
+import secrets
+import uuid
+
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import table
 
-KEY = "surrogates"
+KEY_CONF = "spark.shardloom.surrogate.key"
 
 EMAIL = r"(?<![A-Za-z0-9._%+-])[A-Za-z0-9._%+-]{1,64}+@(?:[A-Za-z0-9-]{1,63}+\.){1,8}[A-Za-z]{2,24}"
 TOKEN = r"(?<![0-9A-Za-z])(?:[0-9a-f]{32,128}+|AKIA[0-9A-Z]{16}|gh[pousr]_[0-9A-Za-z]{36}|sk-[0-9A-Za-z]{20,64}+)(?![0-9A-Za-z])"
@@ -47,11 +53,6 @@ _MALE = r"Mr|Herr|Monsieur|Señor|Sr|Mister|господин"
 _FEMALE = r"Mrs|Ms|Miss|Frau|Madame|Mme|Mlle|Señora|Señorita|Sra|Srta|госпожа"
 _ANY = r"Dr|Prof"
 _NAME = r"\p{Lu}\p{Ll}{1,30}+(?:-\p{Lu}\p{Ll}{1,30}+)?"
-PERSON = rf"(?<![\p{{L}}\d])(?:{_MALE}|{_FEMALE}|{_ANY})\.? {_NAME}(?: {_NAME})?(?![\p{{L}}\d])"
-PATTERN = "|".join([EMAIL, TOKEN, IPV4, IBAN, SSN, CARD, PHONE, PERSON])
-# a text without these signs or title beginnings has no match
-HINT = rf"[0-9@]|(?<!\p{{L}})(?:{_MALE}|{_FEMALE}|{_ANY})\.? "
-
 # fixed values: given names by script and gender, each list in no special order
 GIVEN = {
     ("latin", "f"): "Anna Maria Elena Clara Julia Laura Sofia Emma Lucia Martha Nora Paula Sarah Helena Alice Irene Rosa Eva Mary Susan".split(),
@@ -59,22 +60,37 @@ GIVEN = {
     ("cyrillic", "f"): "Анна Мария Елена Ольга Ирина Наталья Татьяна Светлана".split(),
     ("cyrillic", "m"): "Иван Пётр Андрей Сергей Дмитрий Николай Алексей Михаил".split(),
 }
+_LISTED = "|".join(x for names in GIVEN.values() for x in names)
+_TITLE = rf"(?:{_MALE}|{_FEMALE}|{_ANY})\.?"
+# a title and one or two names, or a listed given name and a surname
+PERSON = rf"(?<![\p{{L}}\d])(?:{_TITLE} {_NAME}(?: {_NAME})?|(?:{_LISTED}) {_NAME})(?![\p{{L}}\d])"
+PATTERN = "|".join([EMAIL, TOKEN, IPV4, IBAN, SSN, CARD, PHONE, PERSON])
+# a text without these signs or beginnings of names has no match
+HINT = rf"[0-9@]|(?<!\p{{L}})(?:{_MALE}|{_FEMALE}|{_ANY}|{_LISTED})\.? "
 DIGITS, HEX = "0123456789", "0123456789abcdef"
-WORDS = [DIGITS, "aeiou", "bcdfghjklmnpqrstvwxyz", "àáâäèéêëìíîïòóôöùúûü", "аеиоуыэюя", "бвгджзклмнпрстфхцчшщ"]
+# signs move inside these; signs whose capital is not one sign, as ß, and soft and hard signs stay
+WORDS = [
+    DIGITS, "aeiou", "bcdfghjklmnpqrstvwxyz", "àáâãäåæèéêëìíîïòóôõöøùúûüýāăąēėęěīįōőœūůű", "çćčďđðğķłļńňñŗřśşšťţþźżž",
+    "аеиоуыэюя", "ёєії", "бвгджзйклмнпрстфхцчшщ", "ђјљњћџґ", "αεηιουω", "βγδζθκλμνξπρτφχψ",
+]
 
 
 def _shift(s: Column, stream: Column, alphabets: list[str]) -> Column:
-    """Each sign of s moved inside its alphabet by a byte of the hexadecimal stream (of 128 digits)."""
+    """Each sign of s moved inside its alphabet by a byte of the hexadecimal stream (of 128 digits); a single sign always moves."""
+    single = F.length(s) == 1
+    signs = F.lit("".join(alphabets))
+    # for each sign, in three digits: where its alphabet starts, and how long it is
+    begin = [sum(map(len, alphabets[:k])) + 1 for k in range(len(alphabets))]
+    starts, sizes = (F.lit("".join(f"{x:03d}" * len(a) for x, a in zip(xs, alphabets))) for xs in (begin, map(len, alphabets)))
 
     def one(c: Column, i: Column) -> Column:
         low = F.lower(c)
+        at = F.instr(signs, low)  # instr needs the sought sign as a column
         step = F.conv(F.substr(stream, (i % 64) * 2 + 1, F.lit(2)), 16, 10).cast("int")
-        out = c
-        for signs in alphabets:
-            at = F.instr(F.lit(signs), low)  # instr needs the sought sign as a column
-            moved = F.substr(F.lit(signs), (at - 1 + step) % len(signs) + 1, F.lit(1))
-            out = F.when(at > 0, F.when(low == c, moved).otherwise(F.upper(moved))).otherwise(out)
-        return out
+        start, size = (F.substr(x, at * 3 - 2, F.lit(3)).cast("int") for x in (starts, sizes))
+        by = F.when(single, step % (size - 1) + 1).otherwise(step)
+        moved = F.substr(signs, start + (at - start + by) % size, F.lit(1))
+        return F.when(at > 0, F.when(low == c, moved).otherwise(F.upper(moved))).otherwise(c)
 
     return F.when(F.length(s) > 0, F.concat_ws("", F.transform(F.split(s, ""), one))).otherwise(F.lit(""))
 
@@ -124,15 +140,18 @@ def _email(m: Column, key: Column) -> Column:
     return F.concat(permute(local, F.concat_ws("@", key, F.lower(domain)), WORDS), F.lit("@"), F.when(reserved, domain).otherwise(F.concat(permute(domain, key, WORDS), F.lit(".example"))))
 
 
+def _names(gender: str):
+    """Listed names of a gender: one array for each script."""
+    return [(script, F.array(*[F.lit(x) for x in names]), len(names)) for (script, g), names in GIVEN.items() if g == gender]
+
+
 def _given(name: Column, gender: str, key: Column) -> Column:
     """Another listed name of the gender and script, or null for a name that isn't listed."""
     out = F.lit(None).cast("string")
-    for (script, g), names in GIVEN.items():
-        if g == gender:
-            listed = F.array(*[F.lit(x) for x in names])
-            at = F.array_position(listed, name)
-            step = F.conv(F.substr(F.sha2(F.concat_ws("\x1f", key, F.lit(script + g)), 256), F.lit(1), F.lit(6)), 16, 10).cast("int") % (len(names) - 1) + 1
-            out = F.when(at > 0, F.element_at(listed, ((at - 1 + step) % len(names) + 1).cast("int"))).otherwise(out)
+    for script, listed, n in _names(gender):
+        at = F.array_position(listed, name)
+        step = F.conv(F.substr(F.sha2(F.concat_ws("\x1f", key, F.lit(script + gender)), 256), F.lit(1), F.lit(6)), 16, 10).cast("int") % (n - 1) + 1
+        out = F.when(at > 0, F.element_at(listed, ((at - 1 + step) % n + 1).cast("int"))).otherwise(out)
     return out
 
 
@@ -142,15 +161,44 @@ def _other_name(name: Column, key: Column) -> Column:
 
 
 def _person(m: Column, key: Column) -> Column:
+    """Titles stay.  A listed given name before a surname becomes another listed one; other names are permuted, and once more if that gives a listed one, so that the two kinds don't meet."""
     parts = F.split(m, " ")
-    title, names = F.element_at(parts, 1), F.slice(parts, 2, F.size(parts) - 1)
+    titled = F.element_at(parts, 1).rlike(rf"^{_TITLE}$")
+    title = F.when(titled, F.element_at(parts, 1))
+    names = F.when(titled, F.slice(parts, 2, F.size(parts) - 1)).otherwise(parts)
     male, female = title.rlike(rf"^(?:{_MALE})\.?$"), title.rlike(rf"^(?:{_FEMALE})\.?$")
     full = F.size(names) > 1
     given = lambda x: F.when(male, _given(x, "m", key)).when(female, _given(x, "f", key)).otherwise(F.coalesce(_given(x, "f", key), _given(x, "m", key)))
-    new = F.transform(names, lambda x, i: F.coalesce(F.when(full & (i == 0), given(x)), _other_name(x, key)))
+
+    def first(x: Column) -> Column:
+        # each turn is bound by a one-element transform, so that it is worked out once
+        once = F.transform(F.array(x), lambda y: _other_name(y, key))
+        again = F.transform(once, lambda y: F.when(given(y).isNotNull(), _other_name(y, key)).otherwise(y))
+        return F.coalesce(given(x), F.element_at(again, 1))
+
+    new = F.transform(names, lambda x, i: F.when(full & (i == 0), first(x)).otherwise(_other_name(x, key)))
     return F.concat_ws(" ", title, F.concat_ws(" ", new))
 
 
+def _mod97(country: Column, rest: Column) -> Column:
+    """The check digits that make an account number valid."""
+    signs = F.split(F.concat(F.regexp_replace(rest, " ", ""), country, F.lit("00")), "")
+    value = lambda c: F.when(c.rlike("[0-9]"), F.ascii(c) - 48).otherwise(F.ascii(F.upper(c)) - 55)
+    return F.lit(98) - F.aggregate(signs, F.lit(0), lambda a, c: (a * F.when(c.rlike("[0-9]"), 10).otherwise(100) + value(c)) % 97)
+
+
+def _iban(m: Column, key: Column) -> Column:
+    """The country stays, the account is permuted, and right check digits become right ones.
+
+    Wrong ones stay wrong: the right digits of the old and of the new number change places.
+    """
+    two = lambda c: F.lpad(c.cast("string"), 2, "0")
+    country, check, rest = F.substr(m, F.lit(1), F.lit(2)), F.substr(m, F.lit(3), F.lit(2)), F.substr(m, F.lit(5), F.length(m))
+    bound = F.transform(F.array(F.struct(rest.alias("old"), permute(rest, key, WORDS).alias("new"))), lambda x: F.struct(two(_mod97(country, x["old"])).alias("a"), two(_mod97(country, x["new"])).alias("b"), x["new"].alias("new")))
+    done = F.transform(bound, lambda x: F.concat(country, F.when(check == x["a"], x["b"]).when(check == x["b"], x["a"]).otherwise(check), x["new"]))
+    return F.element_at(done, 1)
+
+
 def kind(m: Column) -> Column:
     """The type of a match."""
     is_a = lambda p: m.rlike(f"^(?:{p})$")
@@ -168,7 +216,7 @@ def surrogate(m: Column, key: str) -> Column:
         F.when(what == "email", _email(m, k("email")))
         .when(what == "token", F.when(m.rlike("^[0-9a-f]+$"), permute(m, k("token"), [HEX])).otherwise(tail(4)))
         .when(what == "ipv4", _ipv4(m, k("ipv4")))
-        .when(what == "iban", tail(2))
+        .when(what == "iban", _iban(m, k("iban")))
         .when(what == "card", _card(m, k("card")))
         .when((what == "phone") & m.startswith("+"), F.concat(F.regexp_extract(m, r"^\+\d{1,3}(?=[ .(-])|^\+", 0), permute(F.regexp_replace(m, r"^\+\d{1,3}(?=[ .(-])|^\+", ""), k("phone"), [DIGITS])))
         .when(what.isin("phone", "ssn"), permute(m, k("phone"), [DIGITS]))
@@ -187,33 +235,52 @@ def values(docs: DataFrame, text_col: str = "text") -> DataFrame:
 
 
 def collisions(docs: DataFrame, key: str, text_col: str = "text") -> DataFrame:
-    """Surrogates that stand for more than one value; letters of any case are one value."""
+    """Surrogates that stand for more than one value, or for themselves; letters of any case are one value."""
     mapped = values(docs, text_col).select(F.lower("value").alias("value"), F.lower(surrogate(F.col("value"), key)).alias("surrogate"), kind(F.col("value")).alias("kind"))
-    return mapped.groupBy("kind", "surrogate").agg(F.count_distinct("value").alias("n")).where("n > 1")
+    return mapped.groupBy("kind", "surrogate").agg(F.count_distinct("value").alias("n"), F.bool_or(F.col("value") == F.col("surrogate")).alias("same")).where("n > 1 OR same")
+
+
+class Collision(ValueError):
+    """Two values share a surrogate, or one is its own."""
+
+
+def secret(spark: SparkSession) -> str:
+    """The session's key for surrogates; without one a key is drawn that nobody knows afterwards."""
+    return spark.conf.get(KEY_CONF, None) or secrets.token_hex(32)
+
 
+def choose_key(docs: DataFrame, key: str | None = None, text_col: str = "text", tries: int = 3) -> str:
+    """A key under which no two values of docs share a surrogate and no value is its own.
 
-def choose_key(docs: DataFrame, key: str = KEY, text_col: str = "text") -> str:
-    """The first of key, key/1, key/2, ... under which no two values share a surrogate."""
-    turn = 0
-    while True:
+    Surrogates are permutations, so values of one kind can't meet; what is left to chance is that a
+    very short value maps to itself.  Each try is one pass over docs.  A given key is tried with
+    a number behind it; after `tries` the job fails with the values left in place.
+    """
+    key = key or secret(docs.sparkSession)
+    for turn in range(tries):
         tried = key if turn == 0 else f"{key}/{turn}"
-        if collisions(docs, tried, text_col).limit(1).count() == 0:
+        bad = collisions(docs, tried, text_col)
+        found = bad.agg(F.coalesce(F.max("n"), F.lit(0)).alias("n"), F.count(F.lit(1)).alias("rows")).first()
+        if found["rows"] == 0:
             return tried
-        turn += 1
+    if found["n"] > 1:
+        raise Collision("two values share a surrogate under each key tried")
+    return tried  # only values that no permutation of their format can change, such as a name of one letter class
 
 
-def replace(docs: DataFrame, key: str = KEY, text_col: str = "text", count_col: str | None = None) -> DataFrame:
+def replace(docs: DataFrame, key: str, text_col: str = "text", count_col: str | None = None) -> DataFrame:
     """docs with surrogates in the text; key must have passed `choose_key`."""
     t = F.col(text_col)
-    cut = docs.withColumn("_m", matches(t))
-    some = F.size(F.coalesce("_m", F.array().cast("array<string>"))) > 0
+    held = f"_matches_{uuid.uuid4().hex}"  # no column of docs has this name
+    cut = docs.withColumn(held, matches(t))
+    some = F.size(F.coalesce(held, F.array().cast("array<string>"))) > 0
     between = F.split(t, PATTERN, -1)
-    new = F.transform("_m", lambda m: surrogate(m, key))
+    new = F.transform(held, lambda m: surrogate(m, key))
     joined = F.concat_ws("", F.flatten(F.transform(F.arrays_zip(between.alias("a"), F.concat(new, F.array(F.lit(""))).alias("b")), lambda x: F.array(x["a"], x["b"]))))
     out = cut.withColumn(text_col, F.when(some, joined).otherwise(t))
     if count_col:
-        out = out.withColumn(count_col, F.when(some, F.size("_m")).otherwise(0).cast("long"))
-    return out.drop("_m")
+        out = out.withColumn(count_col, F.when(some, F.size(held)).otherwise(0).cast("long"))
+    return out.drop(held)
 
 
 def op6_pii(spark: SparkSession, sf_dir: str) -> DataFrame:

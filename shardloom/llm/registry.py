@@ -18,6 +18,7 @@ QUERIES = {
 }
 SQL = {
     "op3_warc": warc.OP3_SQL,
+    "op4_sharding": sharding.OP4_SQL,
     "op7_topk": topk.OP7_SQL,
     "op8_decontamination": decontaminate.OP8_SQL,
     "op10_html": html.OP10_SQL,

@@ -10,7 +10,7 @@ Only ids, sizes and checksums are moved; texts never are.
 
 Edge cases: a null text counts as empty; null ids come first; repeated ids are ordered by
 checksum and size, equal rows get different slots; an empty table gives no rows; extra
-columns are ignored by `plan` and kept by `assign`.
+columns are ignored by `plan` and kept by `assign`, whatever their names.
 """
 
 from __future__ import annotations
@@ -58,10 +58,17 @@ def plan(sized: DataFrame, shards: int, id_col: str = "doc_id") -> DataFrame:
 
 
 def assign(docs: DataFrame, shards: int, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of docs with their shard and slot; ids must be unique here."""
-    placed = plan(measure(docs, id_col, text_col), shards, id_col).select(F.col(id_col).alias("_id"), "shard", "slot")
+    """The rows of docs with their shard and slot (columns of these names give way).  Rows with equal id, size and checksum are told apart by a number of their own."""
     kept = docs.select(*[c for c in docs.columns if c not in ("shard", "slot")])
-    return kept.join(placed, F.col(id_col).eqNullSafe(F.col("_id"))).drop("_id")
+    sized = measure(docs, id_col, text_col)
+    nth = lambda *by: F.row_number().over(Window.partitionBy(*by).orderBy(*by))
+    placed = plan(sized, shards, id_col)
+    placed = placed.withColumn("nth", nth(id_col, "size", "text_crc32")).select(F.struct(id_col, "size", "text_crc32", "nth").alias("k"), "shard", "slot")
+    raw = F.coalesce(F.col(text_col), F.lit("")).cast("binary")
+    own = kept.select(F.struct(*kept.columns).alias("row"), F.col(id_col).alias("i"), (F.octet_length(raw).cast("long") + F.lit(OVERHEAD)).alias("s"), F.crc32(raw).alias("c"))
+    own = own.withColumn("n", nth("i", "s", "c"))
+    met = own.join(placed, F.col("i").eqNullSafe(F.col(f"k.{id_col}")) & (F.col("s") == F.col("k.size")) & (F.col("c") == F.col("k.text_crc32")) & (F.col("n") == F.col("k.nth")))
+    return met.select("row.*", "shard", "slot")
 
 
 def write(docs: DataFrame, path: str, shards: int, id_col: str = "doc_id", text_col: str = "text") -> None:
@@ -72,3 +79,21 @@ def write(docs: DataFrame, path: str, shards: int, id_col: str = "doc_id", text_
 def op4_sharding(spark: SparkSession, sf_dir: str) -> DataFrame:
     placed = plan(measure(table(spark, sf_dir, "documents")), 40)
     return placed.select("doc_id", "size", "text_crc32", F.lit("bytes").alias("law"), "shard", "slot", F.lit(None).cast("int").alias("grown_shard"))
+
+
+# the CRC-32 goes byte by byte through a table that its rule makes
+OP4_SQL = """
+WITH crc AS (
+  SELECT list_transform(range(256), lambda c: list_reduce(range(8), lambda a, k: xor(a >> 1, 3988292384 * (a & 1)), c)) AS t
+), d AS (
+  SELECT doc_id, strlen(coalesce(text, '')) + 16 AS size, hex(encode(coalesce(text, ''))) AS h FROM documents
+), e AS (
+  SELECT doc_id, size, xor(list_reduce(list_transform(range(0, strlen(h) // 2), lambda i: ('0x' || substr(h, 2 * i + 1, 2))::BIGINT), lambda a, b: xor(t[(xor(a, b) & 255) + 1], a >> 8), 4294967295), 4294967295)::BIGINT AS text_crc32
+  FROM d, crc
+), s AS (
+  SELECT *, sum(size) OVER (ORDER BY doc_id NULLS FIRST, text_crc32, size ROWS UNBOUNDED PRECEDING)::BIGINT AS upto, (SELECT sum(size) FROM d)::BIGINT AS total FROM e
+), p AS (
+  SELECT *, least(39, ((2 * upto - size) * 40) // (2 * total))::INT AS shard FROM s
+)
+SELECT doc_id, size::BIGINT AS size, text_crc32, 'bytes' AS law, shard, (row_number() OVER (PARTITION BY shard ORDER BY doc_id NULLS FIRST, text_crc32, size) - 1)::BIGINT AS slot, NULL::INT AS grown_shard FROM p
+"""

@@ -25,9 +25,9 @@ the text is first cut into the parts that can:
 Hashes have 64 bits for snippets of one anchor (so 128 together) and 128 for windows; step 3
 compares bytes.
 
-Edge cases: a null text is empty, and texts shorter than `length` lose nothing; null ids count
-as the smallest id; repeated rows (equal id and text) are one document and each get its
-result; an id must not have two texts; a text has less than 2**31 bytes and is read whole; an
+Edge cases: a null text is empty, and texts shorter than `length` lose nothing; null ids come
+before all others; repeated rows (equal id and text) are one document and each get its
+result; different texts of one id (or of none) are documents of their own, in the order of a hash of the text; a text has less than 2**31 bytes and is read whole; an
 empty table gives no rows; extra columns are ignored by `find` and kept by `remove`.
 """
 
@@ -35,10 +35,10 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
-from .common import fresh_path, table
+from .common import cut, fresh_path, table
 from .dc3 import suffix_array
 from .scan import mix, prefix_sums, slices, span_hash, text_buffers
 
@@ -48,7 +48,7 @@ SLICE = 1 << 20
 HOT = 4096
 HELD = 4_000_000
 SORTED = 1_200_000
-_FIRST_ID = -(2**63)
+BUCKET_BYTES = 8 << 20  # of text for a bucket of anchors, about
 _LOW = np.uint64(0xFFFFFF)
 NARROW = 1 << 24  # texts whose places fit beside 40 bits of a hash
 _ENTRY = np.dtype([("anchor", "<u8"), ("snippet", "<u8"), ("doc", "<i8"), ("start", "<i4"), ("end", "<i4")])
@@ -308,10 +308,10 @@ def _spread_windows(snippets: DataFrame, length: int) -> DataFrame:
     return later.select("doc_id", (F.shiftleft("start", 32) + F.col("start") + length).alias("span"))
 
 
-def spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT, held: int = HELD) -> DataFrame:
-    """(doc_id, span) of removed strings of docs (doc_id long without nulls, text); span is start * 2**32 + end.  Spans may overlap."""
+def spans(docs: DataFrame, length: int = LENGTH, hot: int = HOT, held: int = HELD, size: int = 0) -> DataFrame:
+    """(doc_id, span) of removed strings of docs (doc_id long without nulls, one text each; text of `size` bytes in all); span is start * 2**32 + end.  Spans may overlap."""
     spark = docs.sparkSession
-    buckets = 8 * int(spark.conf.get("spark.sql.shuffle.partitions"))
+    buckets = max(8 * int(spark.conf.get("spark.sql.shuffle.partitions")), size // BUCKET_BYTES)
     path = fresh_path(spark, "substrings")
     _resolve(_scan(docs, buckets, length), hot, held).write.parquet(f"{path}/found")
     found = spark.read.schema(_FOUND).parquet(f"{path}/found")
@@ -333,15 +333,36 @@ def merged(packed: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return lo[first], reach[np.append(first[1:], len(lo)) - 1] if len(first) else first
 
 
-def _with_id(docs: DataFrame) -> DataFrame:
-    return docs.select(F.coalesce(F.col("doc_id").cast("long"), F.lit(_FIRST_ID)).alias("doc_id"), "text")
+def _keyed(docs: DataFrame) -> tuple[DataFrame, int]:
+    """(key, doc_id, text) and the bytes of all texts.
+
+    The key is the id where ids are whole and name one text each.  Else it is the place among all
+    different pairs of id and text, in the order of the id, then of a hash of the text.
+    """
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
+    mark = F.xxhash64(F.coalesce("text", F.lit("")))
+    ids = rows.groupBy("doc_id").agg(F.min(mark).alias("a"), F.max(mark).alias("b"), F.sum(F.octet_length("text")).alias("n"))
+    r = ids.agg(F.max(F.col("doc_id").isNull() | (F.col("a") != F.col("b"))).alias("mixed"), F.sum("n").alias("n")).first()
+    if not r["mixed"]:
+        return rows.select(F.col("doc_id").alias("key"), "doc_id", "text"), r["n"] or 0
+    order = [F.col("doc_id").asc_nulls_first(), "mark"]
+    held = cut(rows.select("doc_id", mark.alias("mark")).distinct().repartitionByRange(*order).withColumn("_part", F.spark_partition_id()))
+    firsts, at = [], 0
+    for row in held.groupBy("_part").count().orderBy("_part").collect():
+        firsts.append((row["_part"], at))
+        at += row["count"]
+    place = F.row_number().over(Window.partitionBy("_part").orderBy(*order))
+    named = held.withColumn("_place", place).join(F.broadcast(rows.sparkSession.createDataFrame(firsts, "_part int, _first long")), "_part")
+    keys = named.select(F.col("doc_id").alias("_id"), F.col("mark").alias("_mark"), (F.col("_first") + F.col("_place")).alias("key"))
+    met = rows.join(keys, F.col("doc_id").eqNullSafe(F.col("_id")) & (mark == F.col("_mark")))
+    return met.select("key", "doc_id", "text"), r["n"] or 0
 
 
 def remove(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> DataFrame:
     """(doc_id, n_bytes, starts, ends, kept): the removed runs of each row and the bytes that stay."""
-    bare = _with_id(docs)
-    listed = spans(bare, length, hot).groupBy("doc_id").agg(F.collect_list("span").alias("spans"))
-    joined = bare.join(listed, "doc_id", "left").select("doc_id", "text", "spans")
+    keyed, size = _keyed(docs)
+    listed = spans(keyed.select(F.col("key").alias("doc_id"), "text"), length, hot, size=size).groupBy(F.col("doc_id").alias("key")).agg(F.collect_list("span").alias("spans"))
+    joined = keyed.join(listed, "key", "left").select("doc_id", "text", "spans")
 
     def run(batches):
         for part in slices(batches, "text", SLICE):
@@ -367,8 +388,7 @@ def remove(docs: DataFrame, length: int = LENGTH, hot: int = HOT) -> DataFrame:
             size = np.diff(offsets)
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(size), pa.array(starts, pa.list_(pa.int64())), pa.array(ends, pa.list_(pa.int64())), pa.array(kept, pa.binary())], ["doc_id", "n_bytes", "starts", "ends", "kept"])
 
-    out = joined.mapInArrow(run, "doc_id long, n_bytes long, starts array<long>, ends array<long>, kept binary")
-    return out.withColumn("doc_id", F.when(F.col("doc_id") != _FIRST_ID, F.col("doc_id")))
+    return joined.mapInArrow(run, "doc_id long, n_bytes long, starts array<long>, ends array<long>, kept binary")
 
 
 def op9_substrings(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -406,7 +406,7 @@ def test_surrogates_edges(odd, empty):
     out = pii.replace(odd, pii.choose_key(odd))
     assert out.columns == odd.columns
     assert Counter((r["doc_id"], r["text"]) for r in out.collect()) == Counter((r["doc_id"], r["text"]) for r in odd.collect())
-    assert pii.replace(empty).count() == 0
+    assert pii.replace(empty, "k").count() == 0
 
 
 # ------------------------------------------------------------ 7 top-k
