@@ -32,12 +32,25 @@ def ship(spark: SparkSession) -> SparkSession:
     return spark
 
 
+_RUN = uuid.uuid4().hex
+
+
 def scratch(spark: SparkSession) -> str:
-    """The folder that driver and executors share."""
-    where = spark.conf.get("spark.checkpoint.dir", None) or "/tmp/shardloom-checkpoints"
+    """This run's folder in the one that driver and executors share.  A cluster must name that (spark.checkpoint.dir); one process may use a temporary one."""
+    where = spark.conf.get("spark.checkpoint.dir", None)
+    if not where:
+        if not spark.sparkContext.master.split("[")[0] == "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        where = "/tmp/shardloom-checkpoints"
     if spark.sparkContext.getCheckpointDir() is None:
         spark.sparkContext.setCheckpointDir(where)
-    return where.rstrip("/")
+    return f"{where.rstrip('/')}/shardloom-{_RUN}"
+
+
+def sweep(spark: SparkSession) -> bool:
+    """Deletes what this run has committed; nothing that was read from it can be computed afterwards."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(scratch(spark))
+    return path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
 
 
 def commit(df: DataFrame, path: str | None = None, name: str = "rows") -> DataFrame:
