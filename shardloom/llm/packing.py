@@ -109,9 +109,13 @@ def patterns(counts: dict[int, int], capacity: int) -> list[tuple[dict[int, int]
     return out
 
 
-def place(cut_pieces: DataFrame, window: int = WINDOW, spread: int = 64) -> DataFrame:
-    """Adds sequence_id and offset.  The driver gets one count for each length below the window."""
+def place(cut_pieces: DataFrame, window: int = WINDOW, spread: int | None = None) -> DataFrame:
+    """Adds sequence_id and offset.  The driver gets one count for each length below the window.
+
+    Pieces of one length are ranked in `spread` parts, by default some for each shuffle partition, so whole windows are many tasks.
+    """
     spark = cut_pieces.sparkSession
+    spread = spread or max(64, 4 * int(spark.conf.get("spark.sql.shuffle.partitions")))
     bucket = F.pmod(F.xxhash64("doc_id", "start", "ids_crc32"), F.lit(spread)).cast("int")
     held = cut(cut_pieces.withColumn("_bucket", bucket))
     tallied = held.groupBy("length", "_bucket").count()
