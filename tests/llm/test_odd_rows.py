@@ -157,3 +157,25 @@ def test_packing_piece_by_piece(spark, sf):
     assert all(r["ids_crc32"] == zlib.crc32(np.array(ids[r["doc_id"]][r["start"] : r["start"] + r["length"]], "<u4").tobytes()) for r in rows)
     seats = Counter((r["sequence_id"], p) for r in rows for p in range(r["offset"], r["offset"] + r["length"]))
     assert max(seats.values()) == 1 and max(p for _, p in seats) < 2048
+
+
+@pytest.mark.parametrize("n, most", [(40, 0), (120, 0), (400, 0)])
+def test_buckets_find_pairs_at_the_threshold(n, most):
+    """Of pairs whose similarity is 0.8 to 0.82 none shares fewer buckets than asked for."""
+    rng = np.random.default_rng(n)
+    missed = 0
+    for _ in range(400):
+        # a run of new k-mers in the middle: c / (2 n - c) is just above 0.8
+        c = int(np.ceil(2 * n * 0.8 / 1.8))
+        a = rng.integers(1, 2**63, n, dtype=np.uint64)
+        at = int(rng.integers(0, c + 1))
+        b = np.concatenate([a[:at], rng.integers(1, 2**63, n - c, dtype=np.uint64), a[at + n - c :]])
+        assert 0.8 <= neardup.aligned(a, b) < 0.83
+        keys = neardup.sketches(np.concatenate([a, b]), np.repeat([0, 1], n), 2)
+        missed += int((keys[0] == keys[1]).sum() < neardup.SHARED)
+    assert missed <= most
+
+
+def test_paragraphs_named_like_furniture():
+    page = '<body><article><p class="search results">One.</p><p class="ad">Buy.</p><div class="search box">Find.</div><p>Two.</p></article></body>'
+    assert html.main_text(page) == "One. Two."
