@@ -106,7 +106,7 @@ def round(graph: DataFrame, shard_map: DataFrame, bounds: Bounds, cfg: Config |
     cuts = relocate.cuts(found.flows, hist) if cfg.head else relocate.thresholds(found.flows, steps)
     predicted = queues.value(hist, found.flows) if cfg.head else utility.value(steps, found.flows)
     lap("solve")
-    moved = relocate.movers(wishes, cuts, span)
+    moved = relocate.movers(wishes, cuts, span, None if cfg.head else relocate.crowd(cuts, steps))
     if found.forced:
         moved = moved.union(_forced(shard_map, moved, found.forced))
     new = session.commit(relocate.apply(shard_map, moved), name="map")

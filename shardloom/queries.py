@@ -1083,7 +1083,7 @@ def fof_profiles(spark, d):
 @query(f"WITH {G1}, {SYM}, {DEG}, {FOF}, {FEAT}, s AS (SELECT u, w, common, round(common + 2 * adamic_adar + 4 * jaccard + 0.25 * (u % 8 = w % 8)::INT, 9) AS score FROM feat WHERE u IN (SELECT user_id FROM events)), p AS (SELECT *, row_number() OVER (PARTITION BY u ORDER BY score DESC, w)::INT AS place FROM s) SELECT u, w, common, round(score, 6) AS score, place FROM p WHERE place <= 100")
 def wl_suggestions(spark, d):
     """The hundred best suggestions of each user of the log."""
-    return W.wl_suggestions(spark, d).withColumn("score", r6("score"))
+    return W.wl_suggestions(spark, d).withColumn("score", r6(F.round("score", 9)))
 
 
 @query(WF + "SELECT u, w, place FROM (SELECT u, w, row_number() OVER (PARTITION BY u ORDER BY common DESC, w)::INT AS place FROM fof) WHERE place <= 100")

@@ -9,6 +9,7 @@ from . import rank
 from .utility import Steps
 
 Thresholds = list[tuple[int, int, float, int]]
+ONE_TASK = 500_000
 
 
 def thresholds(flows: dict[tuple[int, int], int], steps: Steps) -> Thresholds:
@@ -40,10 +41,17 @@ def cuts(flows: dict[tuple[int, int], int], hist: DataFrame) -> Thresholds:
     return [(r["i"], r["j"], float(r["gain"]), r["ties"]) for r in at.select("i", "j", "gain", (F.col("x") - F.col("upto") + F.col("cnt")).alias("ties")).orderBy("i", "j").collect()]
 
 
-def movers(wishes: DataFrame, cuts: Thresholds, span: tuple[int, int] | None = None) -> DataFrame:
-    """(node, i, j) of the nodes that move.  Only those at a cut are ranked, by their id, and not in one task.
+def crowd(cuts: Thresholds, steps: Steps) -> int:
+    """Members of the largest step at a cut."""
+    count = {(i, j, float(gain)): n for i, j, gain, n in steps}
+    return max((count[i, j, gain] for i, j, gain, _ in cuts), default=0)
 
-    span holds the smallest and the largest id, if they are known.
+
+def movers(wishes: DataFrame, cuts: Thresholds, span: tuple[int, int] | None = None, largest: int | None = None) -> DataFrame:
+    """(node, i, j) of the nodes that move.  Only those at a cut are ranked, by their id.
+
+    span holds the smallest and the largest id, if they are known.  A pair is ranked in one task only
+    if it is known that no pair has more than ONE_TASK members at its cut (largest); else in stretches.
     """
     spark: SparkSession = wishes.sparkSession
     if not cuts:
@@ -52,6 +60,9 @@ def movers(wishes: DataFrame, cuts: Thresholds, span: tuple[int, int] | None = N
     met = wishes.join(F.broadcast(frame), ["i", "j"])
     above = met.where(F.col("gain") > F.col("cut_gain")).select("node", "i", "j")
     tied = met.where(F.col("gain") == F.col("cut_gain"))
+    if largest is not None and largest <= ONE_TASK:
+        place = F.row_number().over(Window.partitionBy("i", "j").orderBy("node"))
+        return above.union(tied.withColumn("_rank", place).where(F.col("_rank") <= F.col("ties")).select("node", "i", "j"))
     return above.union(rank.take_exact(tied, ["i", "j"], "ties", "node", span).select("node", "i", "j"))
 
 
