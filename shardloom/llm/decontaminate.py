@@ -32,7 +32,7 @@ from .fmindex import FMIndex
 from .scan import Words, slices, words
 
 WIDTH = 10
-SHARD_BYTES = 16 << 20
+SHARD_BYTES = 8 << 20
 ITEM_BYTES = 64 << 20
 
 

@@ -2,12 +2,29 @@
 
 from __future__ import annotations
 
+import ctypes
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
 
+
+def _return_memory() -> None:
+    """Lets a worker give large arrays back when they are freed: always mapped from 256 KB on, and none kept by Arrow's pool.
+
+    Workers live through many tasks; what they keep would add up beside the executor's heap.
+    """
+    pa.set_memory_pool(pa.system_memory_pool())
+    mallopt = getattr(ctypes.CDLL(None), "mallopt", None)  # of glibc only
+    if mallopt:
+        mallopt(-3, 256 << 10)  # M_MMAP_THRESHOLD
+        mallopt(-1, 1 << 20)  # M_TRIM_THRESHOLD
+        mallopt(-8, 2)  # M_ARENA_MAX
+
+
+_return_memory()
+
 _BASE = np.uint64(0x9E3779B97F4A7C15)
 _INVERSE = np.uint64(pow(int(_BASE), -1, 1 << 64))
 _powers: dict[str, np.ndarray] = {}
