@@ -77,6 +77,8 @@ def stream_greedy(adj: DataFrame, n_shards: int, capacity: int, parts: int = 1)
             for v in nbrs:
                 if v in where:
                     seen[where[v]] += 1
+            if min(load) >= share:
+                raise ValueError(f"{n_shards} shards of {capacity} nodes are full")
             s = max((k for k in range(n_shards) if load[k] < share), key=lambda k: (seen[k] * (1 - load[k] / share), -load[k], -k))
             load[s] += 1
             where[node] = s

@@ -106,11 +106,11 @@ def wl_shard_sweep(spark: SparkSession, sf_dir: str, graph: str = "arcs", ns: tu
     return spark.createDataFrame(rows, "n int, round int, locality double, moved double, seconds double, solve_seconds double")
 
 
-def wl_utility_curve(spark: SparkSession, sf_dir: str, machines: int = 4, head: int = 20, graph: str = "co_purchase") -> DataFrame:
+def wl_utility_curve(spark: SparkSession, sf_dir: str, machines: int = 4, head: int = 20, graph: str = "co_purchase", permille: int = 50) -> DataFrame:
     """W-G: the ladder of the longest queue, exact and averaged, with its cut."""
     edges, nodes = setup(spark, sf_dir, graph)
     start = session.commit(init.modulus(nodes, machines), name="start")
-    r = propagate.round(model.symmetric(edges), start, sizing.lenient(nodes.count(), machines))
+    r = propagate.round(model.symmetric(edges), start, sizing.lenient(nodes.count(), machines, permille))
     length: dict[tuple[int, int], int] = {}
     for i, j, _, count in r.hist:
         length[i, j] = length.get((i, j), 0) + count

@@ -567,6 +567,15 @@ for _name in STRESS:
     _stress(_name)
 
 
+@query(f"""WITH edges AS MATERIALIZED ({STRESS['co_purchase']}), {SYM}, m AS (SELECT node, (node % 2)::INT AS shard FROM (SELECT DISTINCT unnest([src, dst]) AS node FROM edges)), {VOTES()}, {WISH().replace(' AS (', ' AS MATERIALIZED (', 1)},
+n AS (SELECT i, j, count(*) AS n FROM w GROUP BY 1, 2), longest AS (SELECT * FROM n ORDER BY n DESC, i, j LIMIT 1), ex AS (SELECT i, j, gain, row_number() OVER (ORDER BY gain DESC) AS x FROM w JOIN longest USING (i, j)),
+r AS (SELECT 0 AS x, 0 AS u UNION ALL SELECT x, sum(gain) OVER (ORDER BY x) FROM ex), h AS (SELECT avg(gain) AS mean, count(*) AS c FROM ex WHERE x <= 20)
+SELECT i, j, r.x::BIGINT AS x, u::DOUBLE AS exact, round(CASE WHEN r.x <= c THEN r.x * mean ELSE u END, 6) AS smoothed, r.x = (SELECT min(n) FROM n) AS cut FROM r, longest, h""")
+def wl_utility_curve_two(spark, d):
+    """The ladder of the longest queue on two machines, exact and averaged, and where an exact round cuts it."""
+    return W.wl_utility_curve(spark, d, 2, 20, permille=0).withColumns({"smoothed": r6("smoothed")})
+
+
 @query("SELECT row_number() OVER (ORDER BY s)::INT AS place, size FROM (SELECT s, (n // 4 + (s >= 4 - n % 4)::INT)::BIGINT AS size FROM range(4) t(s), (SELECT count(*) AS n FROM customer))")
 def repair_bad_start(spark, d):
     """All nodes in one shard: forced moves make four equal ones; sizes from the smallest."""
