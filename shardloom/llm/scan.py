@@ -11,15 +11,16 @@ import pyarrow.compute as pc
 
 
 def _return_memory() -> None:
-    """Lets a worker give large arrays back when they are freed: always mapped from 256 KB on, and none kept by Arrow's pool.
+    """Lets a worker give large arrays back when they are freed: always mapped from 16 MB on, and none kept by Arrow's pool.
 
-    Workers live through many tasks; what they keep would add up beside the executor's heap.
+    Workers live through many tasks; what they keep would add up beside the executor's heap.  Smaller
+    arrays are not mapped each time: from 256 KB on the sketches took three times as long.
     """
     pa.set_memory_pool(pa.system_memory_pool())
     mallopt = getattr(ctypes.CDLL(None), "mallopt", None)  # of glibc only
     if mallopt:
-        mallopt(-3, 256 << 10)  # M_MMAP_THRESHOLD
-        mallopt(-1, 1 << 20)  # M_TRIM_THRESHOLD
+        mallopt(-3, 16 << 20)  # M_MMAP_THRESHOLD
+        mallopt(-1, 32 << 20)  # M_TRIM_THRESHOLD
         mallopt(-8, 2)  # M_ARENA_MAX
 
 
