@@ -20,8 +20,9 @@ format cannot share one.  On top of that:
     names keep their last letter, which carries the gender in many languages.
 
 The key is a secret: who has it can undo the surrogates.  It comes from the session's settings
-(KEY_CONF) or is drawn for the run.  `choose_key` checks the whole corpus for surrogates that two
-different values share, or that equal their value, and takes another key then, a few times.
+(KEY_CONF) or is drawn for the run.  A middle round moves every sign of a half, so a value never
+stays as it is.  `choose_key` checks the whole corpus for surrogates that two different values
+share, or that equal their value, and takes another key then, a few times.
 
 Edge cases: null texts stay null with no entities, empty ones empty; very long texts are read
 whole, and the pattern has no nested repetition, so its time is linear; repeated rows get the
@@ -75,9 +76,8 @@ WORDS = [
 ]
 
 
-def _shift(s: Column, stream: Column, alphabets: list[str]) -> Column:
-    """Each sign of s moved inside its alphabet by a byte of the hexadecimal stream (of 128 digits); a single sign always moves."""
-    single = F.length(s) == 1
+def _shift(s: Column, stream: Column, alphabets: list[str], always: bool = False) -> Column:
+    """Each sign of s moved inside its alphabet by a byte of the hexadecimal stream (of 128 digits); with `always` no sign stays."""
     signs = F.lit("".join(alphabets))
     # for each sign, in three digits: where its alphabet starts, and how long it is
     begin = [sum(map(len, alphabets[:k])) + 1 for k in range(len(alphabets))]
@@ -88,7 +88,7 @@ def _shift(s: Column, stream: Column, alphabets: list[str]) -> Column:
         at = F.instr(signs, low)  # instr needs the sought sign as a column
         step = F.conv(F.substr(stream, (i % 64) * 2 + 1, F.lit(2)), 16, 10).cast("int")
         start, size = (F.substr(x, at * 3 - 2, F.lit(3)).cast("int") for x in (starts, sizes))
-        by = F.when(single, step % (size - 1) + 1).otherwise(step)
+        by = step % (size - 1) + 1 if always else step
         moved = F.substr(signs, start + (at - start + by) % size, F.lit(1))
         return F.when(at > 0, F.when(low == c, moved).otherwise(F.upper(moved))).otherwise(c)
 
@@ -100,12 +100,15 @@ def _stream(key: Column, turn: int, s: Column) -> Column:
 
 
 def permute(s: Column, key: Column, alphabets: list[str]) -> Column:
-    """A keyed permutation of the strings with the same pattern of sign classes."""
+    """A keyed permutation of the strings with the same pattern of sign classes.
+
+    The second round moves every sign of the first half, so no string with a sign of the alphabets there stays as it is.
+    """
     # each stage is bound by a one-element transform, so that it is worked out once
-    half = F.floor(F.length(s) / 2).cast("int")
+    half = F.ceil(F.length(s) / 2).cast("int")
     first = F.array(F.struct(F.substr(s, F.lit(1), half).alias("l"), F.substr(s, half + 1, F.length(s)).alias("r")))
     second = F.transform(first, lambda x: F.struct(x["l"].alias("l"), _shift(x["r"], _stream(key, 1, x["l"]), alphabets).alias("r")))
-    third = F.transform(second, lambda x: F.struct(_shift(x["l"], _stream(key, 2, x["r"]), alphabets).alias("l"), x["r"].alias("r")))
+    third = F.transform(second, lambda x: F.struct(_shift(x["l"], _stream(key, 2, x["r"]), alphabets, always=True).alias("l"), x["r"].alias("r")))
     fourth = F.transform(third, lambda x: F.concat(x["l"], _shift(x["r"], _stream(key, 3, x["l"]), alphabets)))
     return F.element_at(fourth, 1)
 
@@ -128,7 +131,7 @@ def _ipv4(m: Column, key: Column) -> Column:
     part = lambda i: F.element_at(F.split(m, r"\."), i).cast("int")
     first = F.array(F.struct((part(1) * 256 + part(2)).alias("l"), (part(3) * 256 + part(4)).alias("r")))
     second = F.transform(first, lambda x: F.struct(x["l"].alias("l"), x["r"].bitwiseXOR(draw(1, x["l"])).alias("r")))
-    third = F.transform(second, lambda x: F.struct(x["l"].bitwiseXOR(draw(2, x["r"])).alias("l"), x["r"].alias("r")))
+    third = F.transform(second, lambda x: F.struct(x["l"].bitwiseXOR(F.greatest(draw(2, x["r"]), F.lit(1))).alias("l"), x["r"].alias("r")))
     fourth = F.transform(third, lambda x: F.struct(x["l"].alias("l"), x["r"].bitwiseXOR(draw(3, x["l"])).alias("r")))
     byte = lambda v, hi: F.floor(v / 256).cast("int").cast("string") if hi else (v % 256).cast("string")
     return F.element_at(F.transform(fourth, lambda x: F.concat_ws(".", byte(x["l"], True), byte(x["l"], False), byte(x["r"], True), byte(x["r"], False))), 1)
@@ -252,9 +255,10 @@ def secret(spark: SparkSession) -> str:
 def choose_key(docs: DataFrame, key: str | None = None, text_col: str = "text", tries: int = 3) -> str:
     """A key under which no two values of docs share a surrogate and no value is its own.
 
-    Surrogates are permutations, so values of one kind can't meet; what is left to chance is that a
-    very short value maps to itself.  Each try is one pass over docs.  A given key is tried with
-    a number behind it; after `tries` the job fails with the values left in place.
+    Surrogates are permutations that move every value, so the first key nearly always passes; what
+    is left are values with no sign to move, such as -@mail.example.com, which no key changes.  Each
+    try is one pass over docs.  A given key is tried with a number behind it; if two values still
+    share a surrogate after `tries`, the job fails.
     """
     key = key or secret(docs.sparkSession)
     for turn in range(tries):
@@ -265,7 +269,7 @@ def choose_key(docs: DataFrame, key: str | None = None, text_col: str = "text",
             return tried
     if found["n"] > 1:
         raise Collision("two values share a surrogate under each key tried")
-    return tried  # only values that no permutation of their format can change, such as a name of one letter class
+    return tried  # only values that no permutation of their format can change
 
 
 def replace(docs: DataFrame, key: str, text_col: str = "text", count_col: str | None = None) -> DataFrame:

@@ -93,6 +93,17 @@ def test_clashing_names_in_the_pipeline_operators(spark):
     assert kept.columns == df.columns and kept.count() == 2
 
 
+def test_surrogates_of_short_values_move_and_stay_apart(spark):
+    signs = "abcdefghijklmnopqrstuvwxyz0123456789"
+    values = [f"{x}@mail6.example.com" for x in [*signs, *(a + b for a in signs for b in signs)]] + [f"Mr {x} " for x in ("Xu", "Li", "Bo", "Ng")]
+    df = spark.createDataFrame(list(enumerate(values)), "doc_id int, text string")
+    for key in ("k", "another", "third"):
+        new = {r["doc_id"]: r["text"] for r in pii.replace(df, key).collect()}
+        assert all(new[i] != v for i, v in enumerate(values))
+        assert len(set(new.values())) == len(values)
+        assert pii.collisions(df, key).count() == 0
+
+
 def test_surrogates_of_accounts_and_names(spark):
     texts = ["pay DE89 3704 0044 0532 0130 00 today", "pay DE88370400440532013000", "John Smith met Herr Ñandú Ðorić", "mail a@mail.example.com"]
     got = [r["text"] for r in pii.replace(spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string"), "k").orderBy("doc_id").collect()]
