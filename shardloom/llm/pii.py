@@ -20,8 +20,8 @@ format cannot share one.  On top of that:
     names keep their last letter, which carries the gender in many languages.
 
 The key is a secret: who has it can undo the surrogates.  It comes from the session's settings
-(KEY_CONF) or is drawn for the run.  A middle round moves every sign of a half, so a value never
-stays as it is.  `choose_key` checks the whole corpus for surrogates that two different values
+(KEY_CONF) or is drawn for the run.  A middle round moves every sign of the first half, so a value
+with a sign to move there hardly ever stays as it is (`choose_key` looks for the rest).  `choose_key` checks the whole corpus for surrogates that two different values
 share, or that equal their value, and takes another key then, a few times.
 
 Edge cases: null texts stay null with no entities, empty ones empty; very long texts are read
@@ -255,8 +255,8 @@ def secret(spark: SparkSession) -> str:
 def choose_key(docs: DataFrame, key: str | None = None, text_col: str = "text", tries: int = 3) -> str:
     """A key under which no two values of docs share a surrogate and no value is its own.
 
-    Surrogates are permutations that move every value, so the first key nearly always passes; what
-    is left are values with no sign to move, such as -@mail.example.com, which no key changes.  Each
+    Surrogates are permutations that move values with a sign to move in their first half, so the first key
+    nearly always passes; what is left are values such as -@mail.example.com, which no key changes.  Each
     try is one pass over docs.  A given key is tried with a number behind it; if two values still
     share a surrogate after `tries`, the job fails.
     """
@@ -269,7 +269,7 @@ def choose_key(docs: DataFrame, key: str | None = None, text_col: str = "text",
             return tried
     if found["n"] > 1:
         raise Collision("two values share a surrogate under each key tried")
-    return tried  # only values that no permutation of their format can change
+    return tried  # only values that stayed as they are under each key tried
 
 
 def replace(docs: DataFrame, key: str, text_col: str = "text", count_col: str | None = None) -> DataFrame:
