@@ -101,3 +101,17 @@ def test_learned_weights_prefer_common_neighbours(spark, sf):
     f = fof.features(pairs, model.degrees(queries.e9(spark, sf)))
     w = fof.learn_weights(f.withColumn("label", (f["common"] >= 3).cast("int")))
     assert w["common"] > 0
+
+
+def test_results_of_streams_stay_out_of_the_driver(spark, sf):
+    rows = queries.stream_dedup(spark, sf)
+    assert len(rows.inputFiles()) > 0  # files of the shared folder, not a table in the driver's memory
+    assert queries.stream_session(spark, sf).inputFiles() and queries.stream_place_new(spark, sf).inputFiles()
+    assert spark.conf.get("spark.sql.streaming.noDataMicroBatches.enabled") == "true"
+
+
+def test_files_in_any_order_of_time_lose_no_row(spark, sf, tmp_path):
+    e = spark.read.parquet(f"{sf}/events.parquet")
+    e.orderBy(e["ts"].desc()).coalesce(1).write.option("maxRecordsPerFile", e.count() // 3).parquet(str(tmp_path / "events.parquet"))
+    for q in (queries.stream_session, queries.stream_dedup, queries.stream_match):
+        assert sorted(map(tuple, q(spark, str(tmp_path)).collect())) == sorted(map(tuple, q(spark, sf).collect()))
