@@ -41,6 +41,20 @@ def test_groups_of_any_size_are_held(spark):
         model.project(rows.dropna(), "item", "grp", 10).collect()
 
 
+def test_pairs_of_groups_beyond_any_cap(spark):
+    from shardloom.graph import dense
+
+    groups = {"all": range(5003), "few": [3, 4, 9000], "far": [-40000, 70000, 5], "lone": [8]}
+    rows = spark.createDataFrame([(i, g) for g, items in groups.items() for i in items] + [(None, "all"), (7, None), (1, "all")], "item long, grp string")
+    whole = model.project(rows, "item", "grp")
+    assert whole.count() == 5003 * 5002 // 2 + 2 + 3
+    assert whole.where("src = 3 AND dst = 4 OR src < 0 OR dst > 8999").count() == 6
+    small = rows.where("item < 90 OR item > 5003").select(rows["item"].alias("_i"), rows["grp"].alias("_g")).distinct()
+    expected = sorted({p for items in groups.values() for p in combinations(sorted(i for i in items if i < 90 or i > 5003), 2)})
+    for width in (7, 64, 1 << 15):
+        assert sorted(map(tuple, dense.project(small, width).collect())) == expected
+
+
 def test_shards_beyond_two_thousand_and_fractional_votes(spark):
     m = spark.createDataFrame([(1, 0), (2, 5000)], "node long, shard int")
     many = spark.createDataFrame([(1, 3000, 4), (1, 0, 1), (2, 70000, 9)], "node long, shard int, votes long")
