@@ -132,3 +132,14 @@ def test_sql_functions(spark):
     assert len(rows) == 5
     assert spark.sql("SELECT occupancy_mean(8L, 12L)").first()[0] == pytest.approx(6.388662, abs=1e-6)
     assert {r["k"]: round(r["p"], 4) for r in spark.sql("SELECT * FROM occupancy_law(3, 2)").collect()} == {1: 0.3333, 2: 0.6667}
+
+
+@pytest.mark.parametrize("name", ["hit_probability", "occupancy_exact", "occupancy_recursive", "occupancy_simulated", "program_counts"])
+def test_laws_follow_the_tables(spark, sf, tmp_path, name):
+    """With fewer customers, orders and lines the results are others, so the tables are read."""
+    from shardloom import queries
+
+    for table, few in (("customer", "c_custkey < 12"), ("orders", "o_custkey < 12"), ("lineitem", "l_orderkey < 12 AND l_linenumber < 3")):
+        spark.read.parquet(f"{sf}/{table}.parquet").where(few).write.parquet(f"{tmp_path}/{table}.parquet")
+    whole, part = (sorted(map(tuple, queries.QUERIES[name](spark, d).collect())) for d in (sf, str(tmp_path)))
+    assert whole and part and whole != part
