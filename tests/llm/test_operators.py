@@ -640,3 +640,18 @@ def test_added_tokens_as_library(spark):
     packed = {r["doc_id"]: r for r in packing.pack(docs).collect()}
     for i, x in enumerate(expected):
         assert packed[i]["doc_tokens"] == len(x) + 1 and packed[i]["ids_crc32"] == zlib.crc32(np.array([*x, packing.END], "<u4").tobytes())
+
+
+def test_html_differences_every_page(spark, monkeypatch):
+    """Pages with a declared main part are paired and aligned like others, and keep what a neighbour quotes."""
+    page = lambda inner, main: f"<html><body><p>Welcome</p><{main}><p>{inner}</p><p>Quoted.</p></{main}><p>Bye</p></body></html>"
+    rows = [(1, "http://a.example/x/1", page("One.", "article")), (2, "http://a.example/x/2", page("Two.", "article")), (3, "http://a.example/x/3", page("Three.", "div")), (4, "http://b.example/", page("Four.", "div")), (5, None, None)]
+    rows += [(3, "http://a.example/x/3", "<p>Other lines</p>"), rows[1]]
+    pages = spark.createDataFrame(rows, PAGES)
+    shared = {(r["page_id"], r["at"]): np.unpackbits(np.frombuffer(r["shared"], np.uint8))[:4].tolist() for r in html._shared(pages).collect()}
+    assert len(shared) == 6  # every page, equal rows once
+    key = lambda p: html._row_key(html._line_keys(html.lines(p)[0]))
+    assert shared[1, key(rows[0][2])] == [1, 0, 1, 1] and shared[4, key(rows[3][2])] == [0, 0, 0, 0]
+    got = sorted((r["page_id"], r["text"]) for r in html.extract(pages).collect())
+    assert got[:3] == [(1, "One. Quoted."), (2, "Two. Quoted."), (2, "Two. Quoted.")] and got[5:] == [(4, "Welcome Four. Quoted. Bye"), (5, "")]
+    assert {"Other lines"} < {x for k, x in got if k == 3}
