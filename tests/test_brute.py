@@ -55,6 +55,42 @@ def test_pairs_of_groups_beyond_any_cap(spark):
         assert sorted(map(tuple, dense.project(small, width).collect())) == expected
 
 
+@pytest.mark.parametrize("width", [64, 1 << 13])
+def test_kept_bits_are_the_graph_of_pairs(spark, monkeypatch, width):
+    from shardloom import ballots, metrics
+    from shardloom.graph import dense
+
+    groups = {"all": range(40), "few": [3, 4, 9000], "far": [-40000, 70000, 5], "lone": [8]}
+    rows = spark.createDataFrame([(i, g) for g, items in groups.items() for i in items] + [(None, "all"), (7, None), (1, "all")], "item long, grp string")
+    pairs = model.project(rows, "item", "grp").localCheckpoint()
+    monkeypatch.setattr(model, "DENSE", 10)
+    monkeypatch.setattr(dense, "KEPT", width)
+    monkeypatch.setattr(dense, "_NODES", 3)
+    bits = model.project(rows, "item", "grp", keep_bits=True).localCheckpoint()
+    assert dense.is_linked(bits) and {r["kind"] for r in bits.selectExpr("bits IS NULL AS kind").collect()} == ({True, False} if width == 64 else {True})
+    assert sorted(model.nodes_of(bits).collect()) == sorted(model.nodes_of(pairs).collect())
+    shards = model.nodes_of(pairs).where("node <> 7").selectExpr("node", "CAST(pmod(node, 3) AS int) AS shard")  # a node without a shard gives no vote
+    for sent in (0, 1 << 22):
+        monkeypatch.setattr(dense, "_SENT", sent)
+        got, expected = (sorted(map(tuple, t.select("node", "shard", "votes").collect())) for t in (dense.tally(bits, shards), ballots.tally(model.symmetric(pairs), shards)))
+        assert got == expected
+    whole = model.nodes_of(pairs).selectExpr("node", "CAST(pmod(node, 3) AS int) AS shard")
+    assert metrics.local_count(bits, whole) == metrics.local_count(pairs, whole) and metrics.edge_count(bits, whole) == pairs.count()
+
+
+def test_runs_on_large_groups_make_no_pair(spark, sf, monkeypatch):
+    """A graph of thousands of millions of links was once a table of pairs, in both directions."""
+    from shardloom.graph import dense
+    from tests import oracle
+
+    stress = lambda: sorted((r["round"], r["wanting"], r["moved"], r["realised"], r["locality"], r["violations"]) for r in W.wl_stress(spark, sf, ("co_active",)).collect())
+    by_pairs = stress()
+    monkeypatch.setattr(model, "DENSE", 1)
+    monkeypatch.setattr(dense, "project", lambda *a: pytest.fail("pairs"))
+    assert stress() == by_pairs
+    oracle.same(spark, oracle.connect(sf), sf, queries.QUERIES["wl_stress_co_active"], queries.SQL["wl_stress_co_active"])
+
+
 def test_shards_beyond_two_thousand_and_fractional_votes(spark):
     m = spark.createDataFrame([(1, 0), (2, 5000)], "node long, shard int")
     many = spark.createDataFrame([(1, 3000, 4), (1, 0, 1), (2, 70000, 9)], "node long, shard int, votes long")
