@@ -91,6 +91,14 @@ def test_runs_on_large_groups_make_no_pair(spark, sf, monkeypatch):
     oracle.same(spark, oracle.connect(sf), sf, queries.QUERIES["wl_stress_co_active"], queries.SQL["wl_stress_co_active"])
 
 
+def test_sent_maps_change_no_round(spark, sf):
+    edges, nodes = queries.e9(spark, sf).localCheckpoint(), queries.nodes9(spark, sf)
+    bounds = sizing.lenient(nodes.count(), 4)
+    whole = lambda r: ([{k: h[k] for k in h if k != "seconds"} for h in r.history], sorted(map(tuple, r.shard_map.collect())))
+    plain, sent = (whole(propagate.run(edges, queries.mod(spark, sf), bounds, 2, cfg=propagate.Config(send=s))) for s in (False, True))
+    assert plain == sent
+
+
 def test_shards_beyond_two_thousand_and_fractional_votes(spark):
     m = spark.createDataFrame([(1, 0), (2, 5000)], "node long, shard int")
     many = spark.createDataFrame([(1, 3000, 4), (1, 0, 1), (2, 70000, 9)], "node long, shard int, votes long")
